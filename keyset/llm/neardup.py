@@ -7,7 +7,7 @@ that many symbols to leave out gives one key, so equality of keys finds all such
 Candidates are confirmed on the full sets.
 
 Copies are one class from the start.  No group of equal keys is multiplied out: its documents
-are first compared with the group's smallest document; what these links connect becomes one
+are first compared with the group's most central one; what these links connect becomes one
 component; only pairs of a group that are still in different components are compared then.
 
 Defined cases: null or empty texts and texts without words have an empty set and are linked
@@ -128,12 +128,10 @@ def components(edges: DataFrame) -> DataFrame:
         both = now.unionByName(now.select(F.col("u").alias("v"), F.col("v").alias("u")))
         least = both.groupBy("v").agg(F.least(F.min("u"), F.first("v")).alias("m"))
         large = both.join(least, "v").where("u > v and u <> m").select(F.col("u").alias("v"), F.col("m").alias("u"))
-        keep = now  # edges to smaller documents go through the small star
         large = large.distinct()
         least = large.groupBy("v").agg(F.min("u").alias("m"))
         small = large.join(least, "v").where("u <> m").select(F.col("u").alias("v"), F.col("m").alias("u"))
         now = stage(small.unionByName(least.select("v", F.col("m").alias("u"))).where("v <> u").distinct(), "edges")
-        del keep
 
 
 def near_duplicates(docs: DataFrame, n: int = 5, percent: int = 80, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
@@ -144,8 +142,14 @@ def near_duplicates(docs: DataFrame, n: int = 5, percent: int = 80, id_col: str
     classes = stage(made.select("doc", "n_shingles", "code").join(firsts, "code", "left").select("doc", "n_shingles", F.coalesce("rep", "doc").alias("rep")), "classes")
     reps = made.where("code is not null").join(firsts.select(F.col("rep").alias("doc")), "doc", "left_semi").dropDuplicates(["doc"])
     rows = reps.select("doc", "n_shingles", F.explode("keys").alias("key"))
-    groups = rows.groupBy("key").agg(F.min("doc").alias("hub"), F.max("doc").alias("most")).where("hub < most").select("key", "hub")
-    members = stage(rows.join(groups, "key"), "members")
+    groups = rows.groupBy("key").agg(F.count(F.lit(1)).alias("size")).where("size > 1")
+    shared = stage(rows.join(groups, "key"), "shared")
+    release(spark)
+    # the document that meets most others is the most central one of its groups, and their hub
+    central = shared.groupBy("doc").agg(F.sum("size").alias("met"))
+    ranked = shared.join(central, "doc")
+    hubs = ranked.groupBy("key").agg(F.max(F.struct("met", (-F.col("doc")).alias("doc"))).alias("best")).select("key", (-F.col("best.doc")).alias("hub"))
+    members = stage(ranked.join(hubs, "key").select("key", "doc", "n_shingles", "hub"), "members")
     release(spark)
     involved = members.select("doc").distinct()
 
