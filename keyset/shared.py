@@ -54,6 +54,9 @@ def drop(*tables: DataFrame) -> None:
 def release(spark: SparkSession) -> None:
     """Let the driver's context cleaner delete shuffle files of plans that are over."""
     import gc
+    import time
 
-    gc.collect()
-    spark.sparkContext._jvm.System.gc()  # noqa: SLF001
+    for _ in range(2):  # the first round frees plans, the second what they held
+        gc.collect()
+        spark.sparkContext._jvm.System.gc()  # noqa: SLF001
+        time.sleep(0.4)
