@@ -116,6 +116,27 @@ def confirmed(candidates: DataFrame, sets: DataFrame, percent: int) -> DataFrame
     return few.join(full.toDF("a", "set_a"), "a").join(full.toDF("b", "set_b"), "b").mapInPandas(exact, "a long, b long")
 
 
+def own_only(rest: DataFrame, sets: DataFrame) -> DataFrame:
+    """The rows with the number of shingles that no other of their documents has.
+
+    Partners are among these documents, so such shingles cannot be shared: a document that was
+    edited too much for any link is seen to be so without comparing it with anyone.
+    """
+
+    def unpacked(frames: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
+        for f in frames:
+            for k in range(0, len(f), 200):
+                part = f.iloc[k : k + 200]
+                own = [np.frombuffer(x, np.int64) for x in part["shingles"]]
+                yield pd.DataFrame({"shingle": np.concatenate(own), "doc": np.repeat(part["doc"].to_numpy(), [len(x) for x in own])})
+
+    docs = rest.select("doc").distinct()
+    rows = sets.select("doc", "shingles").join(docs, "doc", "left_semi").mapInPandas(unpacked, "shingle long, doc long")
+    once = rows.groupBy("shingle").agg(F.min("doc").alias("doc"), F.max("doc").alias("other")).where("doc = other")
+    own = stage(once.groupBy("doc").agg(F.count(F.lit(1)).alias("u")), "own")
+    return rest.join(own, "doc", "left").select("key", "doc", "n_shingles", "part", F.coalesce("u", F.lit(0)).alias("u"))
+
+
 def components(edges: DataFrame) -> DataFrame:
     """(doc, component): smallest document reachable over the edges (a, b), by alternating large and small stars."""
     now = stage(edges.select(F.greatest("a", "b").alias("v"), F.least("a", "b").alias("u")).where("v <> u").distinct(), "edges")
@@ -171,9 +192,12 @@ def near_duplicates(docs: DataFrame, n: int = 5, percent: int = 80, id_col: str
     known = components(links)
     placed = members.join(known, "doc", "left").select("key", "doc", "n_shingles", F.coalesce("component", "doc").alias("part"))
     mixed = placed.groupBy("key").agg(F.min("part").alias("least"), F.max("part").alias("most")).where("least < most").select("key")
-    rest = placed.join(mixed, "key", "left_semi")
-    a, b = rest.toDF("key", "a", "n_a", "part_a"), rest.toDF("key", "b", "n_b", "part_b")
-    crossing = a.join(b, "key").where((F.col("part_a") < F.col("part_b")) & fits).select(F.least("a", "b").alias("a"), F.greatest("a", "b").alias("b")).distinct()
+    rest = stage(placed.join(mixed, "key", "left_semi"), "rest")
+    owned = stage(own_only(rest, sets), "owned")
+    a, b = (owned.toDF("key", f"{x}", f"n_{x}", f"part_{x}", f"u_{x}") for x in "ab")
+    most = F.least(F.col("n_a") - F.col("u_a"), F.col("n_b") - F.col("u_b"))  # shingles that the two can share
+    able = most * 100 >= (F.col("n_a") + F.col("n_b") - most) * percent
+    crossing = a.join(b, "key").where((F.col("part_a") < F.col("part_b")) & able).select(F.least("a", "b").alias("a"), F.greatest("a", "b").alias("b")).distinct()
     fresh = crossing.join(stars.select(F.least("a", "b").alias("a"), F.greatest("a", "b").alias("b")), ["a", "b"], "left_anti")
     more = stage(confirmed(fresh, sets, percent), "links")
     release(spark)

@@ -22,7 +22,8 @@ nothing; of rows with equal id and text all have the same result.
 from __future__ import annotations
 
 import hashlib
-from collections.abc import Iterator
+from collections.abc import Iterable, Iterator
+from functools import partial, reduce
 
 import numpy as np
 import pandas as pd
@@ -36,6 +37,8 @@ from keyset.shared import release, stage
 
 #: Bytes ranked at once; longer texts are cut into overlapping pieces.
 PIECE = 1 << 19
+#: The windows' ranks travel in so many passes, each over a part of the ranges: less disk for more computing.
+PASSES = 2
 
 
 def pairs(a: np.ndarray, b: np.ndarray) -> np.ndarray:
@@ -157,19 +160,19 @@ class Steps:
         at = np.searchsorted(codes, own)
         return unpack(bytes_by_part, codes, self.n["texts"])[at] | (c.ids > c.ids[first[at]] if len(own) else np.zeros(0, bool))
 
-    def anchors(self, c: Chunk, skip: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+    def anchors(self, c: Chunk, windows: Iterable) -> tuple[np.ndarray, np.ndarray]:
         found: list[tuple[np.ndarray, np.ndarray]] = []
-        for doc, _, least, _ in Windows(c, skip, self.threshold):
+        for doc, _, least, _ in windows:
             if len(doc):
                 new = np.append(True, (least[1:] != least[:-1]) | (doc[1:] != doc[:-1]))
                 found.append((least[new], doc[new]))
         codes, first, last = by_code(np.concatenate([f[0] for f in found]) if found else np.zeros(0, np.uint64), np.concatenate([f[1] for f in found]) if found else np.zeros(0, np.int64))
         return codes, c.ids[first] != c.ids[last] if len(codes) else np.zeros(0, bool)
 
-    def windows(self, c: Chunk, skip: np.ndarray, shared: np.ndarray) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
+    def windows(self, windows: Iterable, shared: np.ndarray) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
         """(document, position, rank of the whole window) where the chosen string is shared."""
         found = []
-        for doc, place, least, halves in Windows(c, skip, self.threshold):
+        for doc, place, least, halves in windows:
             at = np.searchsorted(shared, least)
             yes = shared[np.minimum(at, len(shared) - 1)] == least if len(shared) else np.zeros(len(least), bool)
             found.append((doc[yes], place[yes], pairs(halves[0][yes], halves[1][yes])))
@@ -196,7 +199,7 @@ def duplicates(docs: DataFrame, threshold: int = 50, id_col: str = "doc_id", tex
     copies = stage(exchange(chunks, ask_texts, smaller_elsewhere, ["<i8"], steps.n["texts"]), "copies")
 
     def ask_anchors(c: Chunk, got: dict) -> tuple:
-        codes, several = steps.anchors(c, steps.copies(c, got))
+        codes, several = steps.anchors(c, Windows(c, steps.copies(c, got), threshold))
         return codes, [several.astype(np.uint8)]
 
     shared = stage(exchange(answered(chunks, copies), ask_anchors, shared_by_chunks, ["u1"], steps.n["anchors"]), "shared")
@@ -210,12 +213,13 @@ def duplicates(docs: DataFrame, threshold: int = 50, id_col: str = "doc_id", tex
 
     def found(c: Chunk, one: dict, two: dict) -> tuple[np.ndarray, tuple[np.ndarray, np.ndarray, np.ndarray]]:
         skip = steps.copies(c, one)
-        codes, _ = steps.anchors(c, skip)
-        return skip, steps.windows(c, skip, codes[unpack(two, codes, steps.n["anchors"])])
+        windows = list(Windows(c, skip, threshold))  # some 40 bytes for each of a chunk's
+        codes, _ = steps.anchors(c, windows)
+        return skip, steps.windows(windows, codes[unpack(two, codes, steps.n["anchors"])])
 
     base = chunks.join(both, "chunk", "left").join(shared, "chunk", "left")
 
-    def ask_windows(frames: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
+    def ask_windows(frames: Iterator[pd.DataFrame], turn: int) -> Iterator[pd.DataFrame]:
         n = steps.n["windows"]
         for f in frames:
             for i in range(len(f)):
@@ -227,7 +231,7 @@ def duplicates(docs: DataFrame, threshold: int = 50, id_col: str = "doc_id", tex
                 low = int(c.ids.min()) if len(c.ids) else 0
                 small = int(c.ids.max()) - low < 1 << 32 if len(c.ids) else True
                 at = cut(codes, n)
-                rows = [(c.number, p, low, codes[a:b].tobytes(), (ids[a:b] - low).astype("<u4" if small else "<i8").tobytes()) for p, (a, b) in enumerate(zip(at, at[1:], strict=False)) if b > a]
+                rows = [(c.number, p, low, codes[a:b].tobytes(), (ids[a:b] - low).astype("<u4" if small else "<i8").tobytes()) for p, (a, b) in enumerate(zip(at, at[1:], strict=False)) if b > a and p % PASSES == turn]
                 yield pd.DataFrame(rows, columns=["chunk", "part", "low", "codes", "ids"])
 
     def meet(part: pd.DataFrame) -> pd.DataFrame:
@@ -236,10 +240,13 @@ def duplicates(docs: DataFrame, threshold: int = 50, id_col: str = "doc_id", tex
         ids = [[(np.frombuffer(x, "<u4" if len(x) == 4 * len(c) else "<i8").astype(np.int64) + low)] for x, c, low in zip(part["ids"], codes, part["low"], strict=True)]
         return pd.DataFrame({"chunk": part["chunk"].to_numpy(), "part": part["part"].to_numpy(), "answer": [a.tobytes() for a in smaller_elsewhere(codes, ids)]})
 
-    sent = base.mapInPandas(ask_windows, "chunk long, part int, low long, codes binary, ids binary")
-    met = sent.groupBy("part").applyInPandas(meet, "chunk long, part int, answer binary")
-    last = stage(met.groupBy("chunk").agg(F.collect_list(F.struct("part", "answer")).alias("last")), "windows")
-    release(spark)
+    met = []
+    for turn in range(PASSES):
+        sent = base.mapInPandas(partial(ask_windows, turn=turn), "chunk long, part int, low long, codes binary, ids binary")
+        met.append(stage(sent.groupBy("part").applyInPandas(meet, "chunk long, part int, answer binary"), "windows"))
+        del sent
+        release(spark)
+    last = reduce(DataFrame.unionByName, met).groupBy("chunk").agg(F.collect_list(F.struct("part", "answer")).alias("last"))
 
     def finish(frames: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
         for f in frames:
