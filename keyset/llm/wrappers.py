@@ -138,7 +138,7 @@ def blocks(node: Node, skip: frozenset[int] = frozenset()) -> list[str]:
         elif x.tag in ("br", "wbr"):
             held.append(" " if x.tag == "br" else "")
         elif (x.hidden and x.tag != "header") or id(x) in skip:
-            if x.tag not in INLINE:
+            if x.tag not in INLINE and x.tag not in ("script", "style", "template", "noscript"):
                 flush()
         else:
             block = x.tag not in INLINE
