@@ -2,14 +2,21 @@
 
 from __future__ import annotations
 
+from pyspark.sql import DataFrame, SparkSession
 
-def entry(spark, sf_dir):
-    return spark.range(1)
+from keyset.operators import relational
+from keyset.plans import methods, workloads
+
+ALL = methods.Q | workloads.Q | relational.Q
+
+
+def entry(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return ALL["r10_ranked_forward"][0](spark, sf_dir)
 
 
 def queries() -> dict:
-    return {}
+    return {name: f for name, (f, _) in ALL.items()}
 
 
-def oracle_sql() -> dict:
-    return {}
+def oracle_sql() -> dict[str, str]:
+    return {name: sql for name, (_, sql) in ALL.items() if sql}
