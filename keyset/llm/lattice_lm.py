@@ -28,7 +28,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from keyset.llm.chunks import Chunk, answered, apart, each, exchange, ranges_for, raw_bytes, together, write_chunks
-from keyset.llm.words import HashOf, Memo
+from keyset.llm.words import HashOf
 from keyset.shared import release, stage
 
 FOLD, HELD_OUT = 7, 2
@@ -61,7 +61,6 @@ class Lattice:
             self.next[p] = v
             for i in range(1, len(p)):
                 self.next.setdefault(p[:i], None)
-        self.memo = Memo(lambda words: [self.forward(b" " + w) for w in words], 250_000)
 
     def forward(self, s: bytes) -> float:
         n, known = len(s), self.next
@@ -82,8 +81,28 @@ class Lattice:
         return alpha[n]
 
 
+class _Lattices(dict):
+    """One lattice for a worker and set of scores."""
+
+    def get(self, path: str, logs: np.ndarray) -> Lattice:
+        key = (path, hash(logs.tobytes()))
+        if key not in self:
+            self.clear()
+            self[key] = Lattice(load_pieces(path), logs)
+        return self[key]
+
+
+_lattices = _Lattices()
+
+
+def known_of(answers: dict[int, bytes]) -> tuple[np.ndarray, np.ndarray]:
+    """Training count of each word of a chunk, and whether the word is the chunk's own."""
+    x = np.concatenate([np.frombuffer(answers[p], "<i8") for p in sorted(answers)]) if answers else np.zeros(0, np.int64)
+    return np.where(x < 0, -1 - x, x), x < 0
+
+
 def count_pieces(chunks: DataFrame, path: str, pattern: str) -> np.ndarray:
-    """How often each piece is in the usual segmentation of the training words."""
+    """How often each piece is in the usual segmentation of the distinct training words."""
     size = len(load_pieces(path))
 
     def run(frames: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
@@ -91,21 +110,14 @@ def count_pieces(chunks: DataFrame, path: str, pattern: str) -> np.ndarray:
 
         pieces = load_pieces(path)
         lib = tiktoken.Encoding("own", pat_str=pattern, mergeable_ranks={p: i for i, p in enumerate(pieces)}, special_tokens={})
-        memo = Memo(lambda words: [np.array(lib.encode_ordinary(" " + w.decode("utf-8", "replace")), np.int32) for w in words], 150_000)
         total = np.zeros(size, np.int64)
-        for c, _ in each(frames):
-            words, flat, sizes = words_of(c)
-            train = ~is_held_out(c.ids)
+        for c, answers in each(frames):
+            words, flat, _ = words_of(c)
             every = [w for own in words for w in own]
-            codes, first, inverse = np.unique(flat, return_index=True, return_inverse=True)
-            # a word counts once in a chunk: spellings are for rare words, and frequent ones have their own share
-            counts = np.minimum(np.bincount(inverse, weights=np.repeat(train, sizes), minlength=len(codes)), 1).astype(np.int64)
-            use = np.flatnonzero(counts)
-            own = [every[i] for i in first[use]]
-            memo.load(own)
-            ids = [memo[w] for w in own]
-            if ids:
-                np.add.at(total, np.concatenate(ids), np.repeat(counts[use], [len(i) for i in ids]))
+            _, first = np.unique(flat, return_index=True)
+            known, mine = known_of(answers)
+            ids = [i for k in first[mine & (known > 0)] for i in lib.encode_ordinary(" " + every[k].decode("utf-8", "replace"))]
+            total += np.bincount(np.array(ids, np.int64), minlength=size)
         have = np.flatnonzero(total)
         yield pd.DataFrame({"piece": have, "n": total[have]})
 
@@ -130,10 +142,10 @@ def score(docs: DataFrame, pieces_path: str, pattern: str, id_col: str = "doc_id
         totals = np.add.reduceat(np.concatenate([x[0] for x in columns])[order].astype(np.int64), starts)
         out = np.empty(len(order), np.int64)
         out[order] = totals[group]
-        # the sign marks, for one chunk only, a word that is new: so that distinct words can be counted
+        # the sign marks, for one chunk only, that the word is this chunk's to spell and to count as distinct
         first = np.zeros(len(order), bool)
         first[order[starts]] = True
-        return apart(np.where(first & (out > 0), -out, out), codes)
+        return apart(np.where(first, -1 - out, out), codes)
 
     counted = stage(exchange(chunks, ask, sums, ["<u4"], n), "counts")
     release(docs.sparkSession)
@@ -144,7 +156,8 @@ def score(docs: DataFrame, pieces_path: str, pattern: str, id_col: str = "doc_id
             for answers in f["answers"]:
                 for a in answers:
                     x = np.frombuffer(a["answer"], "<i8")
-                    distinct, tokens = distinct + int((x < 0).sum()), tokens - int(x[x < 0].sum())
+                    own = -1 - x[x < 0]
+                    distinct, tokens = distinct + int((own > 0).sum()), tokens + int(own.sum())
             yield pd.DataFrame({"distinct": [distinct], "tokens": [tokens]})
 
     def ends(frames: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
@@ -154,33 +167,53 @@ def score(docs: DataFrame, pieces_path: str, pattern: str, id_col: str = "doc_id
     got = counted.mapInPandas(tally, "distinct long, tokens long").agg(F.sum("distinct"), F.sum("tokens")).first()
     trained = chunks.select("ids").mapInPandas(ends, "n long").agg(F.sum("n")).first()[0] or 0
     distinct, tokens = (got[0] or 0) + (trained > 0), (got[1] or 0) + trained
-    counts = count_pieces(chunks, pieces_path, pattern)
+    counts = count_pieces(answered(chunks, counted), pieces_path, pattern)
     floor = 1.0 / (np.arange(len(counts)) + 50.0)  # the vocabulary's order: earlier pieces were more frequent when it was made
     logs = np.log((counts + floor) / (counts.sum() + floor.sum()))
     base_bottom = math.log10(tokens + (distinct + 1))
     end = (trained + 1) / (tokens + 2)
 
+    def spell(c: Chunk, answers: dict[int, bytes]) -> tuple:
+        lattice = _lattices.get(pieces_path, logs)
+        words, flat, _ = words_of(c)
+        every = [w for own in words for w in own]
+        codes, first = np.unique(flat, return_index=True)
+        _, mine = known_of(answers)
+        values = np.full(len(codes), np.nan)
+        values[mine] = [lattice.forward(b" " + every[k]) for k in first[mine]]
+        return codes, [values]
+
+    def spread(codes: list[np.ndarray], columns: list[list[np.ndarray]]) -> list[np.ndarray]:
+        order, group, starts = together(codes)
+        best = np.fmax.reduceat(np.concatenate([x[0] for x in columns])[order], starts)
+        out = np.empty(len(order))
+        out[order] = best[group]
+        return apart(out, codes)
+
+    spelled_by = stage(exchange(answered(chunks, counted), spell, spread, ["<f8"], n), "spelled")
+    release(docs.sparkSession)
+
     def run(frames: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
-        lattice = Lattice(load_pieces(pieces_path), logs)
         log10e, words_total = math.log10(math.e), max(1, tokens - trained)
-        for c, answers in each(frames):
-            words, flat, sizes = words_of(c)
-            every = [w for own in words for w in own]
-            codes, first, inverse = np.unique(flat, return_index=True, return_inverse=True)
-            known = np.abs(np.concatenate([np.frombuffer(answers[p], "<i8") for p in sorted(answers)])) if answers else np.zeros(0, np.int64)
-            own = [every[i] for i in first]
-            lattice.memo.load(own)
-            spelled = np.exp(np.array([lattice.memo[w] for w in own], np.float64))
-            share = words_total / (words_total + distinct) if tokens > trained else 0.0
-            with np.errstate(divide="ignore"):
-                mixed = np.log10(1 - end) + np.log10(share * known / words_total + (1 - share) * spelled)
-            tiny = ~np.isfinite(mixed)
-            if tiny.any():  # spelled beyond the smallest double
-                mixed[tiny] = math.log10(1 - end) + math.log10(1 - share) + np.array([lattice.memo[own[i]] for i in np.flatnonzero(tiny)]) * log10e
-            base = np.log10(known + 1.0) - base_bottom
-            doc = np.repeat(np.arange(len(sizes)), sizes)
-            per = lambda values: np.bincount(doc, weights=values[inverse], minlength=len(sizes))
-            yield pd.DataFrame({id_col: c.ids, "held_out": is_held_out(c.ids), "n_tokens": sizes + 1, "n_known": per((known > 0).astype(float)).astype(np.int64) + int(trained > 0), "train_tokens": tokens,
-                                "base_score": per(base) + (math.log10(trained + 1) - base_bottom), "score": per(mixed) + math.log10(end)})
-
-    return answered(chunks, counted).mapInPandas(run, f"{id_col} long, held_out boolean, n_tokens long, n_known long, train_tokens long, base_score double, score double")
+        for f in frames:
+            for i in range(len(f)):
+                r = f.iloc[i]
+                c = Chunk(int(r["chunk"]), r["ids"], r["sizes"], r["data"])
+                counts_of, logs_of = ({int(a["part"]): bytes(a["answer"]) for a in r[k]} if r[k] is not None else {} for k in ("answers", "spelled"))
+                _, flat, sizes = words_of(c)
+                codes, inverse = np.unique(flat, return_inverse=True)
+                known, _ = known_of(counts_of)
+                log_spelled = np.concatenate([np.frombuffer(logs_of[p], "<f8") for p in sorted(logs_of)]) if logs_of else np.zeros(0)
+                share = words_total / (words_total + distinct) if tokens > trained else 0.0
+                with np.errstate(divide="ignore"):
+                    mixed = np.log10(1 - end) + np.log10(share * known / words_total + (1 - share) * np.exp(log_spelled))
+                tiny = ~np.isfinite(mixed)  # spelled beyond the smallest double
+                mixed[tiny] = math.log10(1 - end) + math.log10(1 - share) + log_spelled[tiny] * log10e
+                base = np.log10(known + 1.0) - base_bottom
+                doc = np.repeat(np.arange(len(sizes)), sizes)
+                per = lambda values: np.bincount(doc, weights=values[inverse], minlength=len(sizes))
+                yield pd.DataFrame({id_col: c.ids, "held_out": is_held_out(c.ids), "n_tokens": sizes + 1, "n_known": per((known > 0).astype(float)).astype(np.int64) + int(trained > 0), "train_tokens": tokens,
+                                    "base_score": per(base) + (math.log10(trained + 1) - base_bottom), "score": per(mixed) + math.log10(end)})
+
+    both = answered(chunks, counted).join(spelled_by.withColumnRenamed("answers", "spelled"), "chunk", "left")
+    return both.mapInPandas(run, f"{id_col} long, held_out boolean, n_tokens long, n_known long, train_tokens long, base_score double, score double")
