@@ -10,7 +10,7 @@ from pyspark.sql import functions as F
 from pyspark.sql.types import StructType
 
 from keyset.llm import neardup, packing, quality, suffixes
-from keyset.llm.queries import PLAIN, public
+from keyset.llm.queries import PLAIN, RANKS, public
 from keyset.shared import new_path
 
 
@@ -44,7 +44,7 @@ def repeated_passages(spark: SparkSession, docs: DataFrame, sf_dir: str) -> Data
 
 def pack(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     """Sequences of 1024 tokens along the Hilbert curve."""
-    return packing.pack(docs, PLAIN, public.PATTERN, context=1024, end_id=0)
+    return packing.pack(docs, PLAIN, public.PATTERN, context=1024, end_id=0, ranks_path=RANKS)
 
 
 STAGES: list[tuple[str, Callable[[SparkSession, DataFrame, str], DataFrame]]] = [

@@ -12,6 +12,7 @@ of any length are cut freely; a repeated row is packed once for each time it occ
 
 from __future__ import annotations
 
+import base64
 import zlib
 from collections.abc import Iterator
 
@@ -23,7 +24,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from keyset.llm.bpe import batches
-from keyset.llm.words import Memo, id_text
+from keyset.llm.words import id_text
 from keyset.shared import stage
 
 DIMS, BITS = 4, 15
@@ -32,27 +33,33 @@ ODD = regex.compile("[\x1c-\x1f\x85᠎﻿]|<\\|endoftext\\|>")
 
 
 class Words:
-    """Ids of whole texts by a ``tokenizers`` file, through a cache of words."""
+    """Ids of whole texts as a ``tokenizers`` file gives them.
 
-    def __init__(self, path: str, pattern: str):
+    The same vocabulary as a rank file is encoded by the faster library; texts with characters
+    that the two might class differently, and all texts without a rank file, by the first.
+    """
+
+    def __init__(self, path: str, pattern: str, ranks_path: str | None = None):
         from tokenizers import Tokenizer
 
-        self.lib = Tokenizer.from_file(path)
+        self.lib, self.fast = Tokenizer.from_file(path), None
         self.lib.encode_special_tokens = True
-        self.pattern = regex.compile(pattern)
-        self.memo = Memo(lambda words: [np.array(e.ids, "<u4").tobytes() for e in self.lib.encode_batch(words, add_special_tokens=False)], 400_000)
+        if ranks_path:
+            import tiktoken
+
+            with open(ranks_path, "rb") as f:
+                ranks = {base64.b64decode(a): int(b) for a, b in (x.split() for x in f if x.strip())}
+            self.fast = tiktoken.Encoding("own", pat_str=pattern, mergeable_ranks=ranks, special_tokens={})
 
     def ids(self, texts: list[str]) -> Iterator[np.ndarray]:
-        cut = [None if ODD.search(t) else self.pattern.findall(t) for t in texts]
-        self.memo.load(w for words in cut if words for w in words)
-        for text, words in zip(texts, cut, strict=True):
-            if words is None:
+        for text in texts:
+            if self.fast is None or ODD.search(text):
                 yield np.array(self.lib.encode(text, add_special_tokens=False).ids, "<u4")
             else:
-                yield np.frombuffer(b"".join(map(self.memo.__getitem__, words)), "<u4")
+                yield self.fast.encode_to_numpy(text, disallowed_special=())
 
 
-_words: dict[tuple[str, str], Words] = {}
+_words: dict[tuple, Words] = {}
 
 
 def directions(size: int) -> np.ndarray:
@@ -87,11 +94,14 @@ def hilbert(points: np.ndarray, bits: int) -> np.ndarray:
     return key
 
 
-def tokens(docs: DataFrame, path: str, pattern: str, end_id: int = 0, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
+def tokens(docs: DataFrame, path: str, pattern: str, end_id: int = 0, id_col: str = "doc_id", text_col: str = "text", ranks_path: str | None = None) -> DataFrame:
     """(id, curve long, ids binary): ids as little-endian 16 or 32 bit numbers, the end id last."""
 
     def run(frames: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
-        own = _words.setdefault((path, pattern), Words(path, pattern)) if (path, pattern) not in _words else _words[path, pattern]
+        key = (path, pattern, ranks_path)
+        if key not in _words:
+            _words[key] = Words(*key)
+        own = _words[key]
         size = own.lib.get_vocab_size() + 1
         kind, ways = ("<u2" if size <= 1 << 16 else "<u4"), directions(size)
         for f in frames:
@@ -131,7 +141,7 @@ def lay_out(sizes: list[int], context: int) -> list[tuple[int, int, int, int, in
     return out
 
 
-def pack(docs: DataFrame, path: str, pattern: str, context: int = 1024, end_id: int = 0, id_col: str = "doc_id", text_col: str = "text", wide: bool = False) -> DataFrame:
+def pack(docs: DataFrame, path: str, pattern: str, context: int = 1024, end_id: int = 0, id_col: str = "doc_id", text_col: str = "text", wide: bool = False, ranks_path: str | None = None) -> DataFrame:
     """Pieces of all documents: id, start, length, ids_crc32, doc_tokens, sequence_id, offset.
 
     The tokens are written once to the shared folder, as sampling for the range sort and the
@@ -139,7 +149,7 @@ def pack(docs: DataFrame, path: str, pattern: str, context: int = 1024, end_id:
     """
     if context & (context - 1):
         raise ValueError("context must be a power of two")
-    made = stage(tokens(docs, path, pattern, end_id, id_col, text_col), "tokens")
+    made = stage(tokens(docs, path, pattern, end_id, id_col, text_col, ranks_path), "tokens")
     n = max(8, int(docs.sparkSession.conf.get("spark.sql.shuffle.partitions")))
 
     def run(frames: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:

@@ -27,6 +27,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from keyset.llm.words import id_text
+from keyset.shared import stage
 
 SAMPLE, DIMS = 6_000, 1 << 20
 #: A feature enters the scorer if so many documents of the sample have it and it tells the classes apart.
@@ -108,11 +109,8 @@ def tell_apart(indices: np.ndarray, sizes: np.ndarray, y: np.ndarray) -> np.ndar
     return np.flatnonzero((has >= LEAST_DOCS) & (np.abs(z) >= LEAST_Z))
 
 
-def fit(indices: np.ndarray, sizes: np.ndarray, y: np.ndarray, rounds: int = 300) -> dict[int, float]:
-    """Weights of a logistic scorer over the features that tell the classes apart; key -1 has the constant."""
-    if not len(sizes):
-        return {-1: -3.0}
-    use = tell_apart(indices, sizes, y)
+def fit(indices: np.ndarray, sizes: np.ndarray, y: np.ndarray, use: np.ndarray, rounds: int = 300) -> dict[int, float]:
+    """Weights of a logistic scorer over the features ``use``; key -1 has the constant."""
     place = np.full(DIMS, -1)
     place[use] = np.arange(len(use))
     doc = np.repeat(np.arange(len(sizes)), sizes)
@@ -152,34 +150,33 @@ def features(text: str) -> tuple[list[int], tuple[float, ...], int]:
 
 
 class Judge:
-    """Votes and scores, with what a word contributes kept by word."""
-
-    def __init__(self, lists: list[frozenset[int]], weights: tuple[dict[int, float], dict[int, float]] = ({}, {})):
-        self.lists, self.weights, self.memo = lists, weights, {}
-
-    def word(self, w: bytes) -> tuple:
-        if (got := self.memo.get(w)) is None:
-            if len(self.memo) > 300_000:
-                self.memo.clear()
-            own = _stems[w]
-            flags = tuple(any(i in x for i in own) for x in self.lists)
-            got = self.memo[w] = (flags if any(flags) else None, own if any(i in x for i in own for x in self.weights) else None)
+    """Votes of the labellers, and the features of a document that the scorer may use."""
+
+    def __init__(self, lists: list[frozenset[int]], use: frozenset[int] = frozenset()):
+        self.lists, self.use, self.memo = lists, use, {}
+
+    def word(self, w: bytes) -> tuple | None:
+        """What a word adds: which lists have it, and its features in use; None for most words."""
+        if len(self.memo) > 400_000:
+            self.memo.clear()
+        own = _stems[w]
+        slots = tuple(i for i in own if i in self.use)
+        flags = tuple(any(i in x for i in own) for x in self.lists)
+        got = self.memo[w] = (flags, slots) if slots or any(flags) else None
         return got
 
-    def look(self, text: str) -> tuple[tuple[int, ...], tuple[int, ...], float, float]:
-        """Votes on junk, votes on toxic, score on junk, score on toxic."""
+    def look(self, text: str) -> tuple[str, str, bytes]:
+        """Votes on junk, votes on toxic, features in use (shapes always are)."""
         words = text.encode("utf-8", "surrogatepass").split()
         s, n = shapes(text, words), len(words)
-        hits, slots = [0] * len(self.lists), set(shape_slots(s, n))
+        hits, slots, memo = [0] * len(self.lists), set(shape_slots(s, n)), self.memo
         for w in set(words):
-            flags, own = self.word(w)
-            if flags:
-                hits = [h + f for h, f in zip(hits, flags, strict=True)]
-            if own:
-                slots.update(own)
-        toxic = tuple(1 if h >= 2 else 0 if h or not x else 2 for h, x in zip(hits, self.lists, strict=True))
-        scores = [x.get(-1, 0.0) + sum(x.get(i, 0.0) for i in slots) for x in self.weights]
-        return junk_votes(s, n), toxic, scores[0] if n else 30.0, scores[1] if n else -30.0
+            got = memo[w] if w in memo else self.word(w)
+            if got:
+                hits = [h + f for h, f in zip(hits, got[0], strict=True)]
+                slots.update(got[1])
+        toxic = "".join("1" if h >= 2 else "0" if h or not x else "2" for h, x in zip(hits, self.lists, strict=True))
+        return "".join(map(str, junk_votes(s, n))), toxic, np.array(sorted(slots), "<i4").tobytes() if n else b""
 
 
 def _with_labels(docs: DataFrame, labels: DataFrame | None, id_col: str) -> DataFrame:
@@ -189,17 +186,10 @@ def _with_labels(docs: DataFrame, labels: DataFrame | None, id_col: str) -> Data
     return docs.join(own, id_col, "left").fillna(0, ["junk_label", "toxic_label"])
 
 
-def _counts(docs: DataFrame, labels: DataFrame | None, lists: list[frozenset[int]], id_col: str) -> list[tuple]:
+def _counts(votes: DataFrame, labels: DataFrame | None, id_col: str) -> list[tuple]:
     """(votes on junk, votes on toxic, number) of all documents, people's labels the last vote of each."""
-
-    def run(frames: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
-        judge = Judge(lists)
-        for f in frames:
-            rows = [judge.look(t)[:2] for t in f["text"]]
-            yield pd.DataFrame({id_col: f[id_col], "junk": ["".join(map(str, r[0])) for r in rows], "toxic": ["".join(map(str, r[1])) for r in rows]})
-
-    votes = _with_labels(docs.mapInPandas(run, f"{id_col} long, junk string, toxic string"), labels, id_col)
-    return [tuple(r) for r in votes.groupBy(F.concat("junk", F.col("junk_label").cast("string")), F.concat("toxic", F.col("toxic_label").cast("string"))).count().collect()]
+    own = _with_labels(votes.select(id_col, "junk", "toxic"), labels, id_col)
+    return [tuple(r) for r in own.groupBy(F.concat("junk", F.col("junk_label").cast("string")), F.concat("toxic", F.col("toxic_label").cast("string"))).count().collect()]
 
 
 def _marginal(rows: list[tuple], k: int, strong: int) -> dict[str, float]:
@@ -229,29 +219,39 @@ def classify(docs: DataFrame, labels: DataFrame | None = None, id_col: str = "do
         # at most SAMPLE ids are broadcast
         own = _with_labels(base.join(F.broadcast(wanted), id_col).mapInPandas(pick, f"{id_col} long, slots binary, junk string"), labels.join(F.broadcast(wanted.withColumnRenamed(id_col, "doc_id")), "doc_id"), id_col)
         sample = own.dropDuplicates(["slots"]).toPandas().sort_values(id_col, ignore_index=True)
+    flat, sizes, slots, use = np.zeros(0, np.int64), np.zeros(0, np.int64), [], [np.zeros(0, np.int64)] * 2
     if sample is not None and len(sample):
         slots = [np.frombuffer(x, "<i4") for x in sample["slots"]]
         flat, sizes = np.concatenate(slots).astype(np.int64), np.array([len(x) for x in slots])
         lists = word_lists(flat, sizes, (sample["toxic_label"] == 1).to_numpy(float))
-    rows = _counts(base, labels, lists, id_col)
+        use = [tell_apart(flat, sizes, (sample[c] == 1).to_numpy(float)) for c in ("junk_label", "toxic_label")]
+    wanted_slots = frozenset(np.concatenate(use).tolist())
+
+    def vote(frames: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
+        judge = Judge(lists, wanted_slots)
+        for f in frames:
+            yield pd.DataFrame([(i, *judge.look(t)) for i, t in zip(f[id_col], f["text"], strict=True)], columns=[id_col, "junk", "toxic", "slots"])
+
+    # one pass over the texts: votes and the few features that scorers can use are written
+    votes = stage(base.mapInPandas(vote, f"{id_col} long, junk string, toxic string, slots binary"), "votes")
+    rows = _counts(votes, labels, id_col)
     junk, toxic = _marginal(rows, 0, strong=5), _marginal(rows, 1, strong=3)
-    if sample is not None and len(sample):
+    if len(slots):
         hits = [[sum(1 for i in own.tolist() if i in x) for x in lists] for own in slots]
-        votes = ["".join("1" if h >= 2 else "0" if h or not x else "2" for h, x in zip(row, lists, strict=True)) for row in hits]
+        said = ["".join("1" if h >= 2 else "0" if h or not x else "2" for h, x in zip(row, lists, strict=True)) for row in hits]
         y_junk = np.array([junk.get(v + str(g), 0.0) for v, g in zip(sample["junk"], sample["junk_label"], strict=True)])
-        y_toxic = np.array([toxic.get(v + str(g), 1.0 if g == 1 else 0.0) for v, g in zip(votes, sample["toxic_label"], strict=True)])
-        weights = fit(flat, sizes, y_junk), fit(flat, sizes, y_toxic)
+        y_toxic = np.array([toxic.get(v + str(g), 1.0 if g == 1 else 0.0) for v, g in zip(said, sample["toxic_label"], strict=True)])
+        weights = fit(flat, sizes, y_junk, use[0]), fit(flat, sizes, y_toxic, use[1])
     else:  # no labelled rows: every vote slot gets the log odds that EM found for it
         weights = _from_votes(junk), {-1: -30.0}
 
-    def run(frames: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
-        judge = Judge(lists, weights)
+    def score(frames: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
         for f in frames:
-            rows = [judge.look(t) for t in f["text"]]
-            p = 1 / (1 + np.exp(-np.clip(np.array([(r[2], r[3]) for r in rows]).reshape(len(rows), 2), -30, 30)))
+            logits = [[30.0, -30.0] if not x else [w.get(-1, 0.0) + sum(w.get(i, 0.0) for i in np.frombuffer(x, "<i4").tolist()) for w in weights] for x in f["slots"]]
+            p = 1 / (1 + np.exp(-np.clip(np.array(logits, float).reshape(len(f), 2), -30, 30)))
             yield pd.DataFrame({id_col: f[id_col], "p_good": 1 - p[:, 0], "p_toxic": p[:, 1], "kept": (p[:, 0] < 0.5) & (p[:, 1] < 0.5)})
 
-    return base.mapInPandas(run, f"{id_col} long, p_good double, p_toxic double, kept boolean")
+    return votes.select(id_col, "slots").mapInPandas(score, f"{id_col} long, p_good double, p_toxic double, kept boolean")
 
 
 def _from_votes(junk: dict[str, float]) -> dict[int, float]:

@@ -8,7 +8,7 @@ from pyspark.sql import DataFrame, SparkSession
 from keyset.llm import bpe, fingerprints, lattice_lm, matroska, neardup, packing, quality, suffixes, warc, wrappers
 from keyset.llm.words import table
 
-MULTI, PLAIN = public.path("byte_bpe_multi_50k.tiktoken"), public.path("byte_bpe_50k.json")
+MULTI, PLAIN, RANKS = public.path("byte_bpe_multi_50k.tiktoken"), public.path("byte_bpe_50k.json"), public.path("byte_bpe_50k.tiktoken")
 
 
 def op1_weak_labels(spark: SparkSession, sf_dir: str) -> DataFrame:
@@ -48,7 +48,7 @@ def op9_wrapper_induction(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 def op10_curve_packing(spark: SparkSession, sf_dir: str) -> DataFrame:
-    return packing.pack(table(spark, sf_dir, "documents", "doc_id", "text"), PLAIN, public.PATTERN, context=1024, end_id=0)
+    return packing.pack(table(spark, sf_dir, "documents", "doc_id", "text"), PLAIN, public.PATTERN, context=1024, end_id=0, ranks_path=RANKS)
 
 
 def queries() -> dict:

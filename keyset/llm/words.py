@@ -21,13 +21,14 @@ class Memo(dict):
         self.fill, self.limit, self.old = fill, limit, {}
 
     def load(self, words: Iterable) -> None:
-        new = [w for w in dict.fromkeys(words) if w not in self]
+        wanted = dict.fromkeys(words)
+        new = [w for w in wanted if w not in self]
         if not new:
             return
         if len(self) > self.limit:
             self.old = dict(self)
             self.clear()
-            new = list(dict.fromkeys(words))
+            new = list(wanted)
         ask = []
         for w in new:
             if (v := self.old.get(w)) is not None:

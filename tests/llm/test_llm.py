@@ -155,7 +155,7 @@ def test_packing(docs):
     from tokenizers import Tokenizer
 
     lib = Tokenizer.from_file(PLAIN)
-    rows = packing.pack(docs, PLAIN, public.PATTERN, context=64).collect()
+    rows = packing.pack(docs, PLAIN, public.PATTERN, context=64, ranks_path=public.path("byte_bpe_50k.tiktoken")).collect()
     for i, t in enumerate(TEXTS):
         ids = np.array([*lib.encode(t or "", add_special_tokens=False).ids, 0], "<u4")
         at = 0
