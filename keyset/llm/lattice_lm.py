@@ -187,11 +187,11 @@ def score(docs: DataFrame, pieces_path: str, pattern: str, id_col: str = "doc_id
     def spread(codes: list[np.ndarray], columns: list[list[np.ndarray]]) -> list[np.ndarray]:
         order, group, starts = together(codes)
         best = np.fmax.reduceat(np.concatenate([x[0] for x in columns])[order], starts)
-        out = np.empty(len(order))
+        out = np.empty(len(order), np.float32)
         out[order] = best[group]
         return apart(out, codes)
 
-    spelled_by = stage(exchange(answered(chunks, counted), spell, spread, ["<f8"], n), "spelled")
+    spelled_by = stage(exchange(answered(chunks, counted), spell, spread, ["<f4"], n), "spelled")
     release(docs.sparkSession)
 
     def run(frames: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
@@ -204,7 +204,7 @@ def score(docs: DataFrame, pieces_path: str, pattern: str, id_col: str = "doc_id
                 _, flat, sizes = words_of(c)
                 codes, inverse = np.unique(flat, return_inverse=True)
                 known, _ = known_of(counts_of)
-                log_spelled = np.concatenate([np.frombuffer(logs_of[p], "<f8") for p in sorted(logs_of)]) if logs_of else np.zeros(0)
+                log_spelled = np.concatenate([np.frombuffer(logs_of[p], "<f4") for p in sorted(logs_of)]).astype(np.float64) if logs_of else np.zeros(0)
                 share = words_total / (words_total + distinct) if tokens > trained else 0.0
                 with np.errstate(divide="ignore"):
                     mixed = np.log10(1 - end) + np.log10(share * known / words_total + (1 - share) * np.exp(log_spelled))
