@@ -46,7 +46,7 @@ SHARED = {
     "op_str_basic": "select p_partkey, upper(trim(p_name)) as u, substring(p_name, 2, 4) as s, cast(length(p_name) as bigint) as n, replace(p_type, ' ', '_') as r from part",
     "op_str_hash": "select doc_id, md5(text) as m, sha2_placeholder from documents",
     "op_date_parts": "select o_orderkey, cast(year(o_orderdate) as bigint) as y, cast(month(o_orderdate) as bigint) as m, cast(day(o_orderdate) as bigint) as dd from orders",
-    "op_math": "select l_orderkey, l_linenumber, round(ln(l_extendedprice), 6) as a, round(pow(l_quantity, 2), 6) as b, round(sqrt(l_quantity), 6) as c, greatest(l_discount, l_tax) as g, floor(l_extendedprice) as f from lineitem",
+    "op_math": "select l_orderkey, l_linenumber, round(ln(l_extendedprice), 6) as a, round(pow(l_quantity, 2), 6) as b, round(sqrt(l_quantity), 6) as c, greatest(l_discount, l_tax) as g, cast(floor(l_extendedprice) as bigint) as f from lineitem",
     "op_cte": "with t as (select user_id, count(*) as n from events group by user_id) select n, count(*) as users from t group by n",
     "op_join_theta": "select t, count(*) as orders from orders join (select 50000 as t union all select 100000 union all select 200000) v on o_totalprice > t group by t",
     "op_join_asof": "select e.event_id, max(b.event_id) as before from events e join events b on e.user_id = b.user_id and b.ts < e.ts and b.event_type = 'view' where e.event_type = 'purchase' group by e.event_id",
