@@ -15,7 +15,7 @@ from pyspark.sql import functions as F
 
 from keyset.config import IndexParams
 from keyset.functions.text import arrays
-from keyset.shared import stage
+from keyset.shared import spread, stage
 
 RUNS = "run int, n_peers int, df_max int, f_very long"
 
@@ -46,7 +46,7 @@ def cleaned(docs: DataFrame, runs: DataFrame, p: IndexParams) -> DataFrame:
     Their list is short whatever the size: each of them makes up f_very of all occurrences.
     """
     few = F.broadcast(runs)
-    base = arrays(docs).withColumn("peer_id", F.floor(F.col("doc_id") / p.docs_per_peer).cast("int"))
+    base = stage(arrays(spread(docs)), "tokens").withColumn("peer_id", F.floor(F.col("doc_id") / p.docs_per_peer).cast("int"))
     own = base.join(few, F.col("peer_id") < F.col("n_peers")).select("run", "doc_id", "peer_id", "terms", "f_very")
     counts = own.select("run", "f_very", F.explode("terms").alias("term")).groupBy("run", "f_very", "term").count()
     very = counts.where("count > f_very").groupBy("run").agg(F.collect_set("term").alias("very"))
@@ -100,7 +100,9 @@ def build(docs: DataFrame, runs: DataFrame, p: IndexParams) -> Levels:
     if limit > 1 and p.window > 1:
         broad = level.where("class = 'broad'").select("run", F.col("key").alias("term"))
         numbers = term_numbers(broad)
-        marks = occ.join(broad, ["run", "term"], "left_semi").join(numbers, "term")
+        # pairs multiply these rows, so their number of tasks is not left to the size of this small table
+        tasks = int(docs.sparkSession.conf.get("spark.sql.shuffle.partitions"))
+        marks = occ.join(broad, ["run", "term"], "left_semi").join(numbers, "term").repartition(tasks, "run", "doc_id", "peer_id")
         restricted = stage(marks.groupBy("run", "doc_id", "peer_id").agg(F.array_sort(F.collect_list(F.struct("pos", F.col("number").alias("term")))).alias("marks")), "marks")
         rows = pair_rows(restricted, p.window).withColumn("code", pack("a", "b"))
         docs2 = stage(rows.select("run", "doc_id", "peer_id", "code").distinct(), "pairs")

@@ -42,6 +42,12 @@ def stage(df: DataFrame, name: str) -> DataFrame:
     return out
 
 
+def spread(df: DataFrame) -> DataFrame:
+    """``df`` itself, or dealt over all cores where its files give fewer splits than there are cores."""
+    cores = df.sparkSession.sparkContext.defaultParallelism
+    return df if df.rdd.getNumPartitions() >= cores else df.repartition(cores)
+
+
 def drop(*tables: DataFrame) -> None:
     """Delete staged tables that no later step reads."""
     for table in tables:
