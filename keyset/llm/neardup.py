@@ -8,7 +8,8 @@ Candidates are confirmed on the full sets.
 
 Copies are one class from the start.  No group of equal keys is multiplied out: its documents
 are first compared with the group's most central one; what these links connect becomes one
-component; only pairs of a group that are still in different components are compared then.
+component; then pairs of a group that are still in different components are compared if they
+share enough shingles outside the hub, or if both are so close to the hub that they need none.
 
 Defined cases: null or empty texts and texts without words have an empty set and are linked
 with nothing; texts with fewer words than a shingle have one, the whole sequence; equal sets
@@ -116,25 +117,53 @@ def confirmed(candidates: DataFrame, sets: DataFrame, percent: int) -> DataFrame
     return few.join(full.toDF("a", "set_a"), "a").join(full.toDF("b", "set_b"), "b").mapInPandas(exact, "a long, b long")
 
 
-def own_only(rest: DataFrame, sets: DataFrame) -> DataFrame:
-    """The rows with the number of shingles that no other of their documents has.
+def around_hubs(rest: DataFrame, sets: DataFrame) -> DataFrame:
+    """(hub, doc, part, n, inside, linked, outside): how many shingles a document shares with its group's hub, and the others."""
 
-    Partners are among these documents, so such shingles cannot be shared: a document that was
-    edited too much for any link is seen to be so without comparing it with anyone.
+    def run(frames: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
+        for f in frames:
+            if not len(f):
+                continue
+            own = [np.frombuffer(x, np.int64) for x in f["shingles"]]
+            hubs = [np.frombuffer(x, np.int64) for x in f["hub_set"]]
+            outside = [np.setdiff1d(x, h, assume_unique=True) for x, h in zip(own, hubs, strict=True)]
+            out = f[["hub", "doc", "part"]].copy()
+            out["n"], out["n_hub"] = [len(x) for x in own], [len(x) for x in hubs]
+            out["inside"] = [len(x) - len(o) for x, o in zip(own, outside, strict=True)]
+            out["outside"] = outside
+            yield out
+
+    full = sets.select("doc", "shingles")
+    spots = rest.where("doc <> hub").select("hub", "doc", "part").distinct()
+    both = spots.join(full, "doc").join(full.toDF("hub", "hub_set"), "hub")
+    return both.mapInPandas(run, "hub long, doc long, part long, n long, n_hub long, inside long, outside array<long>")
+
+
+def crossing(rest: DataFrame, sets: DataFrame, percent: int) -> DataFrame:
+    """(a, b) of the pairs of a group that may be similar enough though not by way of its hub.
+
+    Two documents share at most what the one that is less like the hub has in common with it, and
+    the shingles outside the hub that both have.  So a pair either meets at a shingle outside the
+    hub, often enough, or both are so close to the hub that this bound alone does not rule it
+    out; and one of the two is not linked with the hub, or they would be connected already.
     """
+    near = stage(around_hubs(rest, sets), "around")
+    apart = near.where(F.col("inside") * (100 + percent) < (F.col("n") + F.col("n_hub")) * percent)
+    wanted = (F.col("n_a") + F.col("n_b")) * percent
+    fits = F.least("n_a", "n_b") * 100 >= F.greatest("n_a", "n_b") * percent
+    other = (F.col("part_a") != F.col("part_b")) & fits
 
-    def unpacked(frames: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
-        for f in frames:
-            for k in range(0, len(f), 200):
-                part = f.iloc[k : k + 200]
-                own = [np.frombuffer(x, np.int64) for x in part["shingles"]]
-                yield pd.DataFrame({"shingle": np.concatenate(own), "doc": np.repeat(part["doc"].to_numpy(), [len(x) for x in own])})
+    def side(t: DataFrame, x: str, *more: str) -> DataFrame:
+        return t.select("hub", *(F.col(c).alias(f"{c}_{x}") for c in ("doc", "part", "n", "inside")), *more)
 
-    docs = rest.select("doc").distinct()
-    rows = sets.select("doc", "shingles").join(docs, "doc", "left_semi").mapInPandas(unpacked, "shingle long, doc long")
-    once = rows.groupBy("shingle").agg(F.min("doc").alias("doc"), F.max("doc").alias("other")).where("doc = other")
-    own = stage(once.groupBy("doc").agg(F.count(F.lit(1)).alias("u")), "own")
-    return rest.join(own, "doc", "left").select("key", "doc", "n_shingles", "part", F.coalesce("u", F.lit(0)).alias("u"))
+    met = side(apart.withColumn("shingle", F.explode("outside")), "a", "shingle").join(side(near.withColumn("shingle", F.explode("outside")), "b", "shingle"), ["hub", "shingle"]).where(other)
+    met = met.groupBy("hub", "doc_a", "doc_b").agg(F.count(F.lit(1)).alias("shared"), F.min(wanted).alias("wanted"), F.min(F.least("inside_a", "inside_b")).alias("inside"))
+    met = met.where((F.col("inside") + F.col("shared")) * (100 + percent) >= F.col("wanted"))
+    # a partner has no fewer shingles than percent of one's own
+    able = F.col("inside") * (100 + percent) >= (F.col("n") + F.ceil(F.col("n") * percent / 100)) * percent
+    close = side(apart.where(able), "a").join(side(near.where(able), "b"), "hub").where(other & (F.least("inside_a", "inside_b") * (100 + percent) >= wanted))
+    found = met.select("doc_a", "doc_b").unionByName(close.select("doc_a", "doc_b"))
+    return found.select(F.least("doc_a", "doc_b").alias("a"), F.greatest("doc_a", "doc_b").alias("b")).distinct()
 
 
 def components(edges: DataFrame) -> DataFrame:
@@ -190,15 +219,10 @@ def near_duplicates(docs: DataFrame, n: int = 5, percent: int = 80, id_col: str
     stars = stage(stars.join(sizes.toDF("a", "n_a"), "a").where(fits).select("a", "b"), "stars")
     links = stage(confirmed(stars, sets, percent), "links")
     known = components(links)
-    placed = members.join(known, "doc", "left").select("key", "doc", "n_shingles", F.coalesce("component", "doc").alias("part"))
+    placed = members.join(known, "doc", "left").select("key", "hub", "doc", F.coalesce("component", "doc").alias("part"))
     mixed = placed.groupBy("key").agg(F.min("part").alias("least"), F.max("part").alias("most")).where("least < most").select("key")
-    rest = stage(placed.join(mixed, "key", "left_semi"), "rest")
-    owned = stage(own_only(rest, sets), "owned")
-    a, b = (owned.toDF("key", f"{x}", f"n_{x}", f"part_{x}", f"u_{x}") for x in "ab")
-    most = F.least(F.col("n_a") - F.col("u_a"), F.col("n_b") - F.col("u_b"))  # shingles that the two can share
-    able = most * 100 >= (F.col("n_a") + F.col("n_b") - most) * percent
-    crossing = a.join(b, "key").where((F.col("part_a") < F.col("part_b")) & able).select(F.least("a", "b").alias("a"), F.greatest("a", "b").alias("b")).distinct()
-    fresh = crossing.join(stars.select(F.least("a", "b").alias("a"), F.greatest("a", "b").alias("b")), ["a", "b"], "left_anti")
+    rest = placed.join(mixed, "key", "left_semi")
+    fresh = crossing(rest, sets, percent).join(stars.select(F.least("a", "b").alias("a"), F.greatest("a", "b").alias("b")), ["a", "b"], "left_anti")
     more = stage(confirmed(fresh, sets, percent), "links")
     release(spark)
     final = components(known.select(F.col("doc").alias("a"), F.col("component").alias("b")).unionByName(more))
