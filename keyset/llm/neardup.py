@@ -33,6 +33,8 @@ from keyset.shared import release, stage
 SYMBOLS, CHUNKS, ERRORS = 50, 10, 1
 #: Signatures with fewer equal symbols are no candidates: at similarity 0.8 this many are missed once in 10**8.
 FEWEST_EQUAL = 23
+#: Steps of the components write files of about this many edges, as many as their number asks for.
+EDGES_A_FILE = 500_000
 _hashes = HashOf()
 _rng = np.random.Generator(np.random.PCG64(20240101))
 _ODD = _rng.integers(0, 1 << 63, SYMBOLS, np.uint64) * np.uint64(2) + np.uint64(1)
@@ -122,16 +124,16 @@ def around_hubs(rest: DataFrame, sets: DataFrame) -> DataFrame:
 
     def run(frames: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
         for f in frames:
-            if not len(f):
-                continue
-            own = [np.frombuffer(x, np.int64) for x in f["shingles"]]
-            hubs = [np.frombuffer(x, np.int64) for x in f["hub_set"]]
-            outside = [np.setdiff1d(x, h, assume_unique=True) for x, h in zip(own, hubs, strict=True)]
-            out = f[["hub", "doc", "part"]].copy()
-            out["n"], out["n_hub"] = [len(x) for x in own], [len(x) for x in hubs]
-            out["inside"] = [len(x) - len(o) for x, o in zip(own, outside, strict=True)]
-            out["outside"] = outside
-            yield out
+            for k in range(0, len(f), 500):
+                part = f.iloc[k : k + 500]
+                own = [np.frombuffer(x, np.int64) for x in part["shingles"]]
+                hubs = [np.frombuffer(x, np.int64) for x in part["hub_set"]]
+                outside = [np.setdiff1d(x, h, assume_unique=True) for x, h in zip(own, hubs, strict=True)]
+                out = part[["hub", "doc", "part"]].copy()
+                out["n"], out["n_hub"] = [len(x) for x in own], [len(x) for x in hubs]
+                out["inside"] = [len(x) - len(o) for x, o in zip(own, outside, strict=True)]
+                out["outside"] = outside
+                yield out
 
     full = sets.select("doc", "shingles")
     spots = rest.where("doc <> hub").select("hub", "doc", "part").distinct()
@@ -175,13 +177,14 @@ def components(edges: DataFrame) -> DataFrame:
         if state == before or not state[0]:
             return now.select(F.col("v").alias("doc"), F.col("u").alias("component"))
         before = state
+        files = 1 + state[0] // EDGES_A_FILE
         both = now.unionByName(now.select(F.col("u").alias("v"), F.col("v").alias("u")))
         least = both.groupBy("v").agg(F.least(F.min("u"), F.first("v")).alias("m"))
         large = both.join(least, "v").where("u > v and u <> m").select(F.col("u").alias("v"), F.col("m").alias("u"))
         large = large.distinct()
         least = large.groupBy("v").agg(F.min("u").alias("m"))
         small = large.join(least, "v").where("u <> m").select(F.col("u").alias("v"), F.col("m").alias("u"))
-        now = stage(small.unionByName(least.select("v", F.col("m").alias("u"))).where("v <> u").distinct(), "edges")
+        now = stage(small.unionByName(least.select("v", F.col("m").alias("u"))).where("v <> u").distinct().coalesce(files), "edges")
 
 
 def near_duplicates(docs: DataFrame, n: int = 5, percent: int = 80, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
@@ -189,7 +192,7 @@ def near_duplicates(docs: DataFrame, n: int = 5, percent: int = 80, id_col: str
     spark = docs.sparkSession
     made = stage(signatures(docs, n, id_col, text_col), "signatures")
     firsts = made.where("code is not null").groupBy("code").agg(F.min("doc").alias("rep"))
-    classes = stage(made.select("doc", "n_shingles", "code").join(firsts, "code", "left").select("doc", "n_shingles", F.coalesce("rep", "doc").alias("rep")), "classes")
+    classes = made.select("doc", "n_shingles", "code").join(firsts, "code", "left").select("doc", "n_shingles", F.coalesce("rep", "doc").alias("rep"))
     reps = made.where("code is not null").join(firsts.select(F.col("rep").alias("doc")), "doc", "left_semi").dropDuplicates(["doc"])
     rows = reps.select("doc", "n_shingles", F.explode("keys").alias("key"))
     groups = rows.groupBy("key").agg(F.count(F.lit(1)).alias("size")).where("size > 1")
@@ -217,14 +220,12 @@ def near_duplicates(docs: DataFrame, n: int = 5, percent: int = 80, id_col: str
     fits = F.least("n_a", "n_b") * 100 >= F.greatest("n_a", "n_b") * percent
     stars = members.where("doc <> hub").select(F.col("hub").alias("a"), F.col("doc").alias("b"), F.col("n_shingles").alias("n_b")).distinct()
     stars = stage(stars.join(sizes.toDF("a", "n_a"), "a").where(fits).select("a", "b"), "stars")
-    links = stage(confirmed(stars, sets, percent), "links")
-    known = components(links)
+    known = components(confirmed(stars, sets, percent))
     placed = members.join(known, "doc", "left").select("key", "hub", "doc", F.coalesce("component", "doc").alias("part"))
     mixed = placed.groupBy("key").agg(F.min("part").alias("least"), F.max("part").alias("most")).where("least < most").select("key")
     rest = placed.join(mixed, "key", "left_semi")
     fresh = crossing(rest, sets, percent).join(stars.select(F.least("a", "b").alias("a"), F.greatest("a", "b").alias("b")), ["a", "b"], "left_anti")
-    more = stage(confirmed(fresh, sets, percent), "links")
-    release(spark)
+    more = confirmed(fresh, sets, percent)
     final = components(known.select(F.col("doc").alias("a"), F.col("component").alias("b")).unionByName(more))
     out = classes.join(final.select(F.col("doc").alias("rep"), "component"), "rep", "left").select(F.col("doc").alias(id_col), "n_shingles", F.coalesce("component", "rep").alias("component_id"))
     return out.withColumn("kept", F.col(id_col) == F.col("component_id"))
