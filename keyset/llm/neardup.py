@@ -23,7 +23,7 @@ from itertools import combinations
 
 import numpy as np
 import pandas as pd
-from pyspark.sql import DataFrame
+from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
 from keyset.llm.suffixes import doubled, pairs
@@ -120,7 +120,7 @@ def confirmed(candidates: DataFrame, sets: DataFrame, percent: int) -> DataFrame
 
 
 def around_hubs(rest: DataFrame, sets: DataFrame) -> DataFrame:
-    """(hub, doc, part, n, inside, linked, outside): how many shingles a document shares with its group's hub, and the others."""
+    """(hub, doc, part, n, n_hub, inside, outside): how many shingles a document shares with its group's hub, and the others."""
 
     def run(frames: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
         for f in frames:
@@ -146,11 +146,12 @@ def crossing(rest: DataFrame, sets: DataFrame, percent: int) -> DataFrame:
 
     Two documents share at most what the one that is less like the hub has in common with it, and
     the shingles outside the hub that both have.  So a pair either meets at a shingle outside the
-    hub, often enough, or both are so close to the hub that this bound alone does not rule it
-    out; and one of the two is not linked with the hub, or they would be connected already.
+    hub, or both are so close to the hub that this bound alone does not rule it
+    out.  One of the two is not linked with the hub: links with it are pairs of their own here.
     """
     near = stage(around_hubs(rest, sets), "around")
-    apart = near.where(F.col("inside") * (100 + percent) < (F.col("n") + F.col("n_hub")) * percent)
+    unlinked = F.col("inside") * (100 + percent) < (F.col("n") + F.col("n_hub")) * percent
+    apart = near.where(unlinked)
     wanted = (F.col("n_a") + F.col("n_b")) * percent
     fits = F.least("n_a", "n_b") * 100 >= F.greatest("n_a", "n_b") * percent
     other = (F.col("part_a") != F.col("part_b")) & fits
@@ -158,13 +159,20 @@ def crossing(rest: DataFrame, sets: DataFrame, percent: int) -> DataFrame:
     def side(t: DataFrame, x: str, *more: str) -> DataFrame:
         return t.select("hub", *(F.col(c).alias(f"{c}_{x}") for c in ("doc", "part", "n", "inside")), *more)
 
-    met = side(apart.withColumn("shingle", F.explode("outside")), "a", "shingle").join(side(near.withColumn("shingle", F.explode("outside")), "b", "shingle"), ["hub", "shingle"]).where(other)
-    met = met.groupBy("hub", "doc_a", "doc_b").agg(F.count(F.lit(1)).alias("shared"), F.min(wanted).alias("wanted"), F.min(F.least("inside_a", "inside_b")).alias("inside"))
-    met = met.where((F.col("inside") + F.col("shared")) * (100 + percent) >= F.col("wanted"))
+    # what a document must share outside the hub, whoever the partner: with its shingles ordered by
+    # their frequency in the group, the first that both have is among so many of either's rarest
+    rows = near.withColumn("most", F.size("outside") + 1 - F.greatest(F.lit(1), F.ceil(F.col("n") * percent / 100) - F.col("inside"))).where("most > 0")
+    rows = rows.withColumn("shingle", F.explode("outside")).drop("outside")
+    common = rows.groupBy("hub", "shingle").agg(F.count(F.lit(1)).alias("times"))
+    order = Window.partitionBy("hub", "doc").orderBy("times", "shingle")
+    rare = rows.join(common, ["hub", "shingle"]).withColumn("place", F.row_number().over(order)).where("place <= most and times > 1")
+    rare = stage(rare.select("hub", "doc", "part", "n", "n_hub", "inside", "shingle"), "rare")
+    met = side(rare.where(unlinked), "a", "shingle").join(side(rare, "b", "shingle"), ["hub", "shingle"]).where(other)
     # a partner has no fewer shingles than percent of one's own
     able = F.col("inside") * (100 + percent) >= (F.col("n") + F.ceil(F.col("n") * percent / 100)) * percent
     close = side(apart.where(able), "a").join(side(near.where(able), "b"), "hub").where(other & (F.least("inside_a", "inside_b") * (100 + percent) >= wanted))
-    found = met.select("doc_a", "doc_b").unionByName(close.select("doc_a", "doc_b"))
+    linked = near.where(~unlinked).select(F.col("hub").alias("doc_a"), F.col("doc").alias("doc_b"))
+    found = met.select("doc_a", "doc_b").unionByName(close.select("doc_a", "doc_b")).unionByName(linked)
     return found.select(F.least("doc_a", "doc_b").alias("a"), F.greatest("doc_a", "doc_b").alias("b")).distinct()
 
 
@@ -201,8 +209,8 @@ def near_duplicates(docs: DataFrame, n: int = 5, percent: int = 80, id_col: str
     # the document that meets most others is the most central one of its groups, and their hub
     central = shared.groupBy("doc").agg(F.sum("size").alias("met"))
     ranked = shared.join(central, "doc")
-    hubs = ranked.groupBy("key").agg(F.max(F.struct("met", (-F.col("doc")).alias("doc"))).alias("best")).select("key", (-F.col("best.doc")).alias("hub"))
-    members = stage(ranked.join(hubs, "key").select("key", "doc", "n_shingles", "hub"), "members")
+    hubs = ranked.groupBy("key").agg(F.max(F.struct("met", (-F.col("doc")).alias("doc"))).alias("best")).select("key", "best", (-F.col("best.doc")).alias("hub"))
+    members = stage(ranked.join(hubs, "key").select("key", "doc", "n_shingles", "hub", "best"), "members")
     release(spark)
     involved = members.select("doc").distinct()
 
@@ -221,9 +229,11 @@ def near_duplicates(docs: DataFrame, n: int = 5, percent: int = 80, id_col: str
     stars = members.where("doc <> hub").select(F.col("hub").alias("a"), F.col("doc").alias("b"), F.col("n_shingles").alias("n_b")).distinct()
     stars = stage(stars.join(sizes.toDF("a", "n_a"), "a").where(fits).select("a", "b"), "stars")
     known = components(confirmed(stars, sets, percent))
-    placed = members.join(known, "doc", "left").select("key", "hub", "doc", F.coalesce("component", "doc").alias("part"))
-    mixed = placed.groupBy("key").agg(F.min("part").alias("least"), F.max("part").alias("most")).where("least < most").select("key")
-    rest = placed.join(mixed, "key", "left_semi")
+    # groups of one family get the family's most central hub, which few of their shingles lie outside of
+    lead = members.groupBy("doc").agg(F.max("best").alias("lead"))
+    placed = members.join(known, "doc", "left").join(lead, "doc").select("key", "doc", "lead", F.coalesce("component", "doc").alias("part"))
+    mixed = placed.groupBy("key").agg(F.min("part").alias("least"), F.max("part").alias("most"), F.max("lead").alias("lead")).where("least < most")
+    rest = placed.select("key", "doc", "part").join(mixed.select("key", (-F.col("lead.doc")).alias("hub")), "key")
     fresh = crossing(rest, sets, percent).join(stars.select(F.least("a", "b").alias("a"), F.greatest("a", "b").alias("b")), ["a", "b"], "left_anti")
     more = confirmed(fresh, sets, percent)
     final = components(known.select(F.col("doc").alias("a"), F.col("component").alias("b")).unionByName(more))
