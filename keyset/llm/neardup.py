@@ -33,6 +33,8 @@ from keyset.shared import release, stage
 SYMBOLS, CHUNKS, ERRORS = 50, 10, 1
 #: Signatures with fewer equal symbols are no candidates: at similarity 0.8 this many are missed once in 10**8.
 FEWEST_EQUAL = 23
+#: Written tables have at most a file for so many documents, so that their number grows with the input only.
+DOCS_A_FILE = 5_000
 #: Steps of the components write files of about this many edges, as many as their number asks for.
 EDGES_A_FILE = 500_000
 _hashes = HashOf()
@@ -141,7 +143,7 @@ def around_hubs(rest: DataFrame, sets: DataFrame) -> DataFrame:
     return both.mapInPandas(run, "hub long, doc long, part long, n long, n_hub long, inside long, outside array<long>")
 
 
-def crossing(rest: DataFrame, sets: DataFrame, percent: int) -> DataFrame:
+def crossing(rest: DataFrame, sets: DataFrame, percent: int, files: int) -> DataFrame:
     """(a, b) of the pairs of a group that may be similar enough though not by way of its hub.
 
     Two documents share at most what the one that is less like the hub has in common with it, and
@@ -149,7 +151,7 @@ def crossing(rest: DataFrame, sets: DataFrame, percent: int) -> DataFrame:
     hub, or both are so close to the hub that this bound alone does not rule it
     out.  One of the two is not linked with the hub: links with it are pairs of their own here.
     """
-    near = stage(around_hubs(rest, sets), "around")
+    near = stage(around_hubs(rest, sets).coalesce(files), "around")
     unlinked = F.col("inside") * (100 + percent) < (F.col("n") + F.col("n_hub")) * percent
     apart = near.where(unlinked)
     wanted = (F.col("n_a") + F.col("n_b")) * percent
@@ -166,7 +168,7 @@ def crossing(rest: DataFrame, sets: DataFrame, percent: int) -> DataFrame:
     common = rows.groupBy("hub", "shingle").agg(F.count(F.lit(1)).alias("times"))
     order = Window.partitionBy("hub", "doc").orderBy("times", "shingle")
     rare = rows.join(common, ["hub", "shingle"]).withColumn("place", F.row_number().over(order)).where("place <= most and times > 1")
-    rare = stage(rare.select("hub", "doc", "part", "n", "n_hub", "inside", "shingle"), "rare")
+    rare = stage(rare.select("hub", "doc", "part", "n", "n_hub", "inside", "shingle").coalesce(files), "rare")
     met = side(rare.where(unlinked), "a", "shingle").join(side(rare, "b", "shingle"), ["hub", "shingle"]).where(other)
     # a partner has no fewer shingles than percent of one's own
     able = F.col("inside") * (100 + percent) >= (F.col("n") + F.ceil(F.col("n") * percent / 100)) * percent
@@ -176,9 +178,9 @@ def crossing(rest: DataFrame, sets: DataFrame, percent: int) -> DataFrame:
     return found.select(F.least("doc_a", "doc_b").alias("a"), F.greatest("doc_a", "doc_b").alias("b")).distinct()
 
 
-def components(edges: DataFrame) -> DataFrame:
+def components(edges: DataFrame, files: int) -> DataFrame:
     """(doc, component): smallest document reachable over the edges (a, b), by alternating large and small stars."""
-    now = stage(edges.select(F.greatest("a", "b").alias("v"), F.least("a", "b").alias("u")).where("v <> u").distinct(), "edges")
+    now = stage(edges.select(F.greatest("a", "b").alias("v"), F.least("a", "b").alias("u")).where("v <> u").distinct().coalesce(files), "edges")
     before = None
     while True:
         state = now.agg(F.count(F.lit(1)), F.sum(F.xxhash64("v", "u").cast("decimal(38,0)"))).first()
@@ -199,6 +201,7 @@ def near_duplicates(docs: DataFrame, n: int = 5, percent: int = 80, id_col: str
     """doc_id, n_shingles, component_id, kept of every document."""
     spark = docs.sparkSession
     made = stage(signatures(docs, n, id_col, text_col), "signatures")
+    files = 1 + made.count() // DOCS_A_FILE
     firsts = made.where("code is not null").groupBy("code").agg(F.min("doc").alias("rep"))
     classes = made.select("doc", "n_shingles", "code").join(firsts, "code", "left").select("doc", "n_shingles", F.coalesce("rep", "doc").alias("rep"))
     reps = made.where("code is not null").join(firsts.select(F.col("rep").alias("doc")), "doc", "left_semi").dropDuplicates(["doc"])
@@ -222,20 +225,20 @@ def near_duplicates(docs: DataFrame, n: int = 5, percent: int = 80, id_col: str
                 yield pd.DataFrame({"doc": part[id_col].to_numpy(), "sig": [signature(s).tobytes() for s in sets], "shingles": [s.tobytes() for s in sets]})
 
     texts = id_text(docs, id_col, text_col).join(involved.withColumnRenamed("doc", id_col), id_col, "left_semi")
-    sets = stage(texts.mapInPandas(full, "doc long, sig binary, shingles binary").dropDuplicates(["doc"]), "sets")
+    sets = stage(texts.mapInPandas(full, "doc long, sig binary, shingles binary").dropDuplicates(["doc"]).coalesce(files), "sets")
     release(spark)
     sizes = members.select("doc", "n_shingles").distinct()
     fits = F.least("n_a", "n_b") * 100 >= F.greatest("n_a", "n_b") * percent
     stars = members.where("doc <> hub").select(F.col("hub").alias("a"), F.col("doc").alias("b"), F.col("n_shingles").alias("n_b")).distinct()
-    stars = stage(stars.join(sizes.toDF("a", "n_a"), "a").where(fits).select("a", "b"), "stars")
-    known = components(confirmed(stars, sets, percent))
+    stars = stage(stars.join(sizes.toDF("a", "n_a"), "a").where(fits).select("a", "b").coalesce(files), "stars")
+    known = components(confirmed(stars, sets, percent), files)
     # groups of one family get the family's most central hub, which few of their shingles lie outside of
     lead = members.groupBy("doc").agg(F.max("best").alias("lead"))
     placed = members.join(known, "doc", "left").join(lead, "doc").select("key", "doc", "lead", F.coalesce("component", "doc").alias("part"))
     mixed = placed.groupBy("key").agg(F.min("part").alias("least"), F.max("part").alias("most"), F.max("lead").alias("lead")).where("least < most")
     rest = placed.select("key", "doc", "part").join(mixed.select("key", (-F.col("lead.doc")).alias("hub")), "key")
-    fresh = crossing(rest, sets, percent).join(stars.select(F.least("a", "b").alias("a"), F.greatest("a", "b").alias("b")), ["a", "b"], "left_anti")
+    fresh = crossing(rest, sets, percent, files).join(stars.select(F.least("a", "b").alias("a"), F.greatest("a", "b").alias("b")), ["a", "b"], "left_anti")
     more = confirmed(fresh, sets, percent)
-    final = components(known.select(F.col("doc").alias("a"), F.col("component").alias("b")).unionByName(more))
+    final = components(known.select(F.col("doc").alias("a"), F.col("component").alias("b")).unionByName(more), files)
     out = classes.join(final.select(F.col("doc").alias("rep"), "component"), "rep", "left").select(F.col("doc").alias(id_col), "n_shingles", F.coalesce("component", "rep").alias("component_id"))
     return out.withColumn("kept", F.col(id_col) == F.col("component_id"))
