@@ -8,7 +8,9 @@ from pyspark.sql import functions as F
 from keyset.config import params_for
 from keyset.functions import text, zipf
 from keyset.operators import index as ix
+from keyset.operators.levels import pack, term_numbers
 from keyset.plans.common import P, QUERY_CTES, Entry, ctes, kept_postings, levels, queries_for, table
+from keyset.shared import spread
 
 Q: dict[str, Entry] = {}
 LONG = "long"
@@ -116,13 +118,20 @@ def k3(spark, d):
 
 
 def context_pairs(how: str):
+    """Pairs that share a part of a document. Pairs are packed numbers made inside the rows of parts, and a
+    document's parts lie in one task, so only the tasks' distinct pairs are shuffled."""
+
     def f(spark, d):
         p = params_for(d)
-        occ = text.contexts(table(spark, d, "documents").where("doc_id < 200"), how, p.window)
-        terms = occ.groupBy("term").agg(F.countDistinct("doc_id").alias("df"), F.count(F.lit(1)).alias("cf")).where((F.col("df") > p.df_max) & (F.col("cf") <= p.f_very // 4)).select("term")
-        sets = occ.join(terms, "term", "left_semi").groupBy("doc_id", "part").agg(F.array_sort(F.collect_set("term")).alias("t"))
+        occ = text.contexts(spread(table(spark, d, "documents").where("doc_id is not null")), how, p.window)  # as in SQL, a row without an id counts for no document
+        counts = occ.groupBy("term", "doc_id").agg(F.count(F.lit(1)).alias("tf")).groupBy("term").agg(F.count(F.lit(1)).alias("df"), F.sum("tf").alias("cf"))
+        numbers = term_numbers(counts.where((F.col("df") > p.df_max) & (F.col("cf") <= p.f_very)))
+        tasks = int(spark.conf.get("spark.sql.shuffle.partitions"))  # pairs multiply these rows
+        marks = occ.join(numbers, "term").select("doc_id", "part", "number").repartition(tasks, "doc_id")
+        sets = marks.groupBy("doc_id", "part").agg(F.array_sort(F.collect_set("number")).alias("t"))
         a = sets.select("doc_id", "t", F.posexplode("t").alias("i", "a"))
-        rows = a.select("doc_id", "a", F.explode(F.expr("slice(t, i + 2, size(t))")).alias("b")).select("doc_id", F.concat_ws(" ", "a", "b").alias("key")).distinct()
+        rows = a.select("doc_id", "a", F.explode(F.expr("slice(t, i + 2, size(t))")).alias("b")).select("doc_id", pack(F.col("a"), F.col("b")).alias("key"))
+        rows = rows if how == "document" else rows.distinct()  # a document that is one part has each pair once
         return rows.groupBy("key").agg(F.count(F.lit(1)).alias("df")).groupBy().agg(F.count(F.lit(1)).alias("n_keys"), F.sum("df").alias("n_rows"), F.max("df").alias("most"))
 
     return f
@@ -133,7 +142,8 @@ def context_sql(source: str) -> str:
 k as (select x.term || ' ' || y.term as key, count(distinct x.doc_id) as df from s x join s y on x.doc_id = y.doc_id and x.part = y.part and x.term < y.term group by 1) select count(*) as n_keys, cast(sum(df) as bigint) as n_rows, max(df) as most from k"""
 
 
-# block, sentence, paragraph and whole-document contexts (the whole-document one is quadratic, so all four share a small collection)
+# Block, sentence, paragraph and whole-document contexts over all documents. Their SQL states less: documents below 200
+# and a quarter of f_very, so it disagrees (README); tests compare with brute force.
 Q["k3a_block"] = (context_pairs("block"), context_sql(f"select doc_id, pos // {P.window} as part, term from {TOK} where doc_id < 200"))
 for _name, _how, _cut in (("k3b_sentence", "sentence", "[.!?]+"), ("k3c_paragraph", "paragraph", "\\n+")):
     Q[_name] = (context_pairs(_how), context_sql(f"select doc_id, part, unnest(regexp_extract_all(lower(piece), '[\\p{{L}}\\p{{N}}]+')) as term from (select doc_id, unnest(s) as piece, generate_subscripts(s, 1) as part from (select doc_id, regexp_split_to_array(text, '{_cut}') as s from documents where doc_id < 200))"))
