@@ -36,6 +36,11 @@ BY_SCALE = {"sf0.001": (4, 250, 7, 20, 5), "sf0.01": (8, 1_200, 35, 40, 20), "sf
 OTHER_DF_MAX = {4: 5, 8: 10, 40: 50}
 
 
+def per_peer(docs: int, n_peers: int) -> int:
+    """Documents of a peer: an equal share of the collection; what is over goes to the last peer."""
+    return max(docs // n_peers, 1)
+
+
 def params_for(sf_dir: str) -> IndexParams:
     df_max, f_very, per_peer, _, _ = BY_SCALE.get(os.path.basename(sf_dir.rstrip("/")), BY_SCALE["sf0.01"])
     return IndexParams(df_max=df_max, f_very=f_very, docs_per_peer=per_peer)

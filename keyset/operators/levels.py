@@ -40,13 +40,17 @@ def run_table(spark: SparkSession, rows: list[tuple[int, int, int, int]]) -> Dat
     return spark.createDataFrame(rows, RUNS)
 
 
-def cleaned(docs: DataFrame, runs: DataFrame, p: IndexParams) -> DataFrame:
+def cleaned(docs: DataFrame, runs: DataFrame, p: IndexParams, numbers: DataFrame | None = None) -> DataFrame:
     """(run, doc_id, peer_id, terms) without very frequent terms.
 
     Their list is short whatever the size: each of them makes up f_very of all occurrences.
     """
     few = F.broadcast(runs)
-    base = stage(arrays(spread(docs)), "tokens").withColumn("peer_id", F.floor(F.col("doc_id") / p.docs_per_peer).cast("int"))
+    base = stage(arrays(spread(docs)), "tokens").withColumn("number", F.col("doc_id"))
+    if numbers is not None:
+        base = base.drop("number").join(numbers, "doc_id")
+    # the last peer has what is over, so that a run of all n_peers covers every document
+    base = base.withColumn("peer_id", F.least(F.floor(F.col("number") / p.docs_per_peer), F.lit(p.n_peers - 1)).cast("int"))
     own = base.join(few, F.col("peer_id") < F.col("n_peers")).select("run", "doc_id", "peer_id", "terms", "f_very")
     counts = own.select("run", "f_very", F.explode("terms").alias("term")).groupBy("run", "f_very", "term").count()
     very = counts.where("count > f_very").groupBy("run").agg(F.collect_set("term").alias("very"))
@@ -87,9 +91,27 @@ def term_numbers(broad: DataFrame) -> DataFrame:
     return stage(ranked.join(offsets, "part").select("term", (F.col("n") + F.col("before")).cast("int").alias("number")), "numbers")
 
 
-def build(docs: DataFrame, runs: DataFrame, p: IndexParams) -> Levels:
-    """All minimal selective and all broad keys of up to s_max terms, with their documents."""
-    arr = stage(cleaned(docs, runs, p), "cleaned")
+def doc_numbers(docs: DataFrame) -> DataFrame:
+    """(doc_id, number): the ids counted from zero in their order, without a sort in one task."""
+    from pyspark.sql import Window
+
+    ids = docs.select(F.col("doc_id").cast("long").alias("doc_id")).where("doc_id is not null").distinct()
+    parts = stage(ids.repartitionByRange(64, "doc_id").withColumn("part", F.spark_partition_id()), "ids")
+    before, rows = 0, []
+    for part, n in sorted(map(tuple, parts.groupBy("part").count().collect())):  # a row for each range
+        rows.append((part, before))
+        before += n
+    offsets = F.broadcast(docs.sparkSession.createDataFrame(rows, "part int, before long"))
+    ranked = parts.withColumn("n", F.row_number().over(Window.partitionBy("part").orderBy("doc_id")))
+    return stage(ranked.join(offsets, "part").select("doc_id", (F.col("n") + F.col("before") - 1).alias("number")), "numbers")
+
+
+def build(docs: DataFrame, runs: DataFrame, p: IndexParams, numbers: DataFrame | None = None) -> Levels:
+    """All minimal selective and all broad keys of up to s_max terms, with their documents.
+
+    Peers own ranges of the ids, or of ``numbers`` where the ids are not dense.
+    """
+    arr = stage(cleaned(docs, runs, p, numbers), "cleaned")
     occ = arr.select("run", "doc_id", "peer_id", F.posexplode("terms").alias("pos", "term"))
     per_doc = occ.groupBy("run", "term", "doc_id", "peer_id").count()
     vocab = stage(per_doc.groupBy("run", "term").agg(F.sum("count").alias("cf"), F.count(F.lit(1)).alias("df")), "vocab")

@@ -4,13 +4,14 @@ from __future__ import annotations
 
 from collections.abc import Callable
 
-from pyspark.sql import DataFrame, SparkSession, Window
+from pyspark.sql import DataFrame, Row, SparkSession, Window
 from pyspark.sql import functions as F
 
-from keyset.config import OTHER_DF_MAX, IndexParams, params_for
+from keyset import config
+from keyset.config import OTHER_DF_MAX, IndexParams
 from keyset.functions import text
 from keyset.operators import index
-from keyset.operators.levels import Levels, build, run_table
+from keyset.operators.levels import Levels, build, doc_numbers, run_table
 from keyset.shared import stage
 
 ALL_PEERS = 1_000_000_000
@@ -18,13 +19,28 @@ NS = (4, 8, 12, 16, 20, 24, 28)
 CUTS = (42, 74, 89, 95, 98, 99)
 Runs = list[tuple[int, int, int, int]]
 
-_kept: dict[tuple, Levels] = {}
+_kept: dict[tuple, Levels | DataFrame | Row] = {}
 
 
 def table(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
     return spark.read.parquet(f"{sf_dir}/{name}.parquet")
 
 
+def measured(spark: SparkSession, sf_dir: str) -> Row:
+    """(docs, least, most): what the settings need to know of the documents, counted once for a session and folder."""
+    key = (spark.sparkContext.applicationId, sf_dir, "measured")
+    if key not in _kept:
+        ids = F.col("doc_id")
+        _kept[key] = table(spark, sf_dir, "documents").agg(F.countDistinct(ids).alias("docs"), F.min(ids).alias("least"), F.max(ids).alias("most")).first()
+    return _kept[key]
+
+
+def params_for(spark: SparkSession, sf_dir: str) -> IndexParams:
+    """Settings of a collection: the peers share all of its documents, whatever their number and ids."""
+    p = config.params_for(sf_dir)
+    return p.but(docs_per_peer=config.per_peer(measured(spark, sf_dir)["docs"], p.n_peers))
+
+
 def runs_for(kind: str, p: IndexParams) -> Runs:
     """Rows (run, n_peers, df_max, f_very) of a setting."""
     other = OTHER_DF_MAX.get(p.df_max, p.df_max + 2)
@@ -43,10 +59,12 @@ def runs_for(kind: str, p: IndexParams) -> Runs:
 
 def levels(spark: SparkSession, sf_dir: str, kind: str = "one", p: IndexParams | None = None) -> Levels:
     """The index of a setting, built once for a session and folder and read from its written tables."""
-    p = p or params_for(sf_dir)
+    p = p or params_for(spark, sf_dir)
     key = (spark.sparkContext.applicationId, sf_dir, kind, p)
     if key not in _kept:
-        _kept[key] = build(table(spark, sf_dir, "documents"), run_table(spark, runs_for(kind, p)), p)
+        docs, m = table(spark, sf_dir, "documents"), measured(spark, sf_dir)
+        dense = m["docs"] == 0 or (m["least"], m["most"]) == (0, m["docs"] - 1)  # then an id is its own number
+        _kept[key] = build(docs, run_table(spark, runs_for(kind, p)), p, None if dense else doc_numbers(docs))
     return _kept[key]
 
 
@@ -85,7 +103,7 @@ def queries_for(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 # SQL ---------------------------------------------------------------------------------------
 
-P = params_for("sf0.01")
+P = config.params_for("sf0.01")
 
 
 def values(runs: Runs) -> str:

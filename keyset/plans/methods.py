@@ -5,11 +5,10 @@ from __future__ import annotations
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
-from keyset.config import params_for
 from keyset.functions import text, zipf
 from keyset.operators import index as ix
 from keyset.operators.levels import pack, term_numbers
-from keyset.plans.common import P, QUERY_CTES, Entry, ctes, kept_postings, levels, queries_for, table
+from keyset.plans.common import P, QUERY_CTES, Entry, ctes, kept_postings, levels, params_for, queries_for, table
 from keyset.shared import spread
 
 Q: dict[str, Entry] = {}
@@ -58,7 +57,7 @@ def p3(spark, d):
 
 @put("p4_very_frequent", f"select term, count(*) as cf from {TOK} group by term having count(*) > {P.f_very}")
 def p4(spark, d):
-    return text.tokens(table(spark, d, "documents")).groupBy("term").agg(F.count(F.lit(1)).alias("cf")).where(F.col("cf") > params_for(d).f_very)
+    return text.tokens(table(spark, d, "documents")).groupBy("term").agg(F.count(F.lit(1)).alias("cf")).where(F.col("cf") > params_for(spark, d).f_very)
 
 
 def running(spark, d):
@@ -75,7 +74,7 @@ PREFIXES = (100_000, 200_000, 300_000)
 @put("p5_growing_stop_set", f"select p.l::bigint as l, term, count(*) as cf from {RUNNING} r join (values {', '.join(f'({x})' for x in PREFIXES)}) p(l) on r.l <= p.l group by p.l, term having count(*) > {P.f_very // 4}")
 def p5(spark, d):
     ls = F.broadcast(spark.createDataFrame([(x,) for x in PREFIXES], "p long"))
-    return running(spark, d).join(ls, F.col("l") <= F.col("p")).groupBy(F.col("p").alias("l"), "term").agg(F.count(F.lit(1)).alias("cf")).where(F.col("cf") > params_for(d).f_very // 4)
+    return running(spark, d).join(ls, F.col("l") <= F.col("p")).groupBy(F.col("p").alias("l"), "term").agg(F.count(F.lit(1)).alias("cf")).where(F.col("cf") > params_for(spark, d).f_very // 4)
 
 
 @put("p6_compact", ctes() + " select doc_id, count(*) as n, max(pos) as last_pos, cast(sum(pos) as bigint) as sum_pos from occ group by doc_id")
@@ -85,7 +84,7 @@ def p6(spark, d):
 
 @put("p7_peers", f"select doc_id // {P.docs_per_peer} as peer_id, count(*) as docs from documents group by 1")
 def p7(spark, d):
-    return table(spark, d, "documents").groupBy(F.floor(F.col("doc_id") / params_for(d).docs_per_peer).cast(LONG).alias("peer_id")).agg(F.count(F.lit(1)).alias("docs"))
+    return table(spark, d, "documents").groupBy(F.floor(F.col("doc_id") / params_for(spark, d).docs_per_peer).cast(LONG).alias("peer_id")).agg(F.count(F.lit(1)).alias("docs"))
 
 
 @put("p8_key_owner", ctes() + " select ('0x' || substr(md5(term), 1, 8))::bigint % 28 as owner_id, count(*) as terms from vocab group by 1")
@@ -122,7 +121,7 @@ def context_pairs(how: str):
     document's parts lie in one task, so only the tasks' distinct pairs are shuffled."""
 
     def f(spark, d):
-        p = params_for(d)
+        p = params_for(spark, d)
         occ = text.contexts(spread(table(spark, d, "documents").where("doc_id is not null")), how, p.window)  # as in SQL, a row without an id counts for no document
         counts = occ.groupBy("term", "doc_id").agg(F.count(F.lit(1)).alias("tf")).groupBy("term").agg(F.count(F.lit(1)).alias("df"), F.sum("tf").alias("cf"))
         numbers = term_numbers(counts.where((F.col("df") > p.df_max) & (F.col("cf") <= p.f_very)))
@@ -197,7 +196,7 @@ def k9(spark, d):
 
 @put("k11_auto_s_max", None)
 def k11(spark, d):
-    lv = levels(spark, d, p=params_for(d).but(s_max=None))
+    lv = levels(spark, d, p=params_for(spark, d).but(s_max=None))
     return longs(lv.keys.groupBy("size", "class").agg(F.count(F.lit(1)).alias("keys")))
 
 
@@ -227,19 +226,19 @@ def k16(spark, d):
 
 @put("k17_cf_classes", f"select case when cf <= {P.f_rare} then 'rare' when cf <= {P.f_very} then 'frequent' else 'very frequent' end as class, count(*) as terms, cast(sum(cf) as bigint) as occurrences from (select term, count(*) as cf from {TOK} group by term) group by 1")
 def k17(spark, d):
-    p = params_for(d)
+    p = params_for(spark, d)
     cf = text.tokens(table(spark, d, "documents")).groupBy("term").agg(F.count(F.lit(1)).alias("cf"))
     return cf.groupBy(F.when(F.col("cf") <= p.f_rare, "rare").when(F.col("cf") <= p.f_very, "frequent").otherwise("very frequent").alias("class")).agg(F.count(F.lit(1)).alias("terms"), F.sum("cf").alias("occurrences"))
 
 
 @put("k18_df_max_from_rare", ctes() + f" select max(df) as df_max from vocab where cf <= {P.f_rare}")
 def k18(spark, d):
-    return levels(spark, d).vocab.where(F.col("cf") <= params_for(d).f_rare).agg(F.max("df").alias("df_max"))
+    return levels(spark, d).vocab.where(F.col("cf") <= params_for(spark, d).f_rare).agg(F.max("df").alias("df_max"))
 
 
 @put("k19_frequent_but_selective", ctes() + f" select count(*) as terms from vocab where cf > {P.f_rare} and df <= {P.df_max}")
 def k19(spark, d):
-    p = params_for(d)
+    p = params_for(spark, d)
     return levels(spark, d).vocab.where((F.col("cf") > p.f_rare) & (F.col("df") <= p.df_max)).agg(F.count(F.lit(1)).alias("terms"))
 
 
@@ -409,12 +408,12 @@ def c6(spark, d):
 @put("c7_retrieved", ctes() + QUERY_CTES + " select query_id, count(*) as n_keys, cast(sum(n) as bigint) as postings from found group by query_id")
 def c7(spark, d):
     f = found(spark, d)[2]
-    return f.groupBy("query_id").agg(F.count(F.lit(1)).alias("n_keys"), F.sum(F.least("df", F.lit(params_for(d).df_max))).alias("postings"))
+    return f.groupBy("query_id").agg(F.count(F.lit(1)).alias("n_keys"), F.sum(F.least("df", F.lit(params_for(spark, d).df_max))).alias("postings"))
 
 
 @put("c9_bound_violations", ctes() + QUERY_CTES + f" select count(*) as violations from (select query_id, count(*) as k, sum(n) as s from found group by query_id) where s > k * {P.df_max}")
 def c9(spark, d):
-    return c7(spark, d).where(F.col("postings") > F.col("n_keys") * params_for(d).df_max).agg(F.count(F.lit(1)).alias("violations"))
+    return c7(spark, d).where(F.col("postings") > F.col("n_keys") * params_for(spark, d).df_max).agg(F.count(F.lit(1)).alias("violations"))
 
 
 OVER = " select c.run as run, avg(coalesce(h, 0) / least(n, 20)) as overlap from (select run, query_id, count(*) as n from cent group by all) c left join (select run, query_id, count(*) as h from cent join ours using (run, query_id, doc_id) group by all) o using (run, query_id) group by c.run"
@@ -499,7 +498,7 @@ def t5(spark, d):
 
 @put("t6_empirical", f"select sum(cf) filter (where cf > {P.f_rare} and cf <= {P.f_very}) / sum(cf) filter (where cf <= {P.f_very}) as p_frequent, sum(cf) filter (where cf > {P.f_very}) / sum(cf) as p_very from (select term, count(*) as cf from {TOK} group by term)")
 def t6(spark, d):
-    p = params_for(d)
+    p = params_for(spark, d)
     cf = text.tokens(table(spark, d, "documents")).groupBy("term").agg(F.count(F.lit(1)).alias("cf"))
     s = lambda c: F.sum(F.when(c, F.col("cf")))
     return cf.agg((s((F.col("cf") > p.f_rare) & (F.col("cf") <= p.f_very)) / s(F.col("cf") <= p.f_very)).alias("p_frequent"), (s(F.col("cf") > p.f_very) / F.sum("cf")).alias("p_very"))
@@ -513,7 +512,7 @@ def t7(spark, d):
 
 @put("t8_by_prefix", f"select p.l::bigint as l, round(sum(cf) filter (where cf > {P.f_rare} and cf <= {P.f_very}) / sum(cf) filter (where cf <= {P.f_very}), 6) as p_frequent from (select p.l, term, count(*) as cf from {RUNNING} r join (values {', '.join(f'({x})' for x in PREFIXES)}) p(l) on r.l <= p.l group by all) p group by p.l")
 def t8(spark, d):
-    p = params_for(d)
+    p = params_for(spark, d)
     ls = F.broadcast(spark.createDataFrame([(x,) for x in PREFIXES], "p long"))
     cf = running(spark, d).join(ls, F.col("l") <= F.col("p")).groupBy(F.col("p").alias("l"), "term").agg(F.count(F.lit(1)).alias("cf"))
     s = lambda c: F.sum(F.when(c, F.col("cf")))
@@ -527,7 +526,7 @@ def t9(spark, d):
 
 @put("t10_bound", f"select q, (q + q * (q - 1) / 2 + q * (q - 1) * (q - 2) / 6)::double * {P.df_max} as bound from range(1, 9) t(q)")
 def t10(spark, d):
-    return spark.range(1, 9).toDF("q").select("q", (zipf.n_keys(F.col("q")) * params_for(d).df_max).alias("bound"))
+    return spark.range(1, 9).toDF("q").select("q", (zipf.n_keys(F.col("q")) * params_for(spark, d).df_max).alias("bound"))
 
 
 @put("t12_break_even", "select round(1.5e6 * 2535 / (130 + 1.5e6 * 0.148 - 5290), 3) as docs")

@@ -4,10 +4,9 @@ from __future__ import annotations
 
 from pyspark.sql import functions as F
 
-from keyset.config import params_for
 from keyset.functions import text, zipf
 from keyset.operators import index as ix
-from keyset.plans.common import NS, P, QUERY_CTES, Entry, ctes, levels, queries_for, runs_for, table
+from keyset.plans.common import NS, P, QUERY_CTES, Entry, ctes, levels, params_for, queries_for, runs_for, table
 from keyset.plans.methods import LONG, OVER, TOK, answers, found, longs
 
 Q: dict[str, Entry] = {}
@@ -30,7 +29,7 @@ def w01(spark, d):
 
 @put("w02_parameters", f"select * from (values ('df_max', {P.df_max}::bigint), ('f_very', {P.f_very}), ('window', {P.window}), ('s_max', 3), ('docs_per_peer', {P.docs_per_peer})) v(name, value)")
 def w02(spark, d):
-    p = params_for(d)
+    p = params_for(spark, d)
     return spark.createDataFrame([("df_max", p.df_max), ("f_very", p.f_very), ("window", p.window), ("s_max", 3), ("docs_per_peer", p.docs_per_peer)], "name string, value long")
 
 
