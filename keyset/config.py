@@ -2,7 +2,6 @@
 
 from __future__ import annotations
 
-import os
 from dataclasses import dataclass, replace
 
 
@@ -31,8 +30,8 @@ class IndexParams:
         return replace(self, **changes)
 
 
-#: df_max, f_very and documents per peer of the ratio family; the recall family's df_max.
-BY_SCALE = {"sf0.001": (4, 250, 7, 20, 5), "sf0.01": (8, 1_200, 35, 40, 20), "sf0.1": (40, 12_000, 357, 400, 20)}
+#: A term is very frequent if it makes up more than this share of all occurrences: 321 terms at most, whatever the size.
+VERY_SHARE = 0.003113
 OTHER_DF_MAX = {4: 5, 8: 10, 40: 50}
 
 
@@ -41,10 +40,10 @@ def per_peer(docs: int, n_peers: int) -> int:
     return max(docs // n_peers, 1)
 
 
-def params_for(sf_dir: str) -> IndexParams:
-    df_max, f_very, per_peer, _, _ = BY_SCALE.get(os.path.basename(sf_dir.rstrip("/")), BY_SCALE["sf0.01"])
-    return IndexParams(df_max=df_max, f_very=f_very, docs_per_peer=per_peer)
+def params_from(docs: int, occurrences: int) -> IndexParams:
+    """Settings of a collection of so many documents and words; nothing else about it counts.
 
-
-def recall_df_max(sf_dir: str) -> int:
-    return BY_SCALE.get(os.path.basename(sf_dir.rstrip("/")), BY_SCALE["sf0.01"])[3]
+    df_max grows with the documents to the power of 0.7: 4, 8 and 40 for 200, 1,000 and 10,000 of them, 4 at least.
+    """
+    p = IndexParams(df_max=max(4, round(8 * (docs / 1_000) ** 0.7)), f_very=max(1, int(VERY_SHARE * occurrences)))
+    return p.but(docs_per_peer=per_peer(docs, p.n_peers))

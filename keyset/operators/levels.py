@@ -43,7 +43,7 @@ def run_table(spark: SparkSession, rows: list[tuple[int, int, int, int]]) -> Dat
 def cleaned(docs: DataFrame, runs: DataFrame, p: IndexParams, numbers: DataFrame | None = None) -> DataFrame:
     """(run, doc_id, peer_id, terms) without very frequent terms.
 
-    Their list is short whatever the size: each of them makes up f_very of all occurrences.
+    f_very is a share of the whole collection's occurrences (config.VERY_SHARE), so a run drops 321 terms at most, whatever the size.
     """
     few = F.broadcast(runs)
     base = stage(arrays(spread(docs)), "tokens").withColumn("number", F.col("doc_id"))

@@ -7,12 +7,11 @@ from collections.abc import Callable
 from pyspark.sql import DataFrame, Row, SparkSession, Window
 from pyspark.sql import functions as F
 
-from keyset import config
-from keyset.config import OTHER_DF_MAX, IndexParams
+from keyset.config import OTHER_DF_MAX, IndexParams, params_from
 from keyset.functions import text
 from keyset.operators import index
 from keyset.operators.levels import Levels, build, doc_numbers, run_table
-from keyset.shared import stage
+from keyset.shared import spread, stage
 
 ALL_PEERS = 1_000_000_000
 NS = (4, 8, 12, 16, 20, 24, 28)
@@ -27,18 +26,19 @@ def table(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
 
 
 def measured(spark: SparkSession, sf_dir: str) -> Row:
-    """(docs, least, most): what the settings need to know of the documents, counted once for a session and folder."""
+    """(docs, occurrences, least, most): what the settings need to know of the documents, counted once for a session and folder."""
     key = (spark.sparkContext.applicationId, sf_dir, "measured")
     if key not in _kept:
         ids = F.col("doc_id")
-        _kept[key] = table(spark, sf_dir, "documents").agg(F.countDistinct(ids).alias("docs"), F.min(ids).alias("least"), F.max(ids).alias("most")).first()
+        one = spread(table(spark, sf_dir, "documents").where("doc_id is not null")).select("doc_id", F.size(text.terms(F.col("text"))).alias("n"))
+        _kept[key] = one.agg(F.countDistinct(ids).alias("docs"), F.coalesce(F.sum("n"), F.lit(0)).alias("occurrences"), F.min(ids).alias("least"), F.max(ids).alias("most")).first()
     return _kept[key]
 
 
 def params_for(spark: SparkSession, sf_dir: str) -> IndexParams:
-    """Settings of a collection: the peers share all of its documents, whatever their number and ids."""
-    p = config.params_for(sf_dir)
-    return p.but(docs_per_peer=config.per_peer(measured(spark, sf_dir)["docs"], p.n_peers))
+    """Settings of a collection, from its rows and not from its folder."""
+    m = measured(spark, sf_dir)
+    return params_from(m["docs"], m["occurrences"])
 
 
 def runs_for(kind: str, p: IndexParams) -> Runs:
@@ -103,7 +103,7 @@ def queries_for(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 # SQL ---------------------------------------------------------------------------------------
 
-P = config.params_for("sf0.01")
+P = IndexParams()  # the settings of sf0.01
 
 
 def values(runs: Runs) -> str:

@@ -6,6 +6,7 @@ from itertools import combinations
 import pytest
 from pyspark.sql import functions as F
 
+from keyset import config
 from keyset.config import IndexParams
 from keyset.plans import common, methods
 
@@ -45,3 +46,18 @@ def test_peers_share_every_document(spark, tmp_path, first, step):
     got = {r["run"]: (r["docs"], r["peers"], r["last"]) for r in docs.collect()}
     assert [got[2 * i] for i in range(7)] == [(35 * n, n, n - 1) for n in common.NS[:-1]] + [(1_000, 28, 27)]
     assert [got[2 * i + 1] for i in range(7)] == [got[2 * i] for i in range(7)]
+
+
+def test_settings_depend_on_rows_only(spark, tmp_path):
+    rows = [(i, "the " * 4 + " ".join(f"w{(i * 7 + k) % 4_000}" for k in range(36))) for i in range(400)]
+    for name in ("sf0.1", "other"):
+        spark.createDataFrame(rows, "doc_id long, text string").write.parquet(f"{tmp_path}/{name}/documents.parquet")
+    got = [sorted(map(tuple, methods.Q["p4_very_frequent"][0](spark, f"{tmp_path}/{name}").collect())) for name in ("sf0.1", "other")]
+    assert got == [[("the", 1_600)]] * 2  # of 16,000 occurrences, and 49 are the limit
+
+
+def test_given_settings_and_growth():
+    given = {(200, 78_403): (4, 244, 7), (1_000, 385_538): (8, 1_200, 35), (10_000, 3_948_988): (40, 12_293, 357)}  # counted in the given tables
+    assert {k: (p.df_max, p.f_very, p.docs_per_peer) for k in given for p in [config.params_from(*k)]} == given
+    for n in (10**6, 10**9, 10**12):
+        assert n / config.params_from(n, n).f_very < 322
