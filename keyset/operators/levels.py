@@ -118,7 +118,7 @@ def build(docs: DataFrame, runs: DataFrame, p: IndexParams, numbers: DataFrame |
     level = classify(vocab.select("run", F.col("term").alias("key"), "df"), runs)
     all_keys = [level.select("run", "key", F.lit(1).alias("size"), "df", "class")]
     all_docs = [per_doc.select("run", F.lit(1).alias("size"), F.col("term").alias("key"), "doc_id", "peer_id")]
-    limit = 6 if p.s_max is None else p.s_max
+    limit = p.window if p.s_max is None else p.s_max  # a window holds no larger key; levels end when none is broad
     if limit > 1 and p.window > 1:
         broad = level.where("class = 'broad'").select("run", F.col("key").alias("term"))
         numbers = term_numbers(broad)

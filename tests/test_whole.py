@@ -2,12 +2,14 @@
 
 import re
 from itertools import combinations
+from math import comb
 
 import pytest
 from pyspark.sql import functions as F
 
 from keyset import config
 from keyset.config import IndexParams
+from keyset.operators.levels import build, run_table
 from keyset.plans import common, methods
 
 
@@ -61,3 +63,11 @@ def test_given_settings_and_growth():
     assert {k: (p.df_max, p.f_very, p.docs_per_peer) for k in given for p in [config.params_from(*k)]} == given
     for n in (10**6, 10**9, 10**12):
         assert n / config.params_from(n, n).f_very < 322
+
+
+def test_auto_level_goes_on_to_the_last_broad_key(spark):
+    docs = [(i, "a b c d e f g h") for i in range(3)] + [(3, "a b"), (4, None)]
+    p = config.IndexParams(df_max=2, window=8, s_max=None, f_very=1000)
+    keys = build(spark.createDataFrame(docs, "doc_id long, text string"), run_table(spark, [(0, 100, 2, 1000)]), p).keys
+    got = {r["size"]: (r["n"], r["broad"]) for r in keys.groupBy("size").agg(F.count("key").alias("n"), F.sum((F.col("class") == "broad").cast("int")).alias("broad")).collect()}
+    assert got == {s: (comb(8, s), comb(8, s)) for s in range(1, 9)}
