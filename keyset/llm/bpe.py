@@ -1,9 +1,9 @@
 """Byte-level BPE: encoding and decoding by recursive DuckDB queries inside each partition.
 
 A batch of documents is cut into words by the published pattern; the distinct words that the
-worker has not met yet become token-position rows.  One recursive query joins neighbouring
-rows with the merge table, contracts in every word the leftmost pair of least rank, and goes
-on until no word has a pair left.  Decoding joins token-position rows with the vocabulary and
+worker has not met yet become token-position rows, each with the token that follows it.  One
+recursive query joins them with the merge table, contracts in every word the leftmost pair of
+least rank, and goes on until no word has a pair left.  Decoding joins token-position rows with the vocabulary and
 aggregates the bytes in order.
 
 Defined cases: null or empty text has no tokens; repeated rows give repeated results; words
@@ -28,22 +28,29 @@ from keyset.llm.words import Memo, id_text
 
 LONG_WORD = 512
 #: Words a recursive query takes at once; bounds the rows that DuckDB holds.
-WORDS_AT_ONCE = 20_000
+WORDS_AT_ONCE = 10_000
 
+# A row of ``state`` is a token at position p of word w, with the position and the token that follow it.
+# Words without a pair in ``merges`` make no more rows; a word's result is its rows of its last step.
 CONTRACT = """
 with recursive state as (
-    select w, p, t, 0 as step from start
+    select w, p, t, following, follower, 0 as step from start
     union all
-    select w, p, cast(case when own = best then own >> 32 else t end as integer), step + 1
-    from (select *, lag(own) over (partition by w order by p) as before, min(own) over (partition by w) as best
-          from (select s.w, s.p, s.t, s.step, (cast(m.merged as bigint) << 32) | s.p as own
-                from (select *, lead(t) over (partition by w order by p) as follower from state) s
-                left join merges m on m.pair = (cast(s.t as bigint) << 32) | s.follower))
-    where best is not null and before is distinct from best
+    select s.w, s.p, cast(if(s.p = b.at, b.merged, s.t) as integer), if(s.p = b.at, b.then_at, s.following),
+           cast(if(s.p = b.at, b.then_token, if(s.following = b.at, b.merged, s.follower)) as integer), s.step + 1
+    from (select c.w, c.own & 4294967295 as at, c.own >> 32 as merged, c.gone, r.following as then_at, r.follower as then_token
+          from (select x.w, min((cast(m.merged as bigint) << 32) | x.p) as own, arg_min(x.following, (cast(m.merged as bigint) << 32) | x.p) as gone
+                from state x join merges m on m.pair = (cast(x.t as bigint) << 32) | x.follower group by x.w) c
+          join state r on r.w = c.w and r.p = c.gone) b
+    join state s on s.w = b.w and s.p <> b.gone
 )
-select w, list(t order by p) as ids
-from (select *, max(step) over (partition by w) as last from state)
-where step = last group by w order by w
+select s.w, s.p, s.t from state s join (select w, max(step) as last from state group by w) l on s.w = l.w and s.step = l.last
+"""
+IDS = f"select w, list(t order by p) from ({CONTRACT}) group by w"
+#: Contraction and decoding in one query: ids as decimal text, their number, the bytes.
+BOTH = f"""
+select d.w, string_agg(cast(d.t as varchar), ',' order by d.p), count(*), string_agg(hex(v.bytes), '' order by d.p)
+from ({CONTRACT}) d join vocab v on v.id = d.t group by d.w
 """
 
 RESTORE = """
@@ -78,21 +85,22 @@ class Codec:
         self.con.unregister(name)
         return out
 
+    def rows(self, words: list[bytes]) -> pd.DataFrame:
+        """Token-position rows of words: a row for each byte, but one for a word that is a token, and ids for a very long one."""
+        first = [np.array([r], np.int32) if (r := self.ranks.get(w)) is not None else self.single[np.frombuffer(w, np.uint8)] if len(w) <= LONG_WORD else np.array(self.heap_merge(w), np.int32) for w in words]
+        sizes, t = np.array([len(x) for x in first], np.int64), np.concatenate(first) if first else np.zeros(0, np.int32)
+        place = (np.arange(len(t)) - np.repeat(np.cumsum(sizes) - sizes, sizes)).astype(np.int32)
+        over = np.repeat(np.array([len(w) > LONG_WORD for w in words], bool), sizes)
+        over[(np.cumsum(sizes) - 1)[sizes > 0]] = True  # nothing follows the last token of a word
+        following, follower = np.where(over, np.int32(-1), place + np.int32(1)), np.where(over, np.int32(-1), np.append(t[1:], np.int32(-1))[: len(t)])
+        return pd.DataFrame({"w": np.repeat(np.arange(len(words), dtype=np.int32), sizes), "p": place, "t": t, "following": following.astype(np.int32), "follower": follower.astype(np.int32)})
+
     def contract(self, words: list[bytes]) -> list[list[int]]:
         """Token ids of each word, by the recursive query."""
-        out: list = [[r] if (r := self.ranks.get(w)) is not None else None for w in words]
-        todo = [i for i, ids in enumerate(out) if ids is None]
-        for i in [i for i in todo if len(words[i]) > LONG_WORD]:
-            out[i] = self.heap_merge(words[i])
-        todo = [i for i in todo if out[i] is None]
-        for k in range(0, len(todo), WORDS_AT_ONCE):
-            part = todo[k : k + WORDS_AT_ONCE]
-            sizes = np.array([len(words[i]) for i in part])
-            starts = np.repeat(np.cumsum(sizes) - sizes, sizes)
-            rows = pd.DataFrame({"w": np.repeat(np.arange(len(part), dtype=np.int32), sizes), "p": (np.arange(sizes.sum()) - starts).astype(np.int32),
-                                 "t": self.single[np.frombuffer(b"".join(words[i] for i in part), np.uint8)]})
-            for w, ids in self._rows("start", CONTRACT, rows):
-                out[part[w]] = ids
+        out: list = [[] for _ in words]
+        for k in range(0, len(words), WORDS_AT_ONCE):
+            for w, ids in self._rows("start", IDS, self.rows(words[k : k + WORDS_AT_ONCE])):
+                out[k + w] = ids
         return out
 
     def heap_merge(self, word: bytes) -> list[int]:
@@ -124,8 +132,10 @@ class Codec:
         return out
 
     def _encode_new(self, words: list[str]) -> Iterator[tuple[str, int, bytes]]:
-        ids = self.contract([w.encode() for w in words])
-        return ((",".join(map(str, i)), len(i), b) for i, b in zip(ids, self.decode(ids), strict=True))
+        for k in range(0, len(words), WORDS_AT_ONCE):
+            part = [w.encode() for w in words[k : k + WORDS_AT_ONCE]]
+            got = {w: (ids, n, bytes.fromhex(code)) for w, ids, n, code in self._rows("start", BOTH, self.rows(part))}
+            yield from (got[i] for i in range(len(part)))
 
     def texts(self, texts: list[str]) -> Iterator[tuple[list[str], list[int], list[bytes]]]:
         """For each text: per word the ids as decimal text, their number and the decoded bytes."""
