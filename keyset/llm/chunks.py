@@ -43,6 +43,10 @@ class Chunk:
         return self.data[self.ends[i] - self.sizes[i] : self.ends[i]]
 
 
+def chunk_of(r: pd.Series) -> Chunk:
+    return Chunk(int(r["chunk"]), r["ids"], r["sizes"], r["data"])
+
+
 def write_chunks(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
     """(chunk, ids, sizes, data, raw): all documents, a document whole in one chunk."""
 
@@ -85,16 +89,16 @@ def cut(codes: np.ndarray, n: int) -> np.ndarray:
     return np.concatenate([[0], np.searchsorted(codes, edges), [len(codes)]])
 
 
-def each(frames: Iterator[pd.DataFrame]) -> Iterator[tuple[Chunk, dict[int, bytes]]]:
-    """Chunks with the answers that were joined to them, by range."""
+def each(frames: Iterator[pd.DataFrame], make: Callable = chunk_of) -> Iterator[tuple[Chunk, dict[int, bytes]]]:
+    """Chunks with the answers that were joined to them, by range; ``make`` reads a chunk from its row."""
     for f in frames:
         for i in range(len(f)):
             r = f.iloc[i]
             got = {int(a["part"]): bytes(a["answer"]) for a in r["answers"]} if "answers" in f and r["answers"] is not None else {}
-            yield Chunk(int(r["chunk"]), r["ids"], r["sizes"], r["data"]), got
+            yield make(r), got
 
 
-def exchange(chunks: DataFrame, ask: Callable[[Chunk, dict[int, bytes]], tuple[np.ndarray, list[np.ndarray]]], answer: Callable[[list[np.ndarray], list[list[np.ndarray]]], list[np.ndarray]], kinds: list[str], n: int) -> DataFrame:
+def exchange(chunks: DataFrame, ask: Callable[[Chunk, dict[int, bytes]], tuple[np.ndarray, list[np.ndarray]]], answer: Callable[[list[np.ndarray], list[list[np.ndarray]]], list[np.ndarray]], kinds: list[str], n: int, make: Callable = chunk_of) -> DataFrame:
     """(chunk, answers): what ``answer`` says to every chunk about the codes it asks for.
 
     ``ask(chunk, earlier answers)`` gives sorted distinct codes and columns beside them (of the
@@ -103,7 +107,7 @@ def exchange(chunks: DataFrame, ask: Callable[[Chunk, dict[int, bytes]], tuple[n
     """
 
     def send(frames: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
-        for chunk, earlier in each(frames):
+        for chunk, earlier in each(frames, make):
             codes, columns = ask(chunk, earlier)
             at = cut(codes, n)
             rows = [(chunk.number, p, codes[a:b].tobytes(), b"".join(c[a:b].astype(k).tobytes() for c, k in zip(columns, kinds, strict=True))) for p, (a, b) in enumerate(zip(at, at[1:], strict=False)) if b > a]

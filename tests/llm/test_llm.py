@@ -141,6 +141,47 @@ def test_lattice(docs):
     assert math.isclose(math.exp(m.forward(b"aab")), 0.5 * 0.5 * 0.3 + 0.5 * 0.2)
 
 
+def test_lattice_sums_over_all_segmentations():
+    rng = np.random.default_rng(5)
+    pieces = [b"a", b"b", b"ab", b"ba", b"aba", b"bbb", b"\x00"]
+    p = rng.dirichlet(np.ones(len(pieces)))
+    m = lattice_lm.Lattice(pieces, np.log(p))
+    share = dict(zip(pieces, p, strict=True))
+
+    def total(s):
+        return 1.0 if not s else sum(v * total(s[len(k) :]) for k, v in share.items() if s.startswith(k))
+
+    strings = [bytes(rng.choice([97, 98, 0], n).tolist()) for n in rng.integers(0, 13, 60)] + [b"ab" * 40, b"a" * 13, b"ax"]
+    got = m.each(strings)
+    for s, v in zip(strings, got, strict=True):
+        assert math.isclose(v, m.forward(s), rel_tol=1e-9) or v == m.forward(s) == -math.inf
+        assert len(s) > 30 or math.isclose(math.exp(v), total(s), rel_tol=1e-9, abs_tol=1e-300)
+
+
+def test_lattice_scores_of_documents(spark):
+    texts = {1: "aa ab aa", 2: "aa new", 3: "", 9: "AB\tzz" + " q" * 3, None: "aa zz"}
+    docs = spark.createDataFrame([(i, t, 7) for i, t in texts.items()] + [(1, "aa ab aa", 7)], "doc_id long, text string, words long")
+    rows = lattice_lm.score(docs, MULTI, public.PATTERN).collect()
+    assert len(rows) == 6 and len({r["score"] for r in rows if r["doc_id"] == 1}) == 1
+    learnt = [t.lower().split() for i, t in [*texts.items(), (1, texts[1])] if i is not None and zlib.crc32(str(i).encode()) % 7 != 2]
+    words = Counter(w for own in learnt for w in own)
+    n, ends = sum(words.values()), len(learnt)
+    pieces = lattice_lm.load_pieces(MULTI)
+    import tiktoken
+
+    lib = tiktoken.Encoding("own", pat_str=public.PATTERN, mergeable_ranks={p: i for i, p in enumerate(pieces)}, special_tokens={})
+    floor = 1 / (np.arange(len(pieces)) + 50.0)
+    found = np.bincount([i for w in words for i in lib.encode_ordinary(" " + w)], minlength=len(pieces))
+    m = lattice_lm.Lattice(pieces, np.log((found + floor) / (found.sum() + floor.sum())))
+    share, end = n / (n + len(words) + 1), (ends + 1) / (n + ends + 2)
+    for r in rows:
+        own = texts[r["doc_id"]].lower().split()
+        want = math.log10(end) + sum(math.log10((1 - end) * (share * words[w] / n + (1 - share) * math.exp(m.forward(b" " + w.encode())))) for w in own)
+        assert math.isclose(r["score"], want, rel_tol=1e-9)
+        assert r["held_out"] == (r["doc_id"] is None or zlib.crc32(str(r["doc_id"]).encode()) % 7 == 2)
+    assert lattice_lm.score(docs.limit(0), MULTI, public.PATTERN).count() == 0
+
+
 PAGE = "<html><body><nav>menu</nav><div class='ad'>buy</div><article><h1>Title &amp; more</h1><p>First\n  line<br>goes<p>Second <b>bold</b></article><div id=comments>no</div><footer>foot</footer></body></html>"
 
 
