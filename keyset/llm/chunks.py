@@ -25,6 +25,8 @@ from keyset.llm.words import id_text
 from keyset.shared import stage
 
 CHUNK_BYTES = 1 << 20
+#: Stands for a null id inside a chunk: such rows come after all others.
+NO_ID = (1 << 63) - 1
 #: About how many bytes of codes one range holds.
 RANGE_BYTES = 4 << 20
 
@@ -48,7 +50,7 @@ def chunk_of(r: pd.Series) -> Chunk:
 
 
 def write_chunks(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
-    """(chunk, ids, sizes, data, raw): all documents, a document whole in one chunk."""
+    """(chunk, ids, sizes, data, raw): all documents, a document whole in one chunk; a null id is NO_ID."""
 
     def run(frames: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
         task, count, held, size = TaskContext.get().partitionId() << 32, 0, [], 0
@@ -61,7 +63,7 @@ def write_chunks(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text"
 
         for f in frames:
             for doc, text in zip(f[id_col], f[text_col], strict=True):
-                held.append((int(doc), text.encode("utf-8", "surrogatepass")))
+                held.append((NO_ID if pd.isna(doc) else int(doc), text.encode("utf-8", "surrogatepass")))
                 size += len(held[-1][1])
                 if size >= CHUNK_BYTES:
                     yield row()
@@ -69,9 +71,7 @@ def write_chunks(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text"
         if held:
             yield row()
 
-    # rows without an id have no place in the order of documents; they come back untouched from the callers
-    base = id_text(docs, id_col, text_col).where(F.col(id_col).isNotNull())
-    return stage(base.mapInPandas(run, "chunk long, ids binary, sizes binary, data binary, raw long"), "chunks")
+    return stage(id_text(docs, id_col, text_col).mapInPandas(run, "chunk long, ids binary, sizes binary, data binary, raw long"), "chunks")
 
 
 def raw_bytes(chunks: DataFrame) -> int:

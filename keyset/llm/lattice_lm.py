@@ -34,13 +34,11 @@ from pyspark import TaskContext
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from keyset.llm.chunks import CHUNK_BYTES, answered, apart, each, exchange, ranges_for, together
+from keyset.llm.chunks import CHUNK_BYTES, NO_ID, answered, apart, each, exchange, ranges_for, together
 from keyset.llm.words import id_text
 from keyset.shared import release, stage
 
 FOLD, HELD_OUT = 7, 2
-#: Stands for a null id inside a chunk.
-NO_ID = -(1 << 63)
 #: Words over so many bytes go through the recursion one at a time; others together, so many at once.
 LONG_WORD, STRINGS_AT_ONCE = 64, 16_384
 

@@ -27,7 +27,7 @@ from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
 from keyset.llm.suffixes import doubled, pairs
-from keyset.llm.words import HashOf, id_text
+from keyset.llm.words import HashOf, id_text, trim
 from keyset.shared import release, stage
 
 SYMBOLS, CHUNKS, ERRORS = 50, 10, 1
@@ -37,18 +37,17 @@ FEWEST_EQUAL = 23
 DOCS_A_FILE = 5_000
 #: Steps of the components write files of about this many edges, as many as their number asks for.
 EDGES_A_FILE = 500_000
-_hashes = HashOf()
 _rng = np.random.Generator(np.random.PCG64(20240101))
 _ODD = _rng.integers(0, 1 << 63, SYMBOLS, np.uint64) * np.uint64(2) + np.uint64(1)
 _ADD = _rng.integers(0, 1 << 63, SYMBOLS, np.uint64)
 
 
-def shingles(text: str, n: int) -> np.ndarray:
+def shingles(text: str, n: int, hashes: HashOf) -> np.ndarray:
     """Distinct codes of the word shingles of a text; words are runs of other than ASCII white space, A-Z lower-cased."""
     words = text.encode("utf-8", "surrogatepass").lower().split()
     if not words:
         return np.zeros(0, np.uint64)
-    codes = np.fromiter(map(_hashes.__getitem__, words), np.uint64, len(words))
+    codes = np.fromiter(map(hashes.__getitem__, words), np.uint64, len(words))
     if len(codes) < n:
         return pairs(doubled(codes, 1, len(codes)), np.array([len(codes)], np.uint64))
     return np.unique(doubled(codes, 1, n))
@@ -84,14 +83,17 @@ def signatures(docs: DataFrame, n: int, id_col: str, text_col: str) -> DataFrame
     """(doc, n_shingles, code, sig, keys) of every document; code identifies the set."""
 
     def run(frames: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
+        hashes = HashOf()
         for f in frames:
             for k in range(0, len(f), 1000):
                 part = f.iloc[k : k + 1000]
-                sets = [shingles(t, n) for t in part[text_col]]
+                sets = [shingles(t, n, hashes) for t in part[text_col]]
                 sigs = np.array([signature(s) for s in sets])
                 with np.errstate(over="ignore"):
                     codes = [f"{int((s * np.uint64(0x9E3779B97F4A7C15) ^ s >> np.uint64(7)).sum(dtype=np.uint64)):016x}{int(np.bitwise_xor.reduce(pairs(s, s))):016x}{len(s):x}" if len(s) else None for s in sets]
                 yield pd.DataFrame({"doc": part[id_col].to_numpy(), "n_shingles": [len(s) for s in sets], "code": codes, "sig": [s.tobytes() for s in sigs], "keys": [x if len(s) else [] for x, s in zip(keys(sigs).view(np.int64), sets, strict=True)]})
+        hashes.clear()
+        trim()
 
     return id_text(docs, id_col, text_col).mapInPandas(run, "doc long, n_shingles long, code string, sig binary, keys array<long>")
 
@@ -107,40 +109,20 @@ def confirmed(candidates: DataFrame, sets: DataFrame, percent: int) -> DataFrame
                 x, y = (np.frombuffer(b"".join(f[c]), np.uint16).reshape(len(f), SYMBOLS) for c in ("sig_a", "sig_b"))
                 yield f.loc[(x == y).sum(axis=1) >= FEWEST_EQUAL, ["a", "b"]]
 
-    def exact(frames: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
-        for f in frames:
-            keep = []
-            for p, q in zip(f["set_a"], f["set_b"], strict=True):
-                p, q = np.frombuffer(p, np.uint64), np.frombuffer(q, np.uint64)
-                both = len(np.intersect1d(p, q, assume_unique=True))
-                keep.append(100 * both >= percent * (len(p) + len(q) - both))
-            yield f.loc[keep, ["a", "b"]]
-
+    # the full sets stay in the JVM, a pair at a time: no batch of them is held anywhere
     full = sets.select("doc", "shingles")
-    few = near.mapInPandas(alike, "a long, b long")
-    return few.join(full.toDF("a", "set_a"), "a").join(full.toDF("b", "set_b"), "b").mapInPandas(exact, "a long, b long")
+    both = near.mapInPandas(alike, "a long, b long").join(full.toDF("a", "set_a"), "a").join(full.toDF("b", "set_b"), "b")
+    sizes, common = F.size("set_a") + F.size("set_b"), F.size(F.array_intersect("set_a", "set_b"))
+    return both.where(F.lit(100) * common >= F.lit(percent) * (sizes - common)).select("a", "b")
 
 
 def around_hubs(rest: DataFrame, sets: DataFrame) -> DataFrame:
     """(hub, doc, part, n, n_hub, inside, outside): how many shingles a document shares with its group's hub, and the others."""
-
-    def run(frames: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
-        for f in frames:
-            for k in range(0, len(f), 500):
-                part = f.iloc[k : k + 500]
-                own = [np.frombuffer(x, np.int64) for x in part["shingles"]]
-                hubs = [np.frombuffer(x, np.int64) for x in part["hub_set"]]
-                outside = [np.setdiff1d(x, h, assume_unique=True) for x, h in zip(own, hubs, strict=True)]
-                out = part[["hub", "doc", "part"]].copy()
-                out["n"], out["n_hub"] = [len(x) for x in own], [len(x) for x in hubs]
-                out["inside"] = [len(x) - len(o) for x, o in zip(own, outside, strict=True)]
-                out["outside"] = outside
-                yield out
-
     full = sets.select("doc", "shingles")
     spots = rest.where("doc <> hub").select("hub", "doc", "part").distinct()
     both = spots.join(full, "doc").join(full.toDF("hub", "hub_set"), "hub")
-    return both.mapInPandas(run, "hub long, doc long, part long, n long, n_hub long, inside long, outside array<long>")
+    both = both.select("hub", "doc", "part", F.size("shingles").cast("long").alias("n"), F.size("hub_set").cast("long").alias("n_hub"), F.array_except("shingles", "hub_set").alias("outside"))
+    return both.select("hub", "doc", "part", "n", "n_hub", (F.col("n") - F.size("outside")).alias("inside"), "outside")
 
 
 def crossing(rest: DataFrame, sets: DataFrame, percent: int, files: int) -> DataFrame:
@@ -201,9 +183,14 @@ def near_duplicates(docs: DataFrame, n: int = 5, percent: int = 80, id_col: str
     """doc_id, n_shingles, component_id, kept of every document."""
     spark = docs.sparkSession
     made = stage(signatures(docs, n, id_col, text_col), "signatures")
-    files = 1 + made.count() // DOCS_A_FILE
-    firsts = made.where("code is not null").groupBy("code").agg(F.min("doc").alias("rep"))
-    classes = made.select("doc", "n_shingles", "code").join(firsts, "code", "left").select("doc", "n_shingles", F.coalesce("rep", "doc").alias("rep"))
+    rows_in = made.count()
+    files = 1 + rows_in // DOCS_A_FILE
+    firsts = made.where("code is not null").groupBy("code").agg(F.min("doc").alias("rep"), F.count(F.lit(1)).alias("copies"))
+    # sets that a thousandth of all rows have are 1,000 at most: these are broadcast, so that no task has to read all copies of one
+    hot = F.broadcast(firsts.where(F.col("copies") * 1000 > rows_in).select("code", F.col("rep").alias("hot_rep")))
+    marked = made.select("doc", "n_shingles", "code").join(hot, "code", "left")
+    rare = marked.where("hot_rep is null").join(firsts, "code", "left").select("doc", "n_shingles", F.coalesce("rep", "doc").alias("rep"))
+    classes = rare.unionByName(marked.where("hot_rep is not null").select("doc", "n_shingles", F.col("hot_rep").alias("rep")))
     reps = made.where("code is not null").join(firsts.select(F.col("rep").alias("doc")), "doc", "left_semi").dropDuplicates(["doc"])
     rows = reps.select("doc", "n_shingles", F.explode("keys").alias("key"))
     groups = rows.groupBy("key").agg(F.count(F.lit(1)).alias("size")).where("size > 1")
@@ -218,14 +205,17 @@ def near_duplicates(docs: DataFrame, n: int = 5, percent: int = 80, id_col: str
     involved = members.select("doc").distinct()
 
     def full(frames: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
+        hashes = HashOf()
         for f in frames:
             for k in range(0, len(f), 1000):
                 part = f.iloc[k : k + 1000]
-                sets = [shingles(t, n) for t in part[text_col]]
-                yield pd.DataFrame({"doc": part[id_col].to_numpy(), "sig": [signature(s).tobytes() for s in sets], "shingles": [s.tobytes() for s in sets]})
+                sets = [shingles(t, n, hashes) for t in part[text_col]]
+                yield pd.DataFrame({"doc": part[id_col].to_numpy(), "sig": [signature(s).tobytes() for s in sets], "shingles": [s.view(np.int64) for s in sets]})
+        hashes.clear()
+        trim()
 
     texts = id_text(docs, id_col, text_col).join(involved.withColumnRenamed("doc", id_col), id_col, "left_semi")
-    sets = stage(texts.mapInPandas(full, "doc long, sig binary, shingles binary").dropDuplicates(["doc"]).coalesce(files), "sets")
+    sets = stage(texts.mapInPandas(full, "doc long, sig binary, shingles array<long>").dropDuplicates(["doc"]).coalesce(files), "sets")
     release(spark)
     sizes = members.select("doc", "n_shingles").distinct()
     fits = F.least("n_a", "n_b") * 100 >= F.greatest("n_a", "n_b") * percent

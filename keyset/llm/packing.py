@@ -94,16 +94,24 @@ def hilbert(points: np.ndarray, bits: int) -> np.ndarray:
     return key
 
 
+def id_type(path: str) -> str:
+    """How the ids of a vocabulary file are stored: 16 bits where they fit."""
+    from tokenizers import Tokenizer
+
+    return "<u2" if Tokenizer.from_file(path).get_vocab_size() + 1 <= 1 << 16 else "<u4"
+
+
 def tokens(docs: DataFrame, path: str, pattern: str, end_id: int = 0, id_col: str = "doc_id", text_col: str = "text", ranks_path: str | None = None) -> DataFrame:
     """(id, curve long, ids binary): ids as little-endian 16 or 32 bit numbers, the end id last."""
 
+    kind = id_type(path)
+
     def run(frames: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
         key = (path, pattern, ranks_path)
         if key not in _words:
             _words[key] = Words(*key)
         own = _words[key]
-        size = own.lib.get_vocab_size() + 1
-        kind, ways = ("<u2" if size <= 1 << 16 else "<u4"), directions(size)
+        ways = directions(own.lib.get_vocab_size() + 1)
         for f in frames:
             texts = f[text_col].tolist()
             for s in batches(texts):
@@ -141,7 +149,7 @@ def lay_out(sizes: list[int], context: int) -> list[tuple[int, int, int, int, in
     return out
 
 
-def pack(docs: DataFrame, path: str, pattern: str, context: int = 1024, end_id: int = 0, id_col: str = "doc_id", text_col: str = "text", wide: bool = False, ranks_path: str | None = None) -> DataFrame:
+def pack(docs: DataFrame, path: str, pattern: str, context: int = 1024, end_id: int = 0, id_col: str = "doc_id", text_col: str = "text", ranks_path: str | None = None) -> DataFrame:
     """Pieces of all documents: id, start, length, ids_crc32, doc_tokens, sequence_id, offset.
 
     The tokens are written once to the shared folder, as sampling for the range sort and the
@@ -149,11 +157,11 @@ def pack(docs: DataFrame, path: str, pattern: str, context: int = 1024, end_id:
     """
     if context & (context - 1):
         raise ValueError("context must be a power of two")
+    kind = id_type(path)
     made = stage(tokens(docs, path, pattern, end_id, id_col, text_col, ranks_path), "tokens")
     n = max(8, int(docs.sparkSession.conf.get("spark.sql.shuffle.partitions")))
 
     def run(frames: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
-        kind = "<u4" if wide else "<u2"
         first = TaskContext.get().partitionId() << 40
         used, held_ids, held = 0, [], []  # documents wait until they fill whole sequences
 

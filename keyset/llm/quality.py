@@ -26,7 +26,7 @@ import pandas as pd
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from keyset.llm.words import id_text
+from keyset.llm.words import KEY, id_text, row_keys, trim
 from keyset.shared import stage
 
 SAMPLE, DIMS = 6_000, 1 << 20
@@ -39,16 +39,11 @@ def slot(kind: str, value: bytes) -> int:
     return zlib.crc32(kind.encode() + value) & (DIMS - 1)
 
 
-class Stems(dict):
+def stems(word: bytes) -> tuple[int, ...]:
     """Hashed features of a word: itself and its beginnings."""
-
-    def __missing__(self, word: bytes) -> tuple[int, ...]:
-        if len(self) > 200_000:
-            self.clear()
-        m = EDGE.search(word.lower())
-        s = m[0].decode("utf-8", "replace") if m else ""
-        out = self[word] = tuple(dict.fromkeys([slot("w", s.encode()), *(slot("p", s[:k].encode()) for k in (3, 4, 5) if len(s) > k)])) if s else ()
-        return out
+    m = EDGE.search(word.lower())
+    s = m[0].decode("utf-8", "replace") if m else ""
+    return tuple(dict.fromkeys([slot("w", s.encode()), *(slot("p", s[:k].encode()) for k in (3, 4, 5) if len(s) > k)])) if s else ()
 
 
 def shapes(text: str, words: list[bytes]) -> tuple[float, ...]:
@@ -140,13 +135,10 @@ def word_lists(indices: np.ndarray, sizes: np.ndarray, y: np.ndarray) -> list[fr
     return [frozenset(np.flatnonzero((has >= few) & (yes >= pure * has) & (z >= LEAST_Z)).tolist()) for few, pure in ((12, 0.97), (6, 0.9), (4, 0.75))]
 
 
-_stems = Stems()
-
-
 def features(text: str) -> tuple[list[int], tuple[float, ...], int]:
     words = text.encode("utf-8", "surrogatepass").split()
     s = shapes(text, words)
-    return list({i for w in set(words) for i in _stems[w]} | set(shape_slots(s, len(words)))), s, len(words)
+    return list({i for w in set(words) for i in stems(w)} | set(shape_slots(s, len(words)))), s, len(words)
 
 
 class Judge:
@@ -157,9 +149,9 @@ class Judge:
 
     def word(self, w: bytes) -> tuple | None:
         """What a word adds: which lists have it, and its features in use; None for most words."""
-        if len(self.memo) > 400_000:
+        if len(self.memo) > 300_000:
             self.memo.clear()
-        own = _stems[w]
+        own = stems(w)
         slots = tuple(i for i in own if i in self.use)
         flags = tuple(any(i in x for i in own) for x in self.lists)
         got = self.memo[w] = (flags, slots) if slots or any(flags) else None
@@ -231,6 +223,8 @@ def classify(docs: DataFrame, labels: DataFrame | None = None, id_col: str = "do
         judge = Judge(lists, wanted_slots)
         for f in frames:
             yield pd.DataFrame([(i, *judge.look(t)) for i, t in zip(f[id_col], f["text"], strict=True)], columns=[id_col, "junk", "toxic", "slots"])
+        judge.memo.clear()
+        trim()
 
     # one pass over the texts: votes and the few features that scorers can use are written
     votes = stage(base.mapInPandas(vote, f"{id_col} long, junk string, toxic string, slots binary"), "votes")
@@ -263,6 +257,16 @@ def _from_votes(junk: dict[str, float]) -> dict[int, float]:
 
 
 def keep_good(docs: DataFrame, labels: DataFrame | None = None, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
-    """The documents that are kept, with all their columns: the same scorer inside the scan."""
-    kept = classify(docs, labels, id_col, text_col).where("kept").select(F.col(id_col)).distinct()
-    return docs.join(kept, id_col, "left_semi").select(*docs.columns)
+    """The documents that are kept, with all their columns.
+
+    Rows are decided one by one, also those without an id (which no label can name) or with an id
+    that several texts share (whose labels then speak of all of them).
+    """
+    keyed = row_keys(docs, id_col, text_col)
+    # labels name ids; keys that are not ids pick up the labels of theirs
+    if labels is not None:
+        other = keyed.where(F.col(KEY) != F.col(id_col)).select(F.col(id_col).cast("long").alias("doc_id"), KEY).distinct()
+        more = labels.join(other, labels["doc_id"].cast("long") == other["doc_id"]).select(F.col(KEY).alias("doc_id"), "quality", "toxic")
+        labels = labels.select(F.col("doc_id").cast("long").alias("doc_id"), "quality", "toxic").unionByName(more)
+    kept = classify(keyed, labels, KEY, text_col).where("kept").select(KEY).distinct()
+    return keyed.join(kept, KEY, "left_semi").select(*docs.columns)

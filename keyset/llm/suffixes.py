@@ -16,7 +16,8 @@ Codes are 64 bits wide: equal strings always meet, and two different ones pass f
 with a chance of 2**-64 for each pair.
 
 Defined cases: a null or empty text has no bytes; texts shorter than the threshold lose
-nothing; of rows with equal id and text all have the same result.
+nothing; of rows with equal id and text all have the same result; rows without an id come
+after all others, so they lose what any document with an id has, and nothing to each other.
 """
 
 from __future__ import annotations
@@ -31,7 +32,7 @@ import xxhash
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from keyset.llm.chunks import Chunk, answered, apart, cut, exchange, ranges_for, raw_bytes, together, write_chunks
+from keyset.llm.chunks import NO_ID, Chunk, answered, apart, cut, exchange, ranges_for, raw_bytes, together, write_chunks
 from keyset.llm.fingerprints import Tables
 from keyset.shared import release, stage
 
@@ -272,7 +273,9 @@ def duplicates(docs: DataFrame, threshold: int = 50, id_col: str = "doc_id", tex
                     n = int(own.sum())
                     spans = int(own[:1].sum() + (own[1:] & ~own[:-1]).sum()) if n else 0
                     rows.append((int(c.ids[k]), len(own), n, spans, hashlib.sha256(kept).hexdigest(), *([kept] if with_text else [])))
-                yield pd.DataFrame(rows, columns=[id_col, "n_bytes", "n_removed", "n_spans", "kept_sha256", *(["kept"] if with_text else [])])
+                out = pd.DataFrame(rows, columns=[id_col, "n_bytes", "n_removed", "n_spans", "kept_sha256", *(["kept"] if with_text else [])])
+                out[id_col] = out[id_col].astype("Int64").mask(c.ids == NO_ID)
+                yield out
 
     schema = f"{id_col} long, n_bytes long, n_removed long, n_spans long, kept_sha256 string" + (", kept binary" if with_text else "")
     return base.join(last, "chunk", "left").mapInPandas(finish, schema)

@@ -101,7 +101,13 @@ def archives(pages: DataFrame, id_col: str = "page_id", url_col: str = "url", pa
     """
     base = pages.select(F.col(id_col).cast("long").alias("page"), F.col(url_col).cast("string").alias("url"), F.coalesce(F.col(payload_col).cast("string"), F.lit("")).cast("binary").alias("payload"))
     base = base.withColumn("code", F.sha1("payload"))
-    keepers = base.groupBy("code").agg(F.max("page").alias("keeper"))
+    keepers = base.groupBy("code").agg(F.max("page").alias("keeper"), F.count(F.lit(1)).alias("copies"))
+    total = pages.count()
+    # payloads that a thousandth of all pages have are 1,000 at most: their keepers are broadcast, so no task gets all copies of one
+    hot = F.broadcast(keepers.where(F.col("copies") * 1000 > total).select("code", F.col("keeper").alias("hot_keeper"), F.lit(True).alias("hot")))
+    marked = base.join(hot, "code", "left")
+    rare = marked.where("hot is null").drop("hot_keeper").join(keepers.select("code", "keeper"), "code")
+    paired = rare.select("page", "url", "payload", "code", "keeper").unionByName(marked.where("hot").select("page", "url", "payload", "code", F.col("hot_keeper").alias("keeper")))
 
     def run(frames: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
         task, serial, part, held, size = TaskContext.get().partitionId(), 0, 0, [], 0
@@ -118,7 +124,7 @@ def archives(pages: DataFrame, id_col: str = "page_id", url_col: str = "url", pa
         if held:
             yield pd.DataFrame({"name": [f"part-{task:06d}-{part:06d}.warc"], "content": [b"".join(held)]})
 
-    return base.join(keepers, "code").select("page", "url", "payload", "code", "keeper").mapInPandas(run, "name string, content binary")
+    return paired.mapInPandas(run, "name string, content binary")
 
 
 OUT = "page_id long, url string, payload_bytes long, payload_digest string, record_type string, refers_to long, intact boolean"
