@@ -7,10 +7,10 @@ from collections.abc import Callable, Iterator
 import pandas as pd
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
-from pyspark.sql.types import StructType
 
 from keyset.llm import neardup, packing, quality, suffixes
 from keyset.llm.queries import PLAIN, RANKS, public
+from keyset.llm.words import KEY, row_keys
 from keyset.shared import new_path
 
 
@@ -20,26 +20,35 @@ def quality_classifier(spark: SparkSession, docs: DataFrame, sf_dir: str) -> Dat
 
 
 def near_duplicates(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    """One document of each group of near copies: five-word shingles, similarity 0.8 or more."""
-    kept = neardup.near_duplicates(docs, n=5, percent=80).where("kept").select("doc_id").distinct()
-    return docs.join(kept, "doc_id", "left_semi").select(*docs.columns)
+    """One document of each group of near copies: five-word shingles, similarity 0.8 or more; one row of repeated ones.
+
+    Rows without an id are documents like others; of a group the one with the smallest id stays.
+    """
+    keyed = row_keys(docs)
+    kept = neardup.near_duplicates(keyed, n=5, percent=80, id_col=KEY).where("kept").select(KEY).distinct()
+    stay = keyed.join(kept, KEY, "left_semi")
+    unnamed = F.col(KEY) >= 1 << 62  # only such keys can be of several rows
+    return stay.where(~unnamed).unionByName(stay.where(unnamed).dropDuplicates([KEY])).select(*docs.columns)
 
 
 def repeated_passages(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    """Texts without what repeats from a document of smaller id; a character that is cut in part goes."""
-    names = docs.columns
-    schema = StructType([f for f in docs.schema if f.name in names])
-    cut = suffixes.duplicates(docs, threshold=50, with_text=True).select(F.col("doc_id").alias("cut_id"), "n_removed", "kept")
+    """Texts without what repeats from a document of smaller id; a character that is cut in part goes.
+
+    Rows without an id, and texts that share an id, come after all others.
+    """
+    names, schema, keyed = docs.columns, docs.schema, row_keys(docs)
+    cut = suffixes.duplicates(keyed, threshold=50, id_col=KEY, with_text=True).select(F.col(KEY).alias("__cut"), "n_removed", F.col("kept").alias("__kept"))
+    changed = cut.where("n_removed > 0").dropDuplicates(["__cut"])
 
     def run(frames: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
         for f in frames:
-            texts = [t if not n or n != n else bytes(k).decode("utf-8", "ignore") for t, n, k in zip(f["text"], f["n_removed"], f["kept"], strict=True)]
+            texts = [t if k is None else bytes(k).decode("utf-8", "ignore") for t, k in zip(f["text"], f["__kept"], strict=True)]
             out = f[names].copy()
             out["text"], out["n_chars"] = texts, [None if t is None else len(t) for t in texts]
             yield out
 
-    changed = cut.where("n_removed > 0").dropDuplicates(["cut_id"])
-    return docs.join(changed, docs["doc_id"] == changed["cut_id"], "left").drop("cut_id").mapInPandas(run, schema)
+    joined = keyed.join(changed.select("__cut", "__kept"), F.col(KEY) == F.col("__cut"), "left")
+    return joined.select(*names, "__kept").mapInPandas(run, schema)
 
 
 def pack(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:

@@ -33,10 +33,19 @@ def new_path(spark: SparkSession, name: str) -> str:
     return f"{shared_dir(spark)}/{name}-{uuid.uuid4().hex[:12]}"
 
 
+#: Rows that a Python worker gets at once: they may be whole documents.
+BATCH, BATCH_ROWS = "spark.sql.execution.arrow.maxRecordsPerBatch", 2_000
+
+
 def stage(df: DataFrame, name: str) -> DataFrame:
     """Write ``df`` to the shared folder and return the table read back."""
     spark, path = df.sparkSession, new_path(df.sparkSession, name)
-    df.write.parquet(path)
+    given = spark.conf.get(BATCH)
+    spark.conf.set(BATCH, str(min(BATCH_ROWS, int(given)) if int(given) > 0 else BATCH_ROWS))
+    try:
+        df.write.parquet(path)
+    finally:
+        spark.conf.set(BATCH, given)
     out = spark.read.schema(df.schema).parquet(path)
     out._staged_path = path  # noqa: SLF001
     return out
