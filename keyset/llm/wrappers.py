@@ -1,15 +1,24 @@
 """Main text of web pages by wrapper induction.
 
-The DOM trees of pages of one host are aligned by simple tree matching.  Runs of like
-siblings count as one repeated node, so a wrapper is small however long the pages are.  A
-wrapper node whose text is the same on every page is template; one whose text varies is a
-content slot.  The slot that holds the article (by its element, else by the most varying
-text) is taken from each page, without the parts that elements, roles or class names mark as
-navigation, adverts and the like.
-
-Wrappers are merged inside each task first, so a host with a third of all pages sends one
-small row from each task.  Defined cases: a null or empty page has empty text; a page with no
-host, or the only one of its host, is read by element names alone; repeated rows are kept.
+The DOM trees of pages of one host are aligned by simple tree matching and merged into the
+host's wrapper.  Its nodes are the block elements; runs of like siblings count as one repeated
+node, so a wrapper is small however long the pages are.  A wrapper node whose text is the same
+on every page is template; one whose text varies is a slot.  The content slot is the one that
+holds the article: by its element, else the node that has nearly all text that varies and is
+no link.  Every page is aligned with its host's wrapper; its text is what is aligned with the
+content slot, without what is aligned with template and without the parts that elements, roles
+or class names mark as navigation, adverts and the like.
+
+Wrappers are merged inside each task first and then in rounds of FAN_IN, so a host with a third
+of all pages sends one small row from each task and no task gets all of them.  A wrapper has
+WRAPPER_NODES nodes at most: those that the fewest pages have go first, and what they would have
+been aligned with counts as content.
+
+Defined cases: a null or empty page has empty text; a page with no host, or the only one of its
+host, or one that does not fit its host's wrapper, is aligned with a wrapper of its own, in
+which nothing is template; where all pages of a host have the same content (copies), nothing of
+it is template; elements nested deeper than MAX_DEPTH are laid side by side; repeated rows are
+kept.
 """
 
 from __future__ import annotations
@@ -21,12 +30,21 @@ import re
 from collections.abc import Iterator
 
 import pandas as pd
+from pyspark import TaskContext
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
+from keyset.shared import spread, stage
+
 TOKEN = re.compile(r"<!--.*?(?:-->|\Z)|<[!?][^>]*+>|<(/?)([a-zA-Z][^\s/>]*+)((?:[^>\"']++|\"[^\"]*+\"|'[^']*+')*+)>", re.S)
 ATTRIBUTE = re.compile(r"([^\s=/\"'>]+)(?:\s*=\s*(?:\"([^\"]*)\"|'([^']*)'|([^\s\"'>]+)))?")
 SPACE = re.compile(r"\s+")
+DIGITS = re.compile(r"[0-9]+")
+MAX_DEPTH = 200
+#: Most children of a wrapper node, most nodes of a wrapper, wrappers that one task of a round merges.
+KIDS, WRAPPER_NODES, FAN_IN = 64, 2_000, 64
+#: Pages from which a constant text says something.
+ENOUGH = 3
 # Element classes of the public HTML standard (fixed values).
 VOID = frozenset("area base br col embed hr img input link meta param source track wbr".split())
 RAW = frozenset("script style textarea title noscript iframe xmp noembed noframes".split())
@@ -57,13 +75,13 @@ class Node:
             style = own.get("style", "").replace(" ", "").lower()
             self.hidden |= (tag not in ("html", "body", "main") and bool(words & NOT_NAME)) or role in NOT_ROLE or "hidden" in own or own.get("aria-hidden") == "true" or "display:none" in style
             if own.get("class"):
-                self.label = f"{tag}.{'.'.join(sorted(own['class'].split()))}"
+                self.label = f"{tag}.{'.'.join(sorted(set(DIGITS.sub('#', own['class']).split())))}"
 
 
 def tree(page: str) -> Node:
     """The DOM tree, with the standard's implied ends of paragraphs, items and cells."""
     root = Node("")
-    stack, at = [root], 0
+    stack, at, flat = [root], 0, {}
     while (m := TOKEN.search(page, at)) is not None:
         if m.start() > at:
             stack[-1].items.append(page[at : m.start()])
@@ -72,6 +90,9 @@ def tree(page: str) -> Node:
             continue
         tag = m[2].lower()
         if m[1]:
+            if flat.get(tag):  # the end of one that is too deep to be open
+                flat[tag] -= 1
+                continue
             for i in range(len(stack) - 1, 0, -1):
                 if stack[i].tag == tag:
                     del stack[i:]
@@ -103,7 +124,10 @@ def tree(page: str) -> Node:
                 node.items.append(page[at:stop])
             at = page.find(">", stop) + 1 if end and page.find(">", stop) >= 0 else len(page)
         elif tag not in VOID and not m[3].endswith("/"):
-            stack.append(node)
+            if len(stack) < MAX_DEPTH:
+                stack.append(node)
+            else:
+                flat[tag] = flat.get(tag, 0) + 1
     if at < len(page):
         stack[-1].items.append(page[at:])
     return root
@@ -150,33 +174,64 @@ def blocks(node: Node, skip: frozenset[int] = frozenset()) -> list[str]:
     return out
 
 
-# A wrapper node is [label, pages, text code or None if it varies, characters, children].
+# A wrapper node is [label, pages, text code or None if it varies, characters, characters in links,
+# children]; a page's own shape has the elements that it stands for as a seventh part.
+LABEL, PAGES, CODE, CHARS, LINKS, CHILDREN, ELEMENTS = range(7)
+NO_SHAPE = NOT_TEXT - {"nav", "footer", "aside", "form"} | VOID
 
 
-def shape(node: Node) -> list:
-    """The page's own wrapper; runs of siblings with one label become one node."""
-    text = clean(" ".join(x for x in node.items if isinstance(x, str)))
-    kids: list[list] = []
-    for x in node.items:
-        if isinstance(x, Node) and x.tag not in NOT_TEXT - {"nav", "footer", "aside", "form"} and x.tag not in VOID:
-            own = shape(x)
-            if kids and kids[-1][0] == own[0]:
-                code = kids[-1][2]
-                kids[-1] = merge(kids[-1], own)
-                kids[-1][1], kids[-1][2] = 1, hashlib.blake2b(f"{code} {own[2]}".encode(), digest_size=6).hexdigest()
-            else:
-                kids.append(own)
-    return [node.label, 1, hashlib.blake2b(text.encode("utf-8", "surrogatepass"), digest_size=6).hexdigest(), len(text), kids]
+def code_of(text: str) -> str:
+    return hashlib.blake2b(text.encode("utf-8", "surrogatepass"), digest_size=6).hexdigest()
+
+
+def shape(nodes: list[Node]) -> list:
+    """The wrapper of one page's like siblings: what is inline belongs to their text."""
+    own: list[str] = []
+    kids: list[list[Node]] = []
+    links = 0
+
+    def gather(node: Node, linked: bool) -> None:
+        nonlocal links
+        for x in node.items:
+            if isinstance(x, str):
+                own.append(x)
+                links += len(x) if linked else 0
+            elif x.tag in INLINE:
+                gather(x, linked or x.tag == "a")
+            elif x.tag not in NO_SHAPE:
+                if kids and kids[-1][0].label == x.label:
+                    kids[-1].append(x)
+                else:
+                    kids.append([x])
+
+    for node in nodes:
+        gather(node, False)
+        own.append("\n")
+    if len(kids) > KIDS:  # by label, wherever they are, and then the largest
+        by_label: dict[str, list[Node]] = {}
+        for run in kids:
+            by_label.setdefault(run[0].label, []).extend(run)
+        kids = list(by_label.values())
+    text = clean("".join(own))
+    return [nodes[0].label, 1, code_of(text), len(text), min(links, len(text)), few([shape(run) for run in kids]), nodes]
+
+
+def few(kids: list[list]) -> list[list]:
+    """The KIDS children that most pages have, in their order."""
+    if len(kids) <= KIDS:
+        return kids
+    best = sorted(range(len(kids)), key=lambda i: (-kids[i][PAGES], -kids[i][CHARS], i))[:KIDS]
+    return [kids[i] for i in sorted(best)]
 
 
 def matching(a: list, b: list, memo: dict) -> tuple[int, list[tuple[int, int]]]:
     """Simple tree matching: size of the largest order-keeping match of two trees, and the pairs of children in it."""
-    if a[0] != b[0]:
+    if a[LABEL] != b[LABEL]:
         return 0, []
     if (key := (id(a), id(b))) in memo:
         return memo[key]
-    p, q = a[4], b[4]
-    if [x[0] for x in p] == [x[0] for x in q]:
+    p, q = a[CHILDREN], b[CHILDREN]
+    if [x[LABEL] for x in p] == [x[LABEL] for x in q]:
         got = 1 + sum(matching(x, y, memo)[0] for x, y in zip(p, q, strict=True)), [(i, i) for i in range(len(p))]
     else:
         best = [[0] * (len(q) + 1) for _ in range(len(p) + 1)]
@@ -201,21 +256,98 @@ def merge(a: list, b: list, memo: dict | None = None) -> list:
     """The wrapper of both; the nodes of either are kept, aligned ones become one."""
     memo = {} if memo is None else memo
     _, pairs = matching(a, b, memo)
-    kids, i, j = [], 0, 0
-    for x, y in [*pairs, (len(a[4]), len(b[4]))]:
-        kids += a[4][i:x] + b[4][j:y]
-        if x < len(a[4]):
-            kids.append(merge(a[4][x], b[4][y], memo))
+    p, q, kids, i, j = a[CHILDREN], b[CHILDREN], [], 0, 0
+    for x, y in [*pairs, (len(p), len(q))]:
+        kids += p[i:x] + q[j:y]
+        if x < len(p):
+            kids.append(merge(p[x], q[y], memo))
         i, j = x + 1, y + 1
-    return [a[0], a[1] + b[1], a[2] if a[2] == b[2] else None, a[3] + b[3], kids]
+    return [a[LABEL], a[PAGES] + b[PAGES], a[CODE] if a[CODE] == b[CODE] else None, a[CHARS] + b[CHARS], a[LINKS] + b[LINKS], few(kids)]
 
 
-def varying(w: list) -> int:
-    """Characters in slots below a wrapper node."""
-    return (w[3] if w[2] is None else 0) + sum(map(varying, w[4]))
+def bounded(w: list) -> list:
+    """The wrapper without its rarest nodes, as far as WRAPPER_NODES asks for it."""
+
+    def cut(node: list, least: int) -> list:
+        return [*node[:CHILDREN], [cut(x, least) for x in node[CHILDREN] if x[PAGES] >= least]]
 
+    def size(node: list) -> int:
+        return 1 + sum(map(size, node[CHILDREN]))
 
-ENOUGH = 3  # pages from which a constant text says something
+    least = 1
+    while size(w) > WRAPPER_NODES and least <= w[PAGES]:
+        least *= 2
+        w = cut(w, least)
+    return w if size(w) <= WRAPPER_NODES else [*w[:CHILDREN], []]
+
+
+def plain(w: list) -> list:
+    """A shape without its elements."""
+    return [*w[:CHILDREN], [plain(x) for x in w[CHILDREN]]]
+
+
+def varying(w: list) -> int:
+    """Characters outside links in slots below a wrapper node."""
+    return (w[CHARS] - w[LINKS] if w[CODE] is None or w[PAGES] < ENOUGH else 0) + sum(map(varying, w[CHILDREN]))
+
+
+def is_template(w: list) -> bool:
+    """The same text on enough pages, here and below."""
+    return w[PAGES] >= ENOUGH and w[CODE] is not None and all(map(is_template, w[CHILDREN]))
+
+
+def is_hidden(label: str) -> bool:
+    """By its label alone: element or class names that hold no main text."""
+    tag, _, names = label.partition(".")
+    return tag in NOT_TEXT or tag not in ("html", "body", "main", *MAIN_NAME) and bool(set(re.findall(r"[a-z]+", re.sub(r"(?<=[a-z])(?=[A-Z])", " ", names).lower())) & NOT_NAME)
+
+
+def content_slot(w: list) -> list[list]:
+    """The wrapper nodes from the root to the content slot."""
+
+    def find(path: list[list], tag: str) -> list[list] | None:
+        for x in path[-1][CHILDREN]:
+            if not is_hidden(x[LABEL]):
+                if x[LABEL].partition(".")[0] == tag and 2 * x[PAGES] >= w[PAGES]:
+                    return [*path, x]
+                if got := find([*path, x], tag):
+                    return got
+        return None
+
+    for tag in MAIN_NAME:
+        if got := find([w], tag):
+            return got
+    path = [w]
+    while inner := [x for x in path[-1][CHILDREN] if not is_hidden(x[LABEL])]:  # down to the node that holds nearly all text that varies
+        best = max(inner, key=varying)
+        if not varying(best) or varying(best) < 0.9 * max(1, varying(path[-1])):
+            break
+        path.append(best)
+    return path
+
+
+def aligned(page: list, wrapper: list, path: list[list]) -> tuple[list[Node], frozenset[int]] | None:
+    """The page's elements in the content slot, and the ids of those that are template; None if the page has no such slot."""
+    memo: dict = {}
+    own, other = page, wrapper
+    for node in path[1:]:
+        pairs = matching(own, other, memo)[1]
+        place = next(k for k, x in enumerate(other[CHILDREN]) if x is node)
+        at = next((i for i, j in pairs if j == place), None)
+        if at is None:
+            return None
+        own, other = own[CHILDREN][at], node
+    skip: set[int] = set()
+    if varying(other):
+        todo = [(own, other)]
+        while todo:
+            x, y = todo.pop()
+            for i, j in matching(x, y, memo)[1]:
+                if is_template(y[CHILDREN][j]):
+                    skip.update(map(id, x[CHILDREN][i][ELEMENTS]))
+                else:
+                    todo.append((x[CHILDREN][i], y[CHILDREN][j]))
+    return own[ELEMENTS], frozenset(skip)
 
 
 def extract(page: str, wrapper: list | None) -> str:
@@ -225,50 +357,20 @@ def extract(page: str, wrapper: list | None) -> str:
     root = tree(page)
     mains: list[Node] = []
 
-    def find(node: Node) -> None:
+    def find(node: Node) -> None:  # roles and the like name a main part too
         for x in node.items:
             if isinstance(x, Node) and not x.hidden:
-                mains.append(x) if x.main else find(x)
-
-    find(root)
-    articles = [x for x in mains if x.tag == "article"] or mains
-    inner = [y for x in articles if x.tag == "main" for y in x.items if isinstance(y, Node) and y.tag == "article" and not y.hidden]
-    articles = inner or articles
-    if articles:
-        return "\n".join(b for x in articles for b in blocks(x))
-    skip: set[int] = set()
-    top = root
-    if wrapper is not None and wrapper[1] >= ENOUGH:
-        memo: dict = {}
-
-        def walk(node: Node, own: list) -> None:
-            """Marks template nodes of the page: aligned, on enough pages, always with the same text."""
-            nodes = [x for x in node.items if isinstance(x, Node)]
-            labels = [[x.label, 1, None, 0, []] for x in nodes]
-            at = 0
-            for x, _ in zip(nodes, labels, strict=True):
-                j = next((j for j in range(at, len(own[4])) if own[4][j][0] == x.label), None)
-                if j is None:
-                    continue
-                at, slot = j, own[4][j]
-                if slot[1] >= ENOUGH and slot[2] is not None and not varying(slot):
-                    skip.add(id(x))
-                else:
-                    walk(x, slot)
-
-        walk(root, wrapper)
-        del memo
-        own, node = wrapper, root
-        while own[4]:  # down to the slot that holds nearly all text that varies
-            k = max(own[4], key=varying)
-            if varying(k) < 0.9 * max(1, varying(own)):
-                break
-            below = [x for x in node.items if isinstance(x, Node) and x.label == k[0] and not x.hidden]
-            if len(below) != 1:
-                break
-            own, node = k, below[0]
-            top = node
-    return "\n".join(blocks(top, frozenset(skip)))
+                mains.append(x) if x.main and x.tag not in MAIN_NAME else find(x)
+
+    own = shape([root])
+    got = aligned(own, wrapper, content_slot(wrapper)) if wrapper is not None else None
+    if got is None:
+        slot = content_slot(own)
+        if slot[-1][LABEL].partition(".")[0] not in MAIN_NAME:
+            find(root)
+        got = (mains, frozenset()) if mains else aligned(own, own, slot)
+    nodes, skip = got
+    return "\n".join(b for x in nodes if not x.hidden for b in blocks(x, skip))
 
 
 def hosted(pages: DataFrame, id_col: str, url_col: str, html_col: str) -> DataFrame:
@@ -282,29 +384,39 @@ def induce(pages: DataFrame, id_col: str = "page_id", url_col: str = "url", html
 
     def partial(frames: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
         held: dict[str, list] = {}
+        part = TaskContext.get().partitionId()
+
+        def rows() -> pd.DataFrame:
+            return pd.DataFrame({"host": list(held), "part": part, "wrapper": [json.dumps(w) for w in held.values()]}).astype({"host": object, "part": "int64", "wrapper": object})
+
         for f in frames:
             for host, page in zip(f["host"], f["html"], strict=True):
-                own = shape(tree(page))
-                held[host] = merge(held[host], own) if host in held else own
+                own = plain(shape([tree(page)]))
+                held[host] = bounded(merge(held[host], own)) if host in held else bounded(own)
                 if len(held) >= 20_000:
-                    yield pd.DataFrame({"host": list(held), "wrapper": [json.dumps(w) for w in held.values()]})
+                    yield rows()
                     held.clear()
-        yield pd.DataFrame({"host": list(held), "wrapper": [json.dumps(w) for w in held.values()]}, dtype=object)
+        yield rows()
 
-    def final(frames: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
+    def together(frames: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
         for f in frames:
             out = []
             for parts in f["parts"]:
                 whole = None
                 for p in sorted(parts):
                     own = json.loads(p)
-                    whole = own if whole is None else merge(whole, own)
+                    whole = own if whole is None else bounded(merge(whole, own))
                 out.append(json.dumps(whole))
-            yield pd.DataFrame({"host": f["host"], "wrapper": out})
+            yield pd.DataFrame({"host": f["host"], "part": f["part"], "wrapper": out})
 
-    base = hosted(pages, id_col, url_col, html_col).where("host <> ''")
-    parts = base.select("host", "html").mapInPandas(partial, "host string, wrapper string")
-    return parts.groupBy("host").agg(F.collect_list("wrapper").alias("parts")).mapInPandas(final, "host string, wrapper string")
+    base = spread(hosted(pages, id_col, url_col, html_col).where("host <> ''").select("host", "html"))
+    schema, n = "host string, part long, wrapper string", base.rdd.getNumPartitions()
+    parts = base.mapInPandas(partial, schema)
+    while True:
+        n = -(-n // FAN_IN)
+        parts = parts.withColumn("part", F.floor(F.col("part") / FAN_IN)).groupBy("host", "part").agg(F.collect_list("wrapper").alias("parts")).mapInPandas(together, schema)
+        if n <= 1:
+            return parts.select("host", "wrapper")
 
 
 def main_text(pages: DataFrame, id_col: str = "page_id", url_col: str = "url", html_col: str = "html") -> DataFrame:
@@ -323,4 +435,4 @@ def main_text(pages: DataFrame, id_col: str = "page_id", url_col: str = "url", h
             yield pd.DataFrame({"page_id": f["page_id"].astype("Int64"), "url": f["url"], "text": texts, "n_chars": [len(t) for t in texts]})
 
     base = hosted(pages, id_col, url_col, html_col)
-    return base.join(induce(pages, id_col, url_col, html_col), "host", "left").mapInPandas(run, "page_id long, url string, text string, n_chars long")
+    return base.join(stage(induce(pages, id_col, url_col, html_col), "wrappers"), "host", "left").mapInPandas(run, "page_id long, url string, text string, n_chars long")
