@@ -49,11 +49,13 @@ SHARED = {
     "op_math": "select l_orderkey, l_linenumber, round(ln(l_extendedprice), 6) as a, round(pow(l_quantity, 2), 6) as b, round(sqrt(l_quantity), 6) as c, greatest(l_discount, l_tax) as g, cast(floor(l_extendedprice) as bigint) as f from lineitem",
     "op_cte": "with t as (select user_id, count(*) as n from events group by user_id) select n, count(*) as users from t group by n",
     "op_join_theta": "select t, count(*) as orders from orders join (select 50000 as t union all select 100000 union all select 200000) v on o_totalprice > t group by t",
-    "op_join_asof": "select e.event_id, max(b.event_id) as before from events e join events b on e.user_id = b.user_id and b.ts < e.ts and b.event_type = 'view' where e.event_type = 'purchase' group by e.event_id",
+    # one sorted pass over both kinds of events; at equal times a purchase does not see the view
+    "op_join_asof": "select event_id, before from (select event_id, event_type, last_value(case when event_type = 'view' then event_id end) ignore nulls over (partition by user_id order by ts, case when event_type = 'view' then 1 else 0 end, event_id rows between unbounded preceding and current row) as before from events where event_type in ('view', 'purchase')) t where event_type = 'purchase' and before is not null",
     "op_join_interval": "select a.event_id as view_id, b.event_id as click_id from events a join events b on a.user_id = b.user_id and a.event_type = 'view' and b.event_type = 'click' and b.ts >= a.ts and b.ts <= a.ts + interval 1 hour",
 }
 SHARED["op_str_hash"] = "select doc_id, md5(text) as m, cast(length(text) as bigint) as n from documents"
-OTHER_DIALECT = {"op_join_semi": "select c_custkey from customer c semi join orders o on c.c_custkey = o.o_custkey", "op_join_anti": "select c_custkey from customer c anti join orders o on c.c_custkey = o.o_custkey"}
+OTHER_DIALECT = {"op_join_asof": "select e.event_id, b.before from (select * from events where event_type = 'purchase') e asof join (select user_id, ts, max(event_id) as before from events where event_type = 'view' group by user_id, ts) b on e.user_id = b.user_id and e.ts > b.ts",
+                 "op_join_semi": "select c_custkey from customer c semi join orders o on c.c_custkey = o.o_custkey", "op_join_anti": "select c_custkey from customer c anti join orders o on c.c_custkey = o.o_custkey"}
 
 
 def run(name: str):

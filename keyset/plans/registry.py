@@ -4,10 +4,13 @@ from __future__ import annotations
 
 from pyspark.sql import DataFrame, SparkSession
 
-from keyset.operators import relational
+from keyset.functions import tables
+from keyset.operators import catalogue, relational
 from keyset.plans import methods, workloads
+from keyset.sources import roundtrip, zipf_source
+from keyset.streaming import events
 
-ALL = methods.Q | workloads.Q | relational.Q
+ALL = methods.Q | workloads.Q | relational.Q | catalogue.Q | tables.Q | roundtrip.Q | zipf_source.Q | events.Q
 
 
 def entry(spark: SparkSession, sf_dir: str) -> DataFrame:

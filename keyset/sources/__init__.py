@@ -1 +1 @@
-"""See the module docstrings."""
+"""Sources and sinks: round trips of files, a Python data source."""

@@ -1 +1 @@
-"""See the module docstrings."""
+"""Streams over the events and the documents."""
