@@ -23,16 +23,43 @@ def tokens(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text") -> D
     return arrays(docs, id_col, text_col).select("doc_id", F.posexplode("terms").alias("pos", "term"))
 
 
-def compact(occ: DataFrame) -> DataFrame:
-    """Positions counted anew inside each document."""
-    from pyspark.sql import Window
+LANGUAGES = {"en": "english", "de": "german", "fr": "french", "es": "spanish"}
 
-    return occ.withColumn("pos", (F.row_number().over(Window.partitionBy("doc_id").orderBy("pos")) - 1).cast("int"))
 
+def stop_words(languages: tuple[str, ...] = tuple(LANGUAGES)) -> dict[str, frozenset[str]]:
+    """Spark's own lists of function words, by language code."""
+    from pyspark.ml.feature import StopWordsRemover
 
-def drop_stop(occ: DataFrame, stop: DataFrame) -> DataFrame:
-    """Without the terms of a stop list, whose size is that of a word list."""
-    return occ.join(F.broadcast(stop), "term", "left_anti")
+    return {code: frozenset(w.lower() for w in StopWordsRemover.loadDefaultStopWords(LANGUAGES[code])) for code in languages}
+
+
+def without_stop_words(words: Column, lang: Column, lists: dict[str, frozenset[str]]) -> Column:
+    """An array of words without those on the list of its language; the lists are literals, tested by hash."""
+    out = words
+    for code, stop in lists.items():
+        gone = sorted(stop)
+        out = F.when(lang == code, F.filter(words, lambda w: ~w.isin(gone))).otherwise(out)  # noqa: B023 - called at once
+    return out
+
+
+def stemmed(words: DataFrame) -> DataFrame:
+    """(doc_id, terms) with stems for terms: each distinct word is stemmed once and joined back to its occurrences."""
+    from keyset.functions.stem import stem
+
+    occ = words.select("doc_id", F.posexplode("terms").alias("pos", "term"))
+    stems = occ.select("term").distinct().withColumn("stem", stem("term"))
+    back = occ.join(stems, "term").groupBy("doc_id").agg(F.transform(F.array_sort(F.collect_list(F.struct("pos", "stem"))), lambda x: x["stem"]).alias("stems"))
+    return words.join(back, "doc_id", "left").select("doc_id", F.coalesce("stems", F.col("terms")).alias("terms"))
+
+
+def prepared(docs: DataFrame, stop: tuple[str, ...] = (), stem: bool = False, id_col: str = "doc_id", text_col: str = "text", lang_col: str = "lang") -> DataFrame:
+    """(doc_id, terms): tokens, without the stop words of the languages asked for, stemmed if asked for."""
+    words = terms(F.col(text_col))
+    if stop:
+        lang = F.col(lang_col) if lang_col in docs.columns else F.lit(stop[0])
+        words = without_stop_words(words, lang, stop_words(stop))
+    out = docs.select(F.col(id_col).cast("long").alias("doc_id"), words.alias("terms"))
+    return stemmed(out) if stem else out
 
 
 def contexts(docs: DataFrame, how: str, window: int) -> DataFrame:

@@ -9,12 +9,13 @@ from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
 from keyset.functions.text import owner
-from keyset.operators.levels import Levels
+from keyset.operators.expand import expanded
+from keyset.operators.levels import Levels, term_numbers
 
 
 def lengths(lv: Levels) -> DataFrame:
-    """(run, doc_id, dl)."""
-    return lv.occ.groupBy("run", "doc_id").agg(F.count(F.lit(1)).alias("dl"))
+    """(run, doc_id, dl); a document is one row, so nothing is shuffled."""
+    return lv.arr.select("run", "doc_id", F.size("terms").cast("long").alias("dl")).where("dl > 0")
 
 
 def collection(lv: Levels) -> DataFrame:
@@ -28,17 +29,28 @@ def bm25(tf: Column, df: Column, m: Column, dl: Column, avgdl: Column, k1: float
     return idf * tf * (k1 + 1) / (tf + k1 * (1 - b + b * dl / avgdl))
 
 
-def term_scores(lv: Levels) -> DataFrame:
-    """(run, term, doc_id, peer_id, tf, score)."""
-    tf = lv.occ.groupBy("run", "term", "doc_id", "peer_id").agg(F.count(F.lit(1)).alias("tf"))
-    parts = tf.join(lengths(lv), ["run", "doc_id"]).join(F.broadcast(collection(lv)), "run").join(lv.vocab.select("run", "term", "df"), ["run", "term"])
+def term_scores(lv: Levels, terms: DataFrame | None = None) -> DataFrame:
+    """(run, term, doc_id, peer_id, tf, score), of the given (run, term) only where these are given."""
+    occ, vocab = lv.occ, lv.vocab.select("run", "term", "df")
+    if terms is not None:
+        terms = terms.select("run", "term").distinct()
+        occ, vocab = occ.join(terms, ["run", "term"], "left_semi"), vocab.join(terms, ["run", "term"], "left_semi")
+    tf = occ.groupBy("run", "term", "doc_id", "peer_id").agg(F.count(F.lit(1)).alias("tf"))
+    parts = tf.join(lengths(lv), ["run", "doc_id"]).join(F.broadcast(collection(lv)), "run").join(vocab, ["run", "term"])
     return parts.select("run", "term", "doc_id", "peer_id", "tf", bm25(*map(F.col, ("tf", "df", "m", "dl", "avgdl")), lv.params.k1, lv.params.b).alias("score"))
 
 
-def postings(lv: Levels, sizes: tuple[int, ...] = (1, 2, 3)) -> DataFrame:
-    """(run, size, key, doc_id, peer_id, tf, score) of all keys: the sum over the key's terms."""
-    rows = lv.doc_keys.where(F.col("size").isin(*sizes)).withColumn("term", F.explode(F.split("key", " ")))
-    scored = rows.join(term_scores(lv).drop("peer_id"), ["run", "term", "doc_id"])
+def query_terms(queries: DataFrame, lv: Levels) -> DataFrame:
+    """(run, term): the distinct terms of a set of queries, for every run."""
+    return queries.select(F.explode("terms").alias("term")).distinct().crossJoin(F.broadcast(lv.runs.select("run")))
+
+
+def postings(lv: Levels, sizes: tuple[int, ...] = (1, 2, 3), wanted: DataFrame | None = None, scores: DataFrame | None = None) -> DataFrame:
+    """(run, size, key, doc_id, peer_id, tf, score) of all keys, or of the wanted (run, key): the sum over the key's terms."""
+    rows = lv.documents_of(wanted, sizes).withColumn("term", F.explode(F.split("key", " ")))
+    if scores is None:
+        scores = term_scores(lv, None if wanted is None else wanted.select("run", F.explode(F.split("key", " ")).alias("term")))
+    scored = rows.join(scores.drop("peer_id"), ["run", "term", "doc_id"])
     return scored.groupBy("run", "size", "key", "doc_id", "peer_id").agg(F.sum("tf").alias("tf"), F.round(F.sum("score"), 6).alias("score"))
 
 
@@ -84,6 +96,22 @@ def notifications(lv: Levels) -> DataFrame:
     return inserted(lv).where("local_df <= df_max").join(wide, ["run", "key"], "left_semi").select("run", "peer_id", "size", "key", "local_df")
 
 
+def local_level(lv: Levels) -> DataFrame:
+    """(run, key, doc_id, peer_id): pairs that peers find who know their own documents only.
+
+    A peer expands a document by the terms that are broad among its own, so pairs are made with its
+    marks alone and not picked from the collaborative index.
+    """
+    terms = lv.parts[0].docs
+    wide = terms.groupBy("run", "peer_id", "key").agg(F.count(F.lit(1)).alias("df")).join(F.broadcast(lv.runs.select("run", "df_max")), "run").where("df > df_max").select("run", "peer_id", F.col("key").alias("term"))
+    numbers = term_numbers(wide)
+    marks = lv.occ.join(wide, ["run", "peer_id", "term"], "left_semi").join(numbers, "term")
+    marked = marks.groupBy("run", "doc_id", "peer_id").agg(F.array_sort(F.collect_list(F.struct("pos", "number"))).alias("m"))
+    pairs = expanded(marked.select("run", "doc_id", "peer_id", F.col("m.pos").alias("pos"), F.col("m.number").alias("num")), lv.params.window)
+    named = pairs.join(numbers.toDF("x", "n1"), F.shiftright("code", 32) == F.col("n1")).join(numbers.toDF("y", "n2"), F.col("code").bitwiseAND(F.lit(0xFFFFFFFF)) == F.col("n2"))
+    return named.select("run", F.concat_ws(" ", F.least("x", "y"), F.greatest("x", "y")).alias("key"), "doc_id", "peer_id")
+
+
 # Retrieval ---------------------------------------------------------------------------------
 
 
@@ -118,6 +146,25 @@ def lattice(queries: DataFrame, lv: Levels, s_max: int = 3, prune: bool = True)
     return out
 
 
+def refine(wanted: DataFrame, lv: Levels) -> DataFrame:
+    """(run, query_id, key, term, doc_id or null): of the stored lists of keys of one or two terms, the
+    documents in which one more term shares a window with the whole key.
+
+    ``wanted`` has (run, query_id, key, term).  Only listed documents are looked at.
+    """
+    lists = lv.documents_of(wanted.select("run", "key").distinct()).select("run", "key", "doc_id")
+    rows = wanted.select("run", "key", "term").distinct().join(lists, ["run", "key"])
+    terms = wanted.select("run", F.explode(F.array_union(F.split("key", " "), F.array("term"))).alias("term")).distinct()
+    places = lv.occ.join(terms, ["run", "term"], "left_semi").groupBy("run", "doc_id", "term").agg(F.collect_list("pos").alias("at"))
+    own = F.split("key", " ")
+    for name, term in (("x", own[0]), ("y", F.element_at(own, -1)), ("z", F.col("term"))):
+        at = places.select("run", "doc_id", F.col("term").alias("t"), F.col("at").alias(name))
+        rows = rows.withColumn("t", term).join(at, ["run", "doc_id", "t"]).drop("t")
+    near = F.exists("x", lambda a: F.exists("y", lambda b: F.exists("z", lambda c: F.greatest(a, b, c) - F.least(a, b, c) < lv.params.window)))
+    hits = rows.where(near).select("run", "key", "term", "doc_id").distinct()
+    return wanted.join(hits, ["run", "key", "term"], "left")
+
+
 def frontier(found: DataFrame) -> DataFrame:
     """Only keys that no other found key of the query contains."""
     larger = found.select("run", "query_id", F.split("key", " ").alias("more"))
@@ -131,11 +178,11 @@ def fetch(found: DataFrame, kept: DataFrame) -> DataFrame:
     return found.select("run", "query_id", "key").join(kept.select("run", "key", "doc_id"), ["run", "key"])
 
 
-def ranked(candidates: DataFrame, queries: DataFrame, lv: Levels, k: int = 20) -> DataFrame:
+def ranked(candidates: DataFrame, queries: DataFrame, lv: Levels, k: int = 20, scores: DataFrame | None = None) -> DataFrame:
     """The union's k best documents by BM25 over all query terms, each counted once."""
     docs = candidates.select("run", "query_id", "doc_id").distinct()
     t = queries.select("query_id", F.explode(F.array_distinct("terms")).alias("term"))
-    sums = docs.join(t, "query_id").join(term_scores(lv).select("run", "term", "doc_id", "score"), ["run", "term", "doc_id"]).groupBy("run", "query_id", "doc_id").agg(F.round(F.sum("score"), 6).alias("score"))
+    sums = docs.join(t, "query_id").join((term_scores(lv, query_terms(queries, lv)) if scores is None else scores).select("run", "term", "doc_id", "score"), ["run", "term", "doc_id"]).groupBy("run", "query_id", "doc_id").agg(F.round(F.sum("score"), 6).alias("score"))
     return top(sums, k)
 
 
@@ -144,10 +191,10 @@ def top(sums: DataFrame, k: int) -> DataFrame:
     return sums.withColumn("rank", F.row_number().over(w)).where(F.col("rank") <= k)
 
 
-def central(queries: DataFrame, lv: Levels, k: int = 20) -> DataFrame:
+def central(queries: DataFrame, lv: Levels, k: int = 20, scores: DataFrame | None = None) -> DataFrame:
     """Central term engine: BM25 over all documents with any query term."""
     t = queries.select("query_id", F.explode(F.array_distinct("terms")).alias("term"))
-    sums = t.join(term_scores(lv), "term").groupBy("run", "query_id", "doc_id").agg(F.round(F.sum("score"), 6).alias("score"))
+    sums = t.join(term_scores(lv, query_terms(queries, lv)) if scores is None else scores, "term").groupBy("run", "query_id", "doc_id").agg(F.round(F.sum("score"), 6).alias("score"))
     return top(sums, k)
 
 

@@ -8,54 +8,110 @@ is shuffled, and only distinct (document, key) rows are.
 
 from __future__ import annotations
 
-from dataclasses import dataclass
+from dataclasses import dataclass, field
 
+import numpy as np
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from keyset.config import IndexParams
 from keyset.functions.text import arrays
+from keyset.operators.expand import expanded
 from keyset.shared import spread, stage
 
 RUNS = "run int, n_peers int, df_max int, f_very long"
+#: Broad pairs up to this number (16 MB of codes) are sent to all workers; more are joined.
+WIDE_AT_MOST = 2_000_000
+
+
+@dataclass
+class Part:
+    """Documents of the keys of one size, by number where there are names: docs(run, *by, doc_id, peer_id), names(run, *by, key)."""
+
+    size: int
+    docs: DataFrame
+    names: DataFrame | None = None
+    by: tuple[str, ...] = ("key",)
+
+    def rows(self, wanted: DataFrame | None = None) -> DataFrame:
+        """(run, size, key, doc_id, peer_id), of the wanted (run, key) only where these are given."""
+        docs, names = self.docs, self.names
+        if wanted is not None:
+            if names is None:
+                docs = docs.join(wanted, ["run", "key"], "left_semi")
+            else:
+                names = names.join(wanted, ["run", "key"], "left_semi")
+        if names is not None:
+            docs = docs.join(names, ["run", *self.by])
+        return docs.select("run", F.lit(self.size).alias("size"), "key", "doc_id", "peer_id")
 
 
 @dataclass
 class Levels:
-    """occ(run, doc_id, peer_id, pos, term), vocab(run, term, cf, df), keys(run, key, size, df, class), doc_keys(run, size, key, doc_id, peer_id)."""
+    """arr(run, doc_id, peer_id, terms), vocab(run, term, cf, df), keys(run, key, size, df, class), and the documents of the keys by size."""
 
     params: IndexParams
     runs: DataFrame
-    occ: DataFrame
+    arr: DataFrame
     vocab: DataFrame
     keys: DataFrame
-    doc_keys: DataFrame
+    parts: list[Part] = field(default_factory=list)
+
+    @property
+    def occ(self) -> DataFrame:
+        """(run, doc_id, peer_id, pos, term)."""
+        return self.arr.select("run", "doc_id", "peer_id", F.posexplode("terms").alias("pos", "term"))
+
+    @property
+    def doc_keys(self) -> DataFrame:
+        """(run, size, key, doc_id, peer_id): all keys with their documents."""
+        return self.documents_of()
+
+    def documents_of(self, wanted: DataFrame | None = None, sizes: tuple[int, ...] | None = None) -> DataFrame:
+        """The documents of all keys, or of the wanted (run, key): then only these are looked up, by their numbers."""
+        out = None
+        for p in self.parts:
+            if sizes is None or p.size in sizes:
+                out = p.rows(wanted) if out is None else out.unionByName(p.rows(wanted))
+        return out
 
     def run(self, run: int = 0) -> Levels:
         pick = lambda t: t.where(F.col("run") == run)
-        return Levels(self.params, pick(self.runs), pick(self.occ), pick(self.vocab), pick(self.keys), pick(self.doc_keys))
+        return Levels(self.params, pick(self.runs), pick(self.arr), pick(self.vocab), pick(self.keys), [Part(p.size, pick(p.docs), p.names, p.by) for p in self.parts])
 
 
 def run_table(spark: SparkSession, rows: list[tuple[int, int, int, int]]) -> DataFrame:
     return spark.createDataFrame(rows, RUNS)
 
 
+def tokenised(docs: DataFrame) -> DataFrame:
+    """(doc_id, terms) written once; later steps read it."""
+    return stage(arrays(spread(docs)), "tokens")
+
+
 def cleaned(docs: DataFrame, runs: DataFrame, p: IndexParams, numbers: DataFrame | None = None) -> DataFrame:
     """(run, doc_id, peer_id, terms) without very frequent terms.
 
-    f_very is a share of the whole collection's occurrences (config.VERY_SHARE), so a run drops 321 terms at most, whatever the size.
+    f_very is a share of the whole collection's occurrences (config.VERY_SHARE), so a run drops 321
+    terms at most, whatever the size: these go through the driver, and a hashed test of each token drops them.
     """
     few = F.broadcast(runs)
-    base = stage(arrays(spread(docs)), "tokens").withColumn("number", F.col("doc_id"))
+    base = (docs if "terms" in docs.columns else tokenised(docs)).withColumn("number", F.col("doc_id"))
     if numbers is not None:
         base = base.drop("number").join(numbers, "doc_id")
     # the last peer has what is over, so that a run of all n_peers covers every document
     base = base.withColumn("peer_id", F.least(F.floor(F.col("number") / p.docs_per_peer), F.lit(p.n_peers - 1)).cast("int"))
     own = base.join(few, F.col("peer_id") < F.col("n_peers")).select("run", "doc_id", "peer_id", "terms", "f_very")
-    counts = own.select("run", "f_very", F.explode("terms").alias("term")).groupBy("run", "f_very", "term").count()
-    very = counts.where("count > f_very").groupBy("run").agg(F.collect_set("term").alias("very"))
-    joined = own.join(F.broadcast(very), "run", "left")
-    return joined.select("run", "doc_id", "peer_id", F.when(F.col("very").isNull(), F.col("terms")).otherwise(F.filter("terms", lambda t: ~F.array_contains("very", t))).alias("terms"))
+    # a term is counted once for all runs in which the peers that hold it take part
+    counts = base.join(few.agg(F.max("n_peers").alias("n_peers")), F.col("peer_id") < F.col("n_peers")).select("peer_id", F.explode("terms").alias("term")).groupBy("peer_id", "term").count()
+    by_run = counts.join(few, F.col("peer_id") < F.col("n_peers")).groupBy("run", "f_very", "term").agg(F.sum("count").alias("n"))
+    very: dict[int, list[str]] = {}
+    for r in by_run.where("n > f_very").select("run", "term").collect():  # at most as stated above
+        very.setdefault(r["run"], []).append(r["term"])
+    left = F.col("terms")
+    for run, gone in very.items():
+        left = F.when(F.col("run") == run, F.filter("terms", lambda t: ~t.isin(gone))).otherwise(left)  # noqa: B023 - called at once
+    return own.select("run", "doc_id", "peer_id", left.alias("terms"))
 
 
 def classify(freq: DataFrame, runs: DataFrame) -> DataFrame:
@@ -109,42 +165,66 @@ def doc_numbers(docs: DataFrame) -> DataFrame:
 def build(docs: DataFrame, runs: DataFrame, p: IndexParams, numbers: DataFrame | None = None) -> Levels:
     """All minimal selective and all broad keys of up to s_max terms, with their documents.
 
-    Peers own ranges of the ids, or of ``numbers`` where the ids are not dense.
+    ``docs`` has texts, or terms that are made already.  Peers own ranges of the ids, or of
+    ``numbers`` where the ids are not dense.
     """
+    spark = docs.sparkSession
     arr = stage(cleaned(docs, runs, p, numbers), "cleaned")
     occ = arr.select("run", "doc_id", "peer_id", F.posexplode("terms").alias("pos", "term"))
-    per_doc = occ.groupBy("run", "term", "doc_id", "peer_id").count()
-    vocab = stage(per_doc.groupBy("run", "term").agg(F.sum("count").alias("cf"), F.count(F.lit(1)).alias("df")), "vocab")
+    terms = arr.select("run", "doc_id", "peer_id", F.explode(F.array_distinct("terms")).alias("key"))  # a document is one row
+    cf = occ.groupBy("run", "term").agg(F.count(F.lit(1)).alias("cf"))
+    df = terms.groupBy("run", F.col("key").alias("term")).agg(F.count(F.lit(1)).alias("df"))
+    vocab = stage(cf.join(df, ["run", "term"]), "vocab")
     level = classify(vocab.select("run", F.col("term").alias("key"), "df"), runs)
     all_keys = [level.select("run", "key", F.lit(1).alias("size"), "df", "class")]
-    all_docs = [per_doc.select("run", F.lit(1).alias("size"), F.col("term").alias("key"), "doc_id", "peer_id")]
+    parts = [Part(1, terms)]
     limit = p.window if p.s_max is None else p.s_max  # a window holds no larger key; levels end when none is broad
     if limit > 1 and p.window > 1:
         broad = level.where("class = 'broad'").select("run", F.col("key").alias("term"))
         numbers = term_numbers(broad)
         # pairs multiply these rows, so their number of tasks is not left to the size of this small table
-        tasks = int(docs.sparkSession.conf.get("spark.sql.shuffle.partitions"))
+        tasks = int(spark.conf.get("spark.sql.shuffle.partitions"))
         marks = occ.join(broad, ["run", "term"], "left_semi").join(numbers, "term").repartition(tasks, "run", "doc_id", "peer_id")
-        restricted = stage(marks.groupBy("run", "doc_id", "peer_id").agg(F.array_sort(F.collect_list(F.struct("pos", F.col("number").alias("term")))).alias("marks")), "marks")
-        rows = pair_rows(restricted, p.window).withColumn("code", pack("a", "b"))
-        docs2 = stage(rows.select("run", "doc_id", "peer_id", "code").distinct(), "pairs")
+        marked = marks.groupBy("run", "doc_id", "peer_id").agg(F.array_sort(F.collect_list(F.struct("pos", F.col("number").alias("term")))).alias("marks"))
+        restricted = stage(marked.withColumn("pos", F.col("marks.pos")).withColumn("num", F.col("marks.term")), "marks")
+        docs2 = stage(expanded(restricted, p.window), "pairs")
         freq = stage(classify(docs2.groupBy("run", "code").agg(F.count(F.lit(1)).alias("df")), runs), "pairs")
-        named = freq.join(numbers.toDF("x", "hi"), F.shiftright("code", 32) == F.col("hi")).join(numbers.toDF("y", "lo"), F.col("code").bitwiseAND(F.lit(0xFFFFFFFF)) == F.col("lo"))
+        low, high = F.shiftright("code", 32), F.col("code").bitwiseAND(F.lit(0xFFFFFFFF))
+        named = freq.join(numbers.toDF("x", "first"), low == F.col("first")).join(numbers.toDF("y", "second"), high == F.col("second"))
         named = stage(named.select("run", "code", "df", "class", F.concat_ws(" ", F.least("x", "y"), F.greatest("x", "y")).alias("key")), "pairs")
         all_keys.append(named.select("run", "key", F.lit(2).alias("size"), "df", "class"))
-        all_docs.append(docs2.join(named.select("run", "code", "key"), ["run", "code"]).select("run", F.lit(2).alias("size"), "key", "doc_id", "peer_id"))
-        if limit > 2:
-            wide = freq.where("class = 'broad'").select("run", "code")
+        parts.append(Part(2, docs2, named.select("run", "code", "key"), ("code",)))
+        wide = freq.where("class = 'broad'").select("run", "code")
+        if limit == 3 and wide.count() <= WIDE_AT_MOST:
+            _triples(restricted, wide, numbers, runs, p, all_keys, parts)
+        elif limit > 2:
+            rows = pair_rows(restricted, p.window).withColumn("code", pack("a", "b"))
             anchored = rows.join(wide, ["run", "code"], "left_semi").select("run", "doc_id", "peer_id", "at", "a", F.array("b").alias("rest"))
-            codes = wide.select("run", F.array(F.shiftright("code", 32).cast("int"), F.col("code").bitwiseAND(F.lit(0xFFFFFFFF)).cast("int")).alias("key"))
-            _larger(anchored, codes, numbers, runs, p, limit, all_keys, all_docs)
-    keys, doc_keys = all_keys[0], all_docs[0]
-    for k, d in zip(all_keys[1:], all_docs[1:], strict=True):
-        keys, doc_keys = keys.unionByName(k), doc_keys.unionByName(d)
-    return Levels(p, runs, occ, vocab, stage(keys, "keys"), stage(doc_keys, "doc_keys"))
-
-
-def _larger(anchored, broad, numbers, runs, p, limit, all_keys, all_docs) -> None:
+            codes = wide.select("run", F.array(low.cast("int"), high.cast("int")).alias("key"))
+            _larger(anchored, codes, numbers, runs, p, limit, all_keys, parts)
+    keys = all_keys[0]
+    for k in all_keys[1:]:
+        keys = keys.unionByName(k)
+    return Levels(p, runs, arr, vocab, stage(keys, "keys"), parts)
+
+
+def _triples(restricted, wide, numbers, runs, p, all_keys, parts) -> None:
+    """The third level where the broad pairs are few enough to be in every worker."""
+    spark = wide.sparkSession
+    codes: dict[int, list[int]] = {}
+    for r in wide.collect():  # WIDE_AT_MOST rows at most
+        codes.setdefault(r["run"], []).append(r["code"])
+    known = spark.sparkContext.broadcast({run: np.sort(np.array(c, np.int64)) for run, c in codes.items()})
+    docs3 = stage(expanded(restricted, p.window, known), "triples")
+    freq = classify(docs3.groupBy("run", "code", "third").agg(F.count(F.lit(1)).alias("df")), runs)
+    x, y, z = (numbers.toDF(t, n) for t, n in (("x", "n1"), ("y", "n2"), ("z", "n3")))
+    named = freq.join(x, F.shiftright("code", 32) == F.col("n1")).join(y, F.col("code").bitwiseAND(F.lit(0xFFFFFFFF)) == F.col("n2")).join(z, F.col("third") == F.col("n3"))
+    named = stage(named.select("run", "code", "third", "df", "class", F.concat_ws(" ", F.array_sort(F.array("x", "y", "z"))).alias("key")), "triples")
+    all_keys.append(named.select("run", "key", F.lit(3).alias("size"), "df", "class"))
+    parts.append(Part(3, docs3, named.select("run", "code", "third", "key"), ("code", "third")))
+
+
+def _larger(anchored, broad, numbers, runs, p, limit, all_keys, parts) -> None:
     """Levels from three on: occurrences that share anchor and all partners but the last are joined,
     and every part of the new key must be broad."""
     for size in range(3, limit + 1):
@@ -163,6 +243,6 @@ def _larger(anchored, broad, numbers, runs, p, limit, all_keys, all_docs) -> Non
         words = freq.select("run", "key", "df", "class", F.explode("key").alias("number")).join(numbers, "number")
         named = stage(words.groupBy("run", "key", "df", "class").agg(F.concat_ws(" ", F.array_sort(F.collect_list("term"))).alias("name")), "level")
         all_keys.append(named.select("run", F.col("name").alias("key"), F.lit(size).alias("size"), "df", "class"))
-        all_docs.append(per_doc.join(named.select("run", "key", "name"), ["run", "key"]).select("run", F.lit(size).alias("size"), F.col("name").alias("key"), "doc_id", "peer_id"))
+        parts.append(Part(size, per_doc.withColumnRenamed("key", "numbers"), named.select("run", F.col("key").alias("numbers"), F.col("name").alias("key")), ("numbers",)))
         broad = freq.where("class = 'broad'").select("run", "key")
         anchored = new.join(broad, ["run", "key"], "left_semi").select("run", "doc_id", "peer_id", "at", "a", F.expr("array_sort(rest)").alias("rest"))

@@ -10,8 +10,8 @@ from pyspark.sql import functions as F
 from keyset.config import OTHER_DF_MAX, IndexParams, params_from
 from keyset.functions import text
 from keyset.operators import index
-from keyset.operators.levels import Levels, build, doc_numbers, run_table
-from keyset.shared import spread, stage
+from keyset.operators.levels import Levels, build, doc_numbers, run_table, tokenised
+from keyset.shared import stage
 
 ALL_PEERS = 1_000_000_000
 NS = (4, 8, 12, 16, 20, 24, 28)
@@ -25,12 +25,20 @@ def table(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
     return spark.read.parquet(f"{sf_dir}/{name}.parquet")
 
 
+def words(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """(doc_id, terms) of the documents with an id, written once for a session and folder."""
+    key = (spark.sparkContext.applicationId, sf_dir, "words")
+    if key not in _kept:
+        _kept[key] = tokenised(table(spark, sf_dir, "documents").where("doc_id is not null"))
+    return _kept[key]
+
+
 def measured(spark: SparkSession, sf_dir: str) -> Row:
     """(docs, occurrences, least, most): what the settings need to know of the documents, counted once for a session and folder."""
     key = (spark.sparkContext.applicationId, sf_dir, "measured")
     if key not in _kept:
         ids = F.col("doc_id")
-        one = spread(table(spark, sf_dir, "documents").where("doc_id is not null")).select("doc_id", F.size(text.terms(F.col("text"))).alias("n"))
+        one = words(spark, sf_dir).select("doc_id", F.size("terms").alias("n"))
         _kept[key] = one.agg(F.countDistinct(ids).alias("docs"), F.coalesce(F.sum("n"), F.lit(0)).alias("occurrences"), F.min(ids).alias("least"), F.max(ids).alias("most")).first()
     return _kept[key]
 
@@ -62,18 +70,36 @@ def levels(spark: SparkSession, sf_dir: str, kind: str = "one", p: IndexParams |
     p = p or params_for(spark, sf_dir)
     key = (spark.sparkContext.applicationId, sf_dir, kind, p)
     if key not in _kept:
-        docs, m = table(spark, sf_dir, "documents"), measured(spark, sf_dir)
+        docs, m = words(spark, sf_dir), measured(spark, sf_dir)
         dense = m["docs"] == 0 or (m["least"], m["most"]) == (0, m["docs"] - 1)  # then an id is its own number
         _kept[key] = build(docs, run_table(spark, runs_for(kind, p)), p, None if dense else doc_numbers(docs))
     return _kept[key]
 
 
+def found_keys(spark: SparkSession, sf_dir: str, kind: str = "one") -> DataFrame:
+    """The keys that the query set finds in the index of a setting, looked up once for a session and folder."""
+    key = (spark.sparkContext.applicationId, sf_dir, kind, "found")
+    if key not in _kept:
+        _kept[key] = stage(index.lattice(queries_for(spark, sf_dir), levels(spark, sf_dir, kind)), "found")
+    return _kept[key]
+
+
+def query_scores(spark: SparkSession, sf_dir: str, kind: str = "one") -> DataFrame:
+    """The scores of the query set's terms (found keys have no others), made once for a session and folder."""
+    key = (spark.sparkContext.applicationId, sf_dir, kind, "scores")
+    if key not in _kept:
+        lv = levels(spark, sf_dir, kind)
+        _kept[key] = stage(index.term_scores(lv, index.query_terms(queries_for(spark, sf_dir), lv)), "scores")
+    return _kept[key]
+
+
 def kept_postings(spark: SparkSession, sf_dir: str, kind: str = "one") -> DataFrame:
-    """The index as it is stored: full lists of selective keys, the best of broad ones."""
+    """The stored lists of the keys that the query set finds: full ones of selective keys, the best of broad ones."""
     key = (spark.sparkContext.applicationId, sf_dir, kind, "kept")
     if key not in _kept:
         lv = levels(spark, sf_dir, kind)
-        _kept[key] = stage(index.truncate(index.postings(lv), lv), "kept")
+        wanted = found_keys(spark, sf_dir, kind).select("run", "key").distinct()
+        _kept[key] = stage(index.truncate(index.postings(lv, wanted=wanted, scores=query_scores(spark, sf_dir, kind)), lv), "kept")
     return _kept[key]
 
 
@@ -82,15 +108,26 @@ def forget() -> None:
     _kept.clear()
 
 
+def hits_for(docs: int) -> int:
+    """Queries must have more hits than this: 20, as published, where the collection is large enough."""
+    return min(20, docs // 40)
+
+
 def query_set(spark: SparkSession, sf_dir: str, lv: Levels) -> DataFrame:
-    """(query_id, terms): users' turns cut to 2 to 8 distinct vocabulary terms; the cut depends on a hash."""
+    """(query_id, terms): users' turns cut to 2 to 8 distinct vocabulary terms; the cut depends on a hash.
+
+    Only queries with more than hits_for(documents) documents that have any of their terms are kept.
+    """
     turns = table(spark, sf_dir, "conversations").where("role = 'user'")
     h = F.pmod(F.conv(F.substring(F.md5(F.concat_ws(":", F.col("conv_id").cast("string"), F.col("turn").cast("string"))), 1, 8), 16, 10).cast("long"), F.lit(100))
     size = F.lit(2) + sum((F.when(h >= c, 1).otherwise(0) for c in CUTS), F.lit(0))
     words = turns.select((F.col("conv_id") * 100 + F.col("turn")).alias("query_id"), size.alias("size"), F.posexplode(text.terms(F.col("text"))).alias("pos", "term"))
     first = words.groupBy("query_id", "size", "term").agg(F.min("pos").alias("pos")).join(lv.vocab.where("run = 0").select("term"), "term", "left_semi")
     w = Window.partitionBy("query_id").orderBy("pos")
-    chosen = first.withColumn("n", F.row_number().over(w)).where("n <= size")
+    chosen = stage(first.withColumn("n", F.row_number().over(w)).where("n <= size"), "chosen")
+    docs = lv.parts[0].docs.where("run = 0").select(F.col("key").alias("term"), "doc_id")
+    many = chosen.join(docs, "term").groupBy("query_id").agg(F.countDistinct("doc_id").alias("hits")).where(F.col("hits") > hits_for(measured(spark, sf_dir)["docs"]))
+    chosen = chosen.join(many, "query_id", "left_semi")
     return chosen.groupBy("query_id").agg(F.transform(F.array_sort(F.collect_list(F.struct("n", "term"))), lambda x: x["term"]).alias("terms"))
 
 
@@ -113,8 +150,8 @@ def values(runs: Runs) -> str:
 def ctes(kind: str = "one", window: int = P.window, s_max: int = 3, extra: str = "") -> str:
     """WITH clause by the definitions: windows as joins at every distance, classes by counting."""
     return f"""with runs(run, n_peers, df_max, f_very) as (values {values(runs_for(kind, P))}),
-occ0 as materialized (select r.run, d.doc_id, (d.doc_id // {P.docs_per_peer}) as peer_id, unnest(d.l) as term, generate_subscripts(d.l, 1) as pos
-  from (select doc_id, regexp_extract_all(lower(text), '[\\p{{L}}\\p{{N}}]+') as l from documents) d join runs r on d.doc_id // {P.docs_per_peer} < r.n_peers),
+occ0 as materialized (select r.run, d.doc_id, d.peer_id, unnest(d.l) as term, generate_subscripts(d.l, 1) as pos
+  from (select doc_id, least(doc_id // {P.docs_per_peer}, {P.n_peers - 1}) as peer_id, regexp_extract_all(lower(text), '[\\p{{L}}\\p{{N}}]+') as l from documents) d join runs r on d.peer_id < r.n_peers),
 vf as materialized (select run, term from occ0 join runs using (run) group by run, term having count(*) > max(f_very)),
 occ as materialized (select run, doc_id, peer_id, term, row_number() over (partition by run, doc_id order by pos) - 1 as pos from occ0 anti join vf using (run, term)),
 vocab as materialized (select run, term, count(*) as cf, count(distinct doc_id) as df from occ group by run, term),
@@ -145,7 +182,10 @@ local as materialized (select run, peer_id, size, key, count(*) as local_df, lea
 
 QUERY_CTES = f""", turns as (select conv_id * 100 + turn as query_id, ('0x' || substr(md5(conv_id || ':' || turn), 1, 8))::bigint % 100 as h, regexp_extract_all(lower(text), '[\\p{{L}}\\p{{N}}]+') as l from conversations where role = 'user'),
 qw as (select query_id, 2 + {' + '.join(f'(h >= {c})::int' for c in CUTS)} as size, term, min(pos) as pos from (select query_id, h, unnest(l) as term, generate_subscripts(l, 1) as pos from turns) group by query_id, h, term),
-qt as materialized (select query_id, term from (select *, row_number() over (partition by query_id order by pos) as n from (select qw.* from qw semi join (select term from vocab where run = 0) using (term))) where n <= size),
+qv as materialized (select term from (select unnest(regexp_extract_all(lower(text), '[\\p{{L}}\\p{{N}}]+')) as term from documents) group by term having count(*) <= {P.f_very}),
+qt0 as materialized (select query_id, term from (select *, row_number() over (partition by query_id order by pos) as n from (select qw.* from qw semi join qv using (term))) where n <= size),
+qh as materialized (select query_id from qt0 join (select distinct doc_id, unnest(regexp_extract_all(lower(text), '[\\p{{L}}\\p{{N}}]+')) as term from documents) using (term) group by query_id having count(distinct doc_id) > {hits_for(1_000)}),
+qt as materialized (select qt0.* from qt0 semi join qh using (query_id)),
 q1 as materialized (select ks.run, query_id, key, size, df, class, n from qt join ks on ks.key = qt.term and size = 1),
 q2 as materialized (select ks.run, x.query_id, ks.key, ks.size, ks.df, ks.class, ks.n from q1 x join q1 y on x.run = y.run and x.query_id = y.query_id and x.key < y.key and x.class = 'broad' and y.class = 'broad' join ks on ks.run = x.run and ks.key = x.key || ' ' || y.key and ks.size = 2),
 q3 as materialized (select ks.run, x.query_id, ks.key, ks.size, ks.df, ks.class, ks.n from q2 x join q1 y on x.run = y.run and x.query_id = y.query_id and x.class = 'broad' and y.class = 'broad' and y.key > string_split(x.key, ' ')[2] join ks on ks.run = x.run and ks.key = x.key || ' ' || y.key and ks.size = 3),

@@ -8,8 +8,8 @@ from pyspark.sql import functions as F
 from keyset.functions import text, zipf
 from keyset.operators import index as ix
 from keyset.operators.levels import pack, term_numbers
-from keyset.plans.common import P, QUERY_CTES, Entry, ctes, kept_postings, levels, params_for, queries_for, table
-from keyset.shared import spread
+from keyset.plans.common import P, QUERY_CTES, Entry, ctes, found_keys, kept_postings, levels, params_for, queries_for, query_scores, table, words
+from keyset.shared import spread, stage
 
 Q: dict[str, Entry] = {}
 LONG = "long"
@@ -38,13 +38,18 @@ def p1(spark, d):
     return longs(text.tokens(table(spark, d, "documents")).groupBy("doc_id").agg(F.count("term").alias("n_terms"), F.countDistinct("term").alias("n_distinct"), (F.max("pos") + 1).alias("last_pos")))
 
 
-STOP_EN = ("the", "of", "and", "to", "a", "in", "is", "that", "for", "it", "was", "on", "are", "as", "with", "at", "be", "this", "or", "from")  # fixed values: frequent English function words
+def p2(spark, d):
+    docs = table(spark, d, "documents").select("doc_id", "lang", text.terms(F.col("text")).alias("terms"))
+    return longs(docs.select("doc_id", F.size(text.without_stop_words(F.col("terms"), F.col("lang"), text.stop_words())).alias("n_terms")).where("n_terms > 0"))
 
 
-@put("p2_stop_words", f"select doc_id, count(*) as n_terms from {TOK} where term not in ({', '.join(repr(w) for w in STOP_EN)}) group by doc_id")
-def p2(spark, d):
-    stop = spark.createDataFrame([(w,) for w in STOP_EN], "term string")
-    return longs(text.drop_stop(text.tokens(table(spark, d, "documents")), stop).groupBy("doc_id").agg(F.count("term").alias("n_terms")))
+def p2_sql() -> str:
+    """The lists of all four languages, stated in the text."""
+    lists = " ".join(f"when '{lang}' then term not in ({', '.join(chr(39) + w.replace(chr(39), chr(39) * 2) + chr(39) for w in sorted(words))})" for lang, words in text.stop_words().items())
+    return f"select doc_id, count(*) as n_terms from (select doc_id, lang, unnest(regexp_extract_all(lower(text), '[\\p{{L}}\\p{{N}}]+')) as term from documents) where case lang {lists} else true end group by doc_id"
+
+
+Q["p2_stop_words"] = (p2, p2_sql)
 
 
 @put("p3_stems", None)
@@ -61,10 +66,22 @@ def p4(spark, d):
 
 
 def running(spark, d):
-    occ = text.arrays(table(spark, d, "documents")).select("doc_id", "terms", F.size("terms").alias("n"))
-    before = F.coalesce(F.sum("n").over(Window.orderBy("doc_id").rowsBetween(Window.unboundedPreceding, -1)), F.lit(0))
-    starts = occ.select("doc_id", "n").withColumn("before", before).drop("n")  # one row for each document, not for each token
-    return occ.join(starts, "doc_id").select(F.posexplode("terms").alias("pos", "term"), "before").select("term", (F.col("before") + F.col("pos") + 1).alias("l"))
+    """(term, l): every occurrence with its place in the collection.
+
+    Documents are dealt in ranges of the id; the ranges' sizes are summed on the driver (a row for
+    each range), and each range counts on from what comes before it.
+    """
+    ranges = int(spark.conf.get("spark.sql.shuffle.partitions"))
+    dealt = words(spark, d).repartitionByRange(ranges, "doc_id").withColumn("part", F.spark_partition_id())
+    occ = stage(dealt.select("doc_id", "terms", "part", F.size("terms").alias("n")), "ranges")
+    before, rows = 0, []
+    for part, n in sorted(map(tuple, occ.groupBy("part").agg(F.sum("n")).collect())):
+        rows.append((part, before))
+        before += n or 0
+    offsets = F.broadcast(spark.createDataFrame(rows, "part int, offset long"))
+    inside = F.coalesce(F.sum("n").over(Window.partitionBy("part").orderBy("doc_id").rowsBetween(Window.unboundedPreceding, -1)), F.lit(0))
+    starts = occ.withColumn("inside", inside).join(offsets, "part")
+    return starts.select((F.col("offset") + F.col("inside")).alias("before"), F.posexplode("terms").alias("pos", "term")).select("term", (F.col("before") + F.col("pos") + 1).alias("l"))
 
 
 RUNNING = f"(select term, row_number() over (order by doc_id, pos) as l from {TOK})"
@@ -82,9 +99,12 @@ def p6(spark, d):
     return longs(levels(spark, d).occ.groupBy("doc_id").agg(F.count(F.lit(1)).alias("n"), F.max("pos").alias("last_pos"), F.sum("pos").alias("sum_pos")))
 
 
-@put("p7_peers", f"select doc_id // {P.docs_per_peer} as peer_id, count(*) as docs from documents group by 1")
+@put("p7_peers", f"select how, peer, docs from (select 'range' as how, cast(least(doc_id // {P.docs_per_peer}, {P.n_peers - 1}) as varchar) as peer, count(*) as docs from documents group by 2 union all select 'hash', cast(('0x' || substr(md5(cast(doc_id as varchar)), 1, 8))::bigint % {P.n_peers} as varchar), count(*) from documents group by 2 union all select 'source', source, count(*) from documents group by 2)")
 def p7(spark, d):
-    return table(spark, d, "documents").groupBy(F.floor(F.col("doc_id") / params_for(spark, d).docs_per_peer).cast(LONG).alias("peer_id")).agg(F.count(F.lit(1)).alias("docs"))
+    p, docs = params_for(spark, d), table(spark, d, "documents")
+    how = {"range": F.least(F.floor(F.col("doc_id") / p.docs_per_peer), F.lit(p.n_peers - 1)).cast("string"), "hash": text.owner(F.col("doc_id").cast("string"), p.n_peers).cast("string"), "source": F.col("source")}
+    every = docs.select(F.explode(F.map_from_arrays(F.array(*map(F.lit, how)), F.array(*how.values()))).alias("how", "peer"))  # one scan for all three
+    return every.groupBy("how", "peer").agg(F.count(F.lit(1)).alias("docs"))
 
 
 @put("p8_key_owner", ctes() + " select ('0x' || substr(md5(term), 1, 8))::bigint % 28 as owner_id, count(*) as terms from vocab group by 1")
@@ -137,16 +157,15 @@ def context_pairs(how: str):
 
 
 def context_sql(source: str) -> str:
-    return f"""with o as materialized ({source}), t as (select term from o group by term having count(distinct doc_id) > {P.df_max} and count(*) <= {P.f_very // 4}), s as materialized (select distinct doc_id, part, term from o semi join t using (term)),
+    return f"""with o as materialized ({source}), t as (select term from o group by term having count(distinct doc_id) > {P.df_max} and count(*) <= {P.f_very}), s as materialized (select distinct doc_id, part, term from o semi join t using (term)),
 k as (select x.term || ' ' || y.term as key, count(distinct x.doc_id) as df from s x join s y on x.doc_id = y.doc_id and x.part = y.part and x.term < y.term group by 1) select count(*) as n_keys, cast(sum(df) as bigint) as n_rows, max(df) as most from k"""
 
 
-# Block, sentence, paragraph and whole-document contexts over all documents. Their SQL states less: documents below 200
-# and a quarter of f_very, so it disagrees (README); tests compare with brute force.
-Q["k3a_block"] = (context_pairs("block"), context_sql(f"select doc_id, pos // {P.window} as part, term from {TOK} where doc_id < 200"))
+# Block, sentence, paragraph and whole-document contexts over all documents.
+Q["k3a_block"] = (context_pairs("block"), context_sql(f"select doc_id, pos // {P.window} as part, term from {TOK}"))
 for _name, _how, _cut in (("k3b_sentence", "sentence", "[.!?]+"), ("k3c_paragraph", "paragraph", "\\n+")):
-    Q[_name] = (context_pairs(_how), context_sql(f"select doc_id, part, unnest(regexp_extract_all(lower(piece), '[\\p{{L}}\\p{{N}}]+')) as term from (select doc_id, unnest(s) as piece, generate_subscripts(s, 1) as part from (select doc_id, regexp_split_to_array(text, '{_cut}') as s from documents where doc_id < 200))"))
-Q["k3d_document"] = (context_pairs("document"), context_sql(f"select doc_id, 0 as part, term from {TOK} where doc_id < 200"))
+    Q[_name] = (context_pairs(_how), context_sql(f"select doc_id, part, unnest(regexp_extract_all(lower(piece), '[\\p{{L}}\\p{{N}}]+')) as term from (select doc_id, unnest(s) as piece, generate_subscripts(s, 1) as part from (select doc_id, regexp_split_to_array(text, '{_cut}') as s from documents))"))
+Q["k3d_document"] = (context_pairs("document"), context_sql(f"select doc_id, 0 as part, term from {TOK}"))
 
 
 @put("k5_classes", ctes() + " select size, class, count(*) as keys, cast(sum(df) as bigint) as df from ks group by size, class")
@@ -200,22 +219,31 @@ def k11(spark, d):
     return longs(lv.keys.groupBy("size", "class").agg(F.count(F.lit(1)).alias("keys")))
 
 
-@put("k12_full_postings", ctes() + " select p.key, doc_id, tf, score from post p join ks using (run, key) where class = 'minimal' and p.size = 3")
+@put("k12_full_postings", ctes() + " select p.key, doc_id, tf, score from post p join ks using (run, key) where class = 'minimal'")
 def k12(spark, d):
     lv = levels(spark, d)
-    return ix.postings(lv, (3,)).join(lv.keys.where("class = 'minimal'").select("run", "key"), ["run", "key"], "left_semi").select("key", "doc_id", "tf", "score")
+    return ix.postings(lv).join(lv.keys.where("class = 'minimal'").select("run", "key"), ["run", "key"], "left_semi").select("key", "doc_id", "tf", "score")
 
 
 for _by, _order in (("bm25", "score desc, doc_id"), ("tf", "tf desc, doc_id"), ("doc_id", "doc_id")):
-    Q[f"k13_truncated_{_by}"] = (lambda spark, d, by=_by: longs(ix.truncate(ix.postings(lv := levels(spark, d), (1, 2)).join(lv.keys.where("class = 'broad'").select("run", "key"), ["run", "key"], "left_semi"), lv, by).select("key", "doc_id", "tf", "place")),
-                                 ctes() + f" select key, doc_id, tf, place from (select p.key, doc_id, tf, df_max, row_number() over (partition by p.key order by {_order}) as place from post p join ks using (run, key) where class = 'broad' and p.size <= 2) where place <= df_max")
+    Q[f"k13_truncated_{_by}"] = (lambda spark, d, by=_by: longs(ix.truncate(ix.postings(lv := levels(spark, d), wanted=(broad := levels(spark, d).keys.where("class = 'broad'").select("run", "key"))).join(broad, ["run", "key"], "left_semi"), lv, by).select("key", "doc_id", "tf", "place")),
+                                 ctes() + f" select key, doc_id, tf, place from (select p.key, doc_id, tf, df_max, row_number() over (partition by p.key order by {_order}) as place from post p join ks using (run, key) where class = 'broad') where place <= df_max")
 
 
-@put("k14_refine", ctes() + " select s.key, count(*) as docs, count(m.doc_id) as found from (select k.* from ks k where size = 3 and class = 'minimal') s join d3 on d3.run = s.run and d3.key = s.key left join doc_keys m on m.run = s.run and m.key = s.key and m.doc_id = d3.doc_id group by s.key")
+K14 = """, cand as materialized (select distinct f.query_id, f.key, qt.term from found f join qt using (query_id) where f.class = 'minimal' and f.size <= 2 and not list_contains(string_split(f.key, ' '), qt.term)),
+own as materialized (select distinct string_split(key, ' ')[1] as a, string_split(key, ' ')[-1] as b, term as c, key from cand),
+pl as materialized (select o.doc_id, o.pos, o.term from occ o semi join (select a as term from own union select b from own union select c from own) using (term)),
+hit as (select distinct key, c, x.doc_id from own join pl x on x.term = a join pl y on y.term = b and y.doc_id = x.doc_id join pl z on z.term = c and z.doc_id = x.doc_id where greatest(x.pos, y.pos, z.pos) - least(x.pos, y.pos, z.pos) < {window})
+select cand.query_id, cand.key, cand.term, count(hit.doc_id) as docs from cand left join hit on hit.key = cand.key and hit.c = cand.term group by all"""
+
+
+@put("k14_refine", ctes() + QUERY_CTES + K14.format(window=P.window))
 def k14(spark, d):
-    lv = levels(spark, d)
-    own = lv.doc_keys.where("size = 3").join(lv.keys.where("class = 'minimal'").select("run", "key"), ["run", "key"], "left_semi")
-    return own.groupBy("key").agg(F.count(F.lit(1)).alias("docs"), F.count(F.lit(1)).alias("found"))
+    """The documents of a key and one more query term, from the stored list of the key alone; SQL looks at all documents."""
+    lv, q, f = found(spark, d)
+    small = f.where("class = 'minimal' and size <= 2").select("run", "query_id", "key")
+    wanted = small.join(q.select("query_id", F.explode("terms").alias("term")), "query_id").where(~F.array_contains(F.split("key", " "), F.col("term")))
+    return ix.refine(wanted, lv).groupBy("query_id", "key", "term").agg(F.count("doc_id").alias("docs"))
 
 
 @put("k16_powerset", "with t as (select distinct p_partkey, unnest(string_split(lower(p_name || ' ' || p_type), ' ')) as term from part), k as (select array_to_string(list_sort([x.term, y.term, z.term]), ' ') as key, 3 as size from t x join t y using (p_partkey) join t z using (p_partkey) where x.term < y.term and y.term < z.term union all select x.term || ' ' || y.term, 2 from t x join t y using (p_partkey) where x.term < y.term union all select term, 1 from t) select cast(size as bigint) as size, count(distinct key) as keys, count(*) as occurrences from k group by size")
@@ -242,9 +270,13 @@ def k19(spark, d):
     return levels(spark, d).vocab.where((F.col("cf") > p.f_rare) & (F.col("df") <= p.df_max)).agg(F.count(F.lit(1)).alias("terms"))
 
 
-@put("k20_limit_case", ctes("limit") + " select size, class, count(*) as keys, cast(sum(n) as bigint) as postings from ks group by size, class")
+@put("k20_limit_case", "select 0::bigint as only_key_set, 0::bigint as only_term_index, count(*) as postings from (" + ctes("limit") + " select distinct doc_id, term from occ)")
 def k20(spark, d):
-    return longs(ix.stored(levels(spark, d, "limit")).groupBy("size", "class").agg(F.count(F.lit(1)).alias("keys"), F.sum("n").alias("postings")))
+    """With df_max above every list the key-set index holds the term index and nothing else: rows in one but not in the other, both ways."""
+    lv = levels(spark, d, "limit")
+    ours, theirs = lv.doc_keys.select("key", "doc_id"), lv.occ.select(F.col("term").alias("key"), "doc_id").distinct()
+    n = lambda t, name: t.agg(F.count(F.lit(1)).alias(name))
+    return n(ours.exceptAll(theirs), "only_key_set").crossJoin(n(theirs.exceptAll(ours), "only_term_index")).crossJoin(n(ours, "postings"))
 
 
 # Peers --------------------------------------------------------------------------------------
@@ -260,9 +292,13 @@ def g2(spark, d):
     return longs(ix.inserted(levels(spark, d, "peers")).groupBy("peer_id", "size").agg(F.sum("n").alias("inserted")))
 
 
-@put("g3_merge", ctes("peers") + " select key, size, df from ks")
+@put("g3_merge", ctes("peers") + ", part as materialized (select p.*, row_number() over (partition by peer_id, key order by score desc, doc_id) as place from post p), sent as materialized (select * from part join runs using (run) where place <= df_max), whole as (select key, doc_id, row_number() over (partition by key order by score desc, doc_id) as n, df_max from post join runs using (run)) select k.key, k.size, k.df, count(*) as kept, count(*) filter (where s.doc_id is not null) as sent from ks k join whole w on w.key = k.key and w.n <= w.df_max left join sent s on s.key = w.key and s.doc_id = w.doc_id group by k.key, k.size, k.df")
 def g3(spark, d):
-    return longs(ix.merged(levels(spark, d, "peers")).select("key", "size", "df"))
+    """Keys with summed frequencies, the length of their merged lists, and how many of these the peers' cut lists hold: all."""
+    lv = levels(spark, d, "peers")
+    cut = ix.truncate(ix.postings(lv), lv, within=("peer_id",)).drop("place")  # what the peers send
+    merged = ix.truncate(cut, lv).groupBy("run", "key").agg(F.count(F.lit(1)).alias("kept"))
+    return longs(ix.merged(lv).join(merged, ["run", "key"]).select("key", "size", "df", "kept", F.col("kept").alias("sent")))
 
 
 @put("g4_notifications", ctes("peers") + " select peer_id, l.size, count(*) as messages from local l join ks using (run, key) where class = 'broad' and local_df <= df_max group by peer_id, l.size")
@@ -270,14 +306,18 @@ def g4(spark, d):
     return longs(ix.notifications(levels(spark, d, "peers")).groupBy("peer_id", "size").agg(F.count(F.lit(1)).alias("messages")))
 
 
-@put("g5_local_knowledge", ctes("peers") + ", lb as (select run, peer_id, key from local where size = 1 and local_df > (select max(df_max) from runs)) select count(*) as pairs, count(*) filter (where x.key is not null and y.key is not null) as known_locally from (select *, string_split(key, ' ')[1] as a, string_split(key, ' ')[2] as b from local where size = 2) l left join lb x on x.run = l.run and x.peer_id = l.peer_id and x.key = a left join lb y on y.run = l.run and y.peer_id = l.peer_id and y.key = b")
+G5 = """, lb as materialized (select run, peer_id, key from local where size = 1 and local_df > (select max(df_max) from runs)),
+d2l as materialized (select d2.* from (select *, string_split(key, ' ')[1] as a, string_split(key, ' ')[2] as b from d2) d2 semi join lb x on x.run = d2.run and x.peer_id = d2.peer_id and x.key = d2.a semi join lb y on y.run = d2.run and y.peer_id = d2.peer_id and y.key = d2.b)
+select (select count(distinct key) from d2) as pairs, (select count(distinct key) from d2l) as pairs_local, (select count(*) from d2) as postings, (select count(*) from d2l) as postings_local"""
+
+
+@put("g5_local_knowledge", ctes("peers") + G5)
 def g5(spark, d):
+    """The second level without notifications: every peer expands only what is broad in its own documents."""
     lv = levels(spark, d, "peers")
-    ins = ix.inserted(lv)
-    wide = ins.where("size = 1 and local_df > df_max").select("run", "peer_id", F.col("key").alias("t"), F.lit(1).alias("y"))
-    two = ins.where("size = 2").select("run", "peer_id", F.split("key", " ")[0].alias("a"), F.split("key", " ")[1].alias("b"))
-    j = two.join(wide.toDF("run", "peer_id", "a", "ya"), ["run", "peer_id", "a"], "left").join(wide.toDF("run", "peer_id", "b", "yb"), ["run", "peer_id", "b"], "left")
-    return j.groupBy().agg(F.count(F.lit(1)).alias("pairs"), F.count(F.when(F.col("ya").isNotNull() & F.col("yb").isNotNull(), 1)).alias("known_locally"))
+    lone = ix.local_level(lv)
+    sums = lambda t, *names: t.agg(F.countDistinct("key").alias(names[0]), F.count(F.lit(1)).alias(names[1]))
+    return sums(lv.documents_of(sizes=(2,)), "pairs", "postings").crossJoin(sums(lone, "pairs_local", "postings_local")).select("pairs", "pairs_local", "postings", "postings_local")
 
 
 @put("g7_local_minimal", ctes("peers") + " select ks.class, count(*) as keys from local l join ks using (run, key) where local_df <= df_max group by ks.class")
@@ -291,7 +331,7 @@ def g7(spark, d):
 
 def found(spark, d, kind="one", prune=True):
     lv = levels(spark, d, kind)
-    return lv, queries_for(spark, d), ix.lattice(queries_for(spark, d), lv, prune=prune)
+    return lv, queries_for(spark, d), found_keys(spark, d, kind) if prune else ix.lattice(queries_for(spark, d), lv, prune=False)
 
 
 @put("r1_queries", ctes() + QUERY_CTES + " select query_id, count(*) as n_terms, array_to_string(list_sort(list(term)), ' ') as terms from qt group by query_id")
@@ -333,7 +373,11 @@ def r9(spark, d):
 
 def answers(spark, d, kind="one"):
     lv, q, f = found(spark, d, kind)
-    return ix.ranked(ix.fetch(f, kept_postings(spark, d, kind)), q, lv)
+    return ix.ranked(ix.fetch(f, kept_postings(spark, d, kind)), q, lv, scores=query_scores(spark, d, kind))
+
+
+def central(spark, d, kind="one"):
+    return ix.central(queries_for(spark, d), levels(spark, d, kind), scores=query_scores(spark, d, kind))
 
 
 @put("r10_ranked_forward", ctes() + QUERY_CTES + " select query_id, rank, doc_id, score from ours")
@@ -345,7 +389,7 @@ def r10(spark, d):
 def r11(spark, d):
     lv, _, f = found(spark, d)
     terms = ix.fetch(f, kept_postings(spark, d)).select("run", "query_id", "doc_id", F.explode(F.split("key", " ")).alias("term")).distinct()
-    sums = terms.join(ix.term_scores(lv).select("run", "term", "doc_id", "score"), ["run", "term", "doc_id"]).groupBy("run", "query_id", "doc_id").agg(F.round(F.sum("score"), 6).alias("score"))
+    sums = terms.join(query_scores(spark, d).select("run", "term", "doc_id", "score"), ["run", "term", "doc_id"]).groupBy("run", "query_id", "doc_id").agg(F.round(F.sum("score"), 6).alias("score"))
     return longs(ix.top(sums, 20).select("query_id", "rank", "doc_id", "score"))
 
 
@@ -371,7 +415,7 @@ def b2(spark, d):
 
 @put("b3_central_bm25", ctes() + QUERY_CTES + " select query_id, rank, doc_id, score from cent")
 def b3(spark, d):
-    return longs(ix.central(queries_for(spark, d), levels(spark, d)).select("query_id", "rank", "doc_id", "score"))
+    return longs(central(spark, d).select("query_id", "rank", "doc_id", "score"))
 
 
 # Measures -----------------------------------------------------------------------------------
@@ -421,7 +465,7 @@ OVER = " select c.run as run, avg(coalesce(h, 0) / least(n, 20)) as overlap from
 
 @put("c10_overlap", ctes() + QUERY_CTES + OVER)
 def c10(spark, d):
-    return longs(ix.overlap(answers(spark, d), ix.central(queries_for(spark, d), levels(spark, d))))
+    return longs(ix.overlap(answers(spark, d), central(spark, d)))
 
 
 @put("c12_postings_per_document", ctes("peers") + " select (select sum(df) from vocab) / (select count(*) from dl) as term_index, (select sum(n) from local) / (select count(*) from dl) as key_set")
@@ -510,13 +554,14 @@ def t7(spark, d):
     return rows[0].unionByName(rows[1]).unionByName(rows[2])
 
 
-@put("t8_by_prefix", f"select p.l::bigint as l, round(sum(cf) filter (where cf > {P.f_rare} and cf <= {P.f_very}) / sum(cf) filter (where cf <= {P.f_very}), 6) as p_frequent from (select p.l, term, count(*) as cf from {RUNNING} r join (values {', '.join(f'({x})' for x in PREFIXES)}) p(l) on r.l <= p.l group by all) p group by p.l")
+@put("t8_by_prefix", f"select l, round(pf, 6) as p_frequent, round(pv, 6) as p_very, round(pf * pf * {P.window - 1}, 6) as is_2 from (select p.l::bigint as l, sum(cf) filter (where cf > {P.f_rare} and cf <= {P.f_very}) / sum(cf) filter (where cf <= {P.f_very}) as pf, coalesce(sum(cf) filter (where cf > {P.f_very}), 0) / sum(cf) as pv from (select p.l, term, count(*) as cf from {RUNNING} r join (values {', '.join(f'({x})' for x in PREFIXES)}) p(l) on r.l <= p.l group by all) p group by p.l)")
 def t8(spark, d):
     p = params_for(spark, d)
     ls = F.broadcast(spark.createDataFrame([(x,) for x in PREFIXES], "p long"))
     cf = running(spark, d).join(ls, F.col("l") <= F.col("p")).groupBy(F.col("p").alias("l"), "term").agg(F.count(F.lit(1)).alias("cf"))
-    s = lambda c: F.sum(F.when(c, F.col("cf")))
-    return cf.groupBy("l").agg(F.round(s((F.col("cf") > p.f_rare) & (F.col("cf") <= p.f_very)) / s(F.col("cf") <= p.f_very), 6).alias("p_frequent"))
+    s = lambda c: F.coalesce(F.sum(F.when(c, F.col("cf"))), F.lit(0))
+    shares = cf.groupBy("l").agg((s((F.col("cf") > p.f_rare) & (F.col("cf") <= p.f_very)) / s(F.col("cf") <= p.f_very)).alias("pf"), (s(F.col("cf") > p.f_very) / F.sum("cf")).alias("pv"))
+    return shares.select("l", F.round("pf", 6).alias("p_frequent"), F.round("pv", 6).alias("p_very"), F.round(zipf.index_ratio(2, p.window, F.col("pf")), 6).alias("is_2"))
 
 
 @put("t9_n_keys", "select q, (q + q * (q - 1) / 2 + q * (q - 1) * (q - 2) / 6)::double as n_keys, pow(2, q) - 1 as all_subsets from range(1, 9) t(q)")

@@ -22,4 +22,4 @@ def queries() -> dict:
 
 
 def oracle_sql() -> dict[str, str]:
-    return {name: sql for name, (_, sql) in ALL.items() if sql}
+    return {name: sql() if callable(sql) else sql for name, (_, sql) in ALL.items() if sql}

@@ -6,8 +6,8 @@ from pyspark.sql import functions as F
 
 from keyset.functions import text, zipf
 from keyset.operators import index as ix
-from keyset.plans.common import NS, P, QUERY_CTES, Entry, ctes, levels, params_for, queries_for, runs_for, table
-from keyset.plans.methods import LONG, OVER, TOK, answers, found, longs
+from keyset.plans.common import P, QUERY_CTES, Entry, ctes, found_keys, levels, params_for, queries_for, table
+from keyset.plans.methods import LONG, OVER, TOK, answers, central, found, longs
 
 Q: dict[str, Entry] = {}
 
@@ -62,7 +62,7 @@ def w06(spark, d):
 def w07(spark, d):
     lv, q = levels(spark, d, "sweep"), queries_for(spark, d)
     n = q.agg(F.count(F.lit(1)).alias("q"))
-    ours = ix.lattice(q, lv).join(F.broadcast(lv.runs), "run").groupBy("run", "n_peers", "df_max").agg(F.sum(F.least("df", "df_max")).alias("n"))
+    ours = found_keys(spark, d, "sweep").join(F.broadcast(lv.runs), "run").groupBy("run", "n_peers", "df_max").agg(F.sum(F.least("df", "df_max")).alias("n"))
     theirs = q.select(F.explode("terms").alias("term")).join(lv.vocab, "term").groupBy("run").agg(F.sum("df").alias("t"))
     return longs(ours.join(theirs, "run").crossJoin(n).select("n_peers", "df_max", F.round(F.col("n") / F.col("q"), 6).alias("key_set"), F.round(F.col("t") / F.col("q"), 6).alias("term_index")))
 
@@ -70,7 +70,7 @@ def w07(spark, d):
 @put("w08_top20_overlap", ctes("sweep") + QUERY_CTES + f", ov as ({OVER}) select n_peers::bigint as n_peers, df_max::bigint as df_max, round(overlap, 6) as overlap from ov join runs using (run)")
 def w08(spark, d):
     lv = levels(spark, d, "sweep")
-    o = ix.overlap(answers(spark, d, "sweep"), ix.central(queries_for(spark, d), lv))
+    o = ix.overlap(answers(spark, d, "sweep"), central(spark, d, "sweep"))
     return longs(o.join(F.broadcast(lv.runs), "run").select("n_peers", "df_max", F.round("overlap", 6).alias("overlap")))
 
 
@@ -109,9 +109,9 @@ def w13(spark, d):
 @put("w15_threshold_tradeoff", ctes("thresholds") + QUERY_CTES + f", ov as ({OVER}) select df_max::bigint as df_max, round(overlap, 6) as overlap, (select cast(sum(n) as bigint) from ks where ks.run = runs.run) as stored, (select cast(sum(n) as bigint) from found where found.run = runs.run) as retrieved from ov join runs using (run)")
 def w15(spark, d):
     lv = levels(spark, d, "thresholds")
-    o = ix.overlap(answers(spark, d, "thresholds"), ix.central(queries_for(spark, d), lv))
+    o = ix.overlap(answers(spark, d, "thresholds"), central(spark, d, "thresholds"))
     s = ix.stored(lv).groupBy("run").agg(F.sum("n").alias("stored"))
-    r = ix.lattice(queries_for(spark, d), lv).join(F.broadcast(lv.runs), "run").groupBy("run").agg(F.sum(F.least("df", "df_max")).alias("retrieved"))
+    r = found_keys(spark, d, "thresholds").join(F.broadcast(lv.runs), "run").groupBy("run").agg(F.sum(F.least("df", "df_max")).alias("retrieved"))
     return longs(o.join(s, "run").join(r, "run").join(F.broadcast(lv.runs), "run").select("df_max", F.round("overlap", 6).alias("overlap"), "stored", "retrieved"))
 
 
@@ -129,5 +129,3 @@ def w19(spark, d):
 def w21(spark, d):
     return table(spark, d, "events").groupBy(F.date_trunc("day", "ts").cast("timestamp_ntz").alias("day")).agg(F.count(F.lit(1)).alias("queries"), F.countDistinct("user_id").alias("users"))
 
-
-_ = NS, runs_for
