@@ -129,3 +129,20 @@ def expanded(marks: DataFrame, window: int, wide: Broadcast | None = None) -> Da
                 first = last
 
     return marks.select("run", "doc_id", "peer_id", "pos", "num").mapInArrow(run, schema)
+
+
+def pair_counts(marks: DataFrame, window: int) -> DataFrame:
+    """(run, code, n): how often two terms share a window, summed inside a batch."""
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for b in batches:
+            runs, sizes = b.column("run").to_numpy(), np.diff(b.column("pos").offsets.to_numpy())
+            pos, num = (b.column(c).flatten().to_numpy().astype(np.int64) for c in ("pos", "num"))
+            m = Marks(np.repeat(np.arange(len(sizes)), sizes), pos, num, window)
+            for one in np.unique(runs):
+                mine = np.repeat(runs == one, sizes)
+                found = [m.codes(at, d) for d in m.steps() if len(at := np.flatnonzero(m.step(d) & mine[: len(mine) - d]))]
+                code, n = np.unique(np.concatenate(found) if found else np.zeros(0, np.int64), return_counts=True)
+                yield pa.RecordBatch.from_arrays([pa.array(np.full(len(code), one, np.int32)), pa.array(code), pa.array(n.astype(np.int64))], names=["run", "code", "n"])
+
+    return marks.select("run", "pos", "num").mapInArrow(run, "run int, code long, n long")

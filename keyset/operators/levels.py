@@ -32,6 +32,8 @@ class Part:
     docs: DataFrame
     names: DataFrame | None = None
     by: tuple[str, ...] = ("key",)
+    #: The broad occurrences that keys of two terms are made of: (run, doc_id, peer_id, pos, num).
+    marks: DataFrame | None = None
 
     def rows(self, wanted: DataFrame | None = None) -> DataFrame:
         """(run, size, key, doc_id, peer_id), of the wanted (run, key) only where these are given."""
@@ -193,7 +195,7 @@ def build(docs: DataFrame, runs: DataFrame, p: IndexParams, numbers: DataFrame |
         named = freq.join(numbers.toDF("x", "first"), low == F.col("first")).join(numbers.toDF("y", "second"), high == F.col("second"))
         named = stage(named.select("run", "code", "df", "class", F.concat_ws(" ", F.least("x", "y"), F.greatest("x", "y")).alias("key")), "pairs")
         all_keys.append(named.select("run", "key", F.lit(2).alias("size"), "df", "class"))
-        parts.append(Part(2, docs2, named.select("run", "code", "key"), ("code",)))
+        parts.append(Part(2, docs2, named.select("run", "code", "key"), ("code",), restricted))
         wide = freq.where("class = 'broad'").select("run", "code")
         if limit == 3 and wide.count() <= WIDE_AT_MOST:
             _triples(restricted, wide, numbers, runs, p, all_keys, parts)

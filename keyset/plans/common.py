@@ -147,11 +147,14 @@ def values(runs: Runs) -> str:
     return ", ".join(f"({r}, {n}, {d}, {f})" for r, n, d, f in runs)
 
 
-def ctes(kind: str = "one", window: int = P.window, s_max: int = 3, extra: str = "") -> str:
+TOKENS = "select doc_id, regexp_extract_all(lower(text), '[\\p{L}\\p{N}]+') as l from documents"
+
+
+def ctes(kind: str = "one", window: int = P.window, s_max: int = 3, extra: str = "", source: str = TOKENS) -> str:
     """WITH clause by the definitions: windows as joins at every distance, classes by counting."""
     return f"""with runs(run, n_peers, df_max, f_very) as (values {values(runs_for(kind, P))}),
 occ0 as materialized (select r.run, d.doc_id, d.peer_id, unnest(d.l) as term, generate_subscripts(d.l, 1) as pos
-  from (select doc_id, least(doc_id // {P.docs_per_peer}, {P.n_peers - 1}) as peer_id, regexp_extract_all(lower(text), '[\\p{{L}}\\p{{N}}]+') as l from documents) d join runs r on d.peer_id < r.n_peers),
+  from (select doc_id, least(doc_id // {P.docs_per_peer}, {P.n_peers - 1}) as peer_id, l from ({source})) d join runs r on d.peer_id < r.n_peers),
 vf as materialized (select run, term from occ0 join runs using (run) group by run, term having count(*) > max(f_very)),
 occ as materialized (select run, doc_id, peer_id, term, row_number() over (partition by run, doc_id order by pos) - 1 as pos from occ0 anti join vf using (run, term)),
 vocab as materialized (select run, term, count(*) as cf, count(distinct doc_id) as df from occ group by run, term),

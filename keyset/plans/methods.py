@@ -230,11 +230,11 @@ for _by, _order in (("bm25", "score desc, doc_id"), ("tf", "tf desc, doc_id"), (
                                  ctes() + f" select key, doc_id, tf, place from (select p.key, doc_id, tf, df_max, row_number() over (partition by p.key order by {_order}) as place from post p join ks using (run, key) where class = 'broad') where place <= df_max")
 
 
-K14 = """, cand as materialized (select distinct f.query_id, f.key, qt.term from found f join qt using (query_id) where f.class = 'minimal' and f.size <= 2 and not list_contains(string_split(f.key, ' '), qt.term)),
-own as materialized (select distinct string_split(key, ' ')[1] as a, string_split(key, ' ')[-1] as b, term as c, key from cand),
+K14 = """, cnd as materialized (select distinct f.query_id, f.key, qt.term from found f join qt using (query_id) where f.class = 'minimal' and f.size <= 2 and not list_contains(string_split(f.key, ' '), qt.term)),
+own as materialized (select distinct string_split(key, ' ')[1] as a, string_split(key, ' ')[-1] as b, term as c, key from cnd),
 pl as materialized (select o.doc_id, o.pos, o.term from occ o semi join (select a as term from own union select b from own union select c from own) using (term)),
 hit as (select distinct key, c, x.doc_id from own join pl x on x.term = a join pl y on y.term = b and y.doc_id = x.doc_id join pl z on z.term = c and z.doc_id = x.doc_id where greatest(x.pos, y.pos, z.pos) - least(x.pos, y.pos, z.pos) < {window})
-select cand.query_id, cand.key, cand.term, count(hit.doc_id) as docs from cand left join hit on hit.key = cand.key and hit.c = cand.term group by all"""
+select cnd.query_id, cnd.key, cnd.term, count(hit.doc_id) as docs from cnd left join hit on hit.key = cnd.key and hit.c = cnd.term group by all"""
 
 
 @put("k14_refine", ctes() + QUERY_CTES + K14.format(window=P.window))

@@ -2,12 +2,17 @@
 
 from __future__ import annotations
 
+from pyspark.sql import Window
 from pyspark.sql import functions as F
 
 from keyset.functions import text, zipf
 from keyset.operators import index as ix
-from keyset.plans.common import P, QUERY_CTES, Entry, ctes, found_keys, levels, params_for, queries_for, table
-from keyset.plans.methods import LONG, OVER, TOK, answers, central, found, longs
+from keyset.operators.expand import pair_counts
+from keyset.operators.levels import build, doc_numbers, run_table
+from keyset.plans.common import QUERY_CTES, TOKENS, Entry, P, ctes, found_keys, levels, measured, params_for, queries_for, runs_for, table, words
+from keyset.plans.methods import LONG, OVER, RUNNING, TOK, answers, central, found, longs, running
+from keyset.plans.methods import Q as METHODS
+from keyset.shared import stage
 
 Q: dict[str, Entry] = {}
 
@@ -22,15 +27,18 @@ def put(name: str, sql: str | None):
 
 @put("w01_collection_stats", f"select count(distinct doc_id) as m, count(*) as d, count(*) / count(distinct doc_id) as avg_words, count(distinct term) as distinct_terms from {TOK}")
 def w01(spark, d):
-    occ = text.tokens(table(spark, d, "documents"))
-    per_term = occ.groupBy("doc_id", "term").agg(F.count(F.lit(1)).alias("n"))
-    return per_term.agg(F.countDistinct("doc_id").alias("m"), F.sum("n").alias("d"), (F.sum("n") / F.countDistinct("doc_id")).alias("avg_words"), F.countDistinct("term").alias("distinct_terms"))
+    w = words(spark, d).where("size(terms) > 0")
+    sizes = w.agg(F.count(F.lit(1)).alias("m"), F.sum(F.size("terms")).alias("d"))
+    terms = w.select(F.explode(F.array_distinct("terms")).alias("term")).distinct().agg(F.count(F.lit(1)).alias("distinct_terms"))
+    return sizes.crossJoin(terms).select("m", "d", (F.col("d") / F.col("m")).alias("avg_words"), "distinct_terms")
 
 
-@put("w02_parameters", f"select * from (values ('df_max', {P.df_max}::bigint), ('f_very', {P.f_very}), ('window', {P.window}), ('s_max', 3), ('docs_per_peer', {P.docs_per_peer})) v(name, value)")
+@put("w02_parameters", f"select * from (values ('df_max', {P.df_max}::bigint), ('f_very', {P.f_very}), ('window', {P.window}), ('s_max', 3), ('docs_per_peer', {P.docs_per_peer})) v(name, value) union all select 'words_of_peer_' || least(doc_id // {P.docs_per_peer}, {P.n_peers - 1}), count(*) from {TOK} group by 1")
 def w02(spark, d):
     p = params_for(spark, d)
-    return spark.createDataFrame([("df_max", p.df_max), ("f_very", p.f_very), ("window", p.window), ("s_max", 3), ("docs_per_peer", p.docs_per_peer)], "name string, value long")
+    given = spark.createDataFrame([("df_max", p.df_max), ("f_very", p.f_very), ("window", p.window), ("s_max", 3), ("docs_per_peer", p.docs_per_peer)], "name string, value long")
+    peer = F.least(F.floor(F.col("doc_id") / p.docs_per_peer), F.lit(p.n_peers - 1)).cast("string")
+    return given.unionByName(words(spark, d).groupBy(F.concat(F.lit("words_of_peer_"), peer).alias("name")).agg(F.sum(F.size("terms")).cast(LONG).alias("value")))
 
 
 @put("w03_stored_per_peer", ctes("sweep") + " select n_peers::bigint as n_peers, df_max::bigint as df_max, round(s / n_peers, 6) as key_set, round(t / n_peers, 6) as term_index from (select run, sum(n) as s from ks group by run) join (select run, sum(df) as t from vocab group by run) using (run) join runs using (run)")
@@ -77,11 +85,26 @@ def w08(spark, d):
 POINTS = (653_546, 10_000_000, 1_000_000_000)
 
 
-@put("w09_monthly_traffic", f"select m as docs, m * 130.0::double + 1.5e6 * 0.148 * m as term_index, m * 5290.0::double + 1.5e6 * 2535 as key_set, round((m * 130.0 + 1.5e6 * 0.148 * m) / (m * 5290.0 + 1.5e6 * 2535), 3)::double as ratio from (values {', '.join(f'({x}::bigint)' for x in POINTS)}) v(m)")
+W09 = """, mine as (select (select sum(df) from vocab) / (select m from co) as t, (select sum(n) from ks) / (select m from co) as k,
+ (select avg(x) from (select sum(df) as x from qt join vocab using (term) group by query_id)) / (select m from co) as slope, (select avg(x) from (select sum(n) as x from found group by query_id)) as flat),
+c as (select 'printed' as source, 130.0::double as t, 5290.0::double as k, 0.148::double as slope, 2535.0::double as flat union all select 'measured', t, k, slope, flat from mine)
+select m as docs, source, round(m * t + 1.5e6 * slope * m, 3) as term_index, round(m * k + 1.5e6 * flat, 3) as key_set, round((m * t + 1.5e6 * slope * m) / (m * k + 1.5e6 * flat), 6) as ratio from c, (values """
+
+
+@put("w09_monthly_traffic", ctes() + QUERY_CTES + W09 + ", ".join(f"({x}::bigint)" for x in POINTS) + ") v(m)")
 def w09(spark, d):
-    m = spark.createDataFrame([(x,) for x in POINTS], "docs long")
-    t, k = zipf.monthly(F.col("docs"), "term"), zipf.monthly(F.col("docs"), "key")
-    return m.select("docs", t.alias("term_index"), k.alias("key_set"), F.round(t / k, 3).alias("ratio"))
+    """The printed coefficients, and those of this collection: stored postings a document, retrieved postings a query."""
+    lv, f = levels(spark, d), found_keys(spark, d)
+    docs = ix.collection(lv).agg(F.max("m").alias("m"))
+    stored = ix.stored(lv).agg(F.sum("n").alias("s")).crossJoin(lv.vocab.agg(F.sum("df").alias("i")))
+    per = lambda t, c, name: t.groupBy("query_id").agg(F.sum(c).alias("x")).agg(F.avg("x").alias(name))
+    flat = per(f, F.least("df", F.lit(params_for(spark, d).df_max)), "flat")
+    slope = per(queries_for(spark, d).select("query_id", F.explode("terms").alias("term")).join(lv.vocab, "term"), "df", "retrieved")
+    mine = docs.crossJoin(stored).crossJoin(flat).crossJoin(slope).select(F.lit("measured").alias("source"), (F.col("i") / F.col("m")).alias("t"), (F.col("s") / F.col("m")).alias("k"), (F.col("retrieved") / F.col("m")).alias("slope"), "flat")
+    both = spark.createDataFrame([("printed", 130.0, 5290.0, 0.148, 2535.0)], "source string, t double, k double, slope double, flat double").unionByName(mine)
+    rows = both.crossJoin(spark.createDataFrame([(x,) for x in POINTS], "docs long"))
+    t, k = F.col("docs") * F.col("t") + F.col("slope") * 1.5e6 * F.col("docs"), F.col("docs") * F.col("k") + F.col("flat") * 1.5e6
+    return rows.select("docs", "source", F.round(t, 3).alias("term_index"), F.round(k, 3).alias("key_set"), F.round(t / k, 6).alias("ratio"))
 
 
 @put("w11_list_lengths", ctes() + " select 'key set' as approach, count(*) as n_lists, max(n)::bigint as longest, round(avg(n), 6) as mean from ks union all select 'term index', count(*), max(df), round(avg(df), 6) from vocab")
@@ -91,12 +114,23 @@ def w11(spark, d):
     return row(ix.stored(lv), "n", "key set").unionByName(row(lv.vocab, "df", "term index"))
 
 
-@put("w12_predicted_vs_measured", ctes("peers") + " select cast(size as bigint) as size, round(sum(n) / (select count(*) from occ), 6) as measured, case size when 1 then 1.0::double when 2 then 0.64 * 19 else round(pow(0.257, 2) * 171, 6) end as predicted from local group by size")
+W12 = f""", f as (select size, df, rank() over (partition by size order by df desc) as rank from ks), fit as (select size, -regr_slope(ln(df), ln(rank)) as a from f group by size),
+pf as (select size, (1 - pow({P.f_rare} / {P.f_very}, (a - 1) / a)) / (1 - pow(1.0 / {P.f_very}, (a - 1) / a)) as p from fit)
+select cast(l.size as bigint) as size, round(sum(n) / (select count(*) from occ), 6) as measured, case l.size when 1 then 1.0::double when 2 then round((select p * p from pf where size = 1) * {P.window - 1}, 6) else round((select p * p from pf where size = 2) * {(P.window - 1) * (P.window - 2) // 2}, 6) end as predicted from local l group by l.size"""
+
+
+@put("w12_predicted_vs_measured", ctes("peers") + W12)
 def w12(spark, d):
-    lv = levels(spark, d, "peers")
-    bound = F.when(F.col("size") == 1, 1.0).when(F.col("size") == 2, F.round(zipf.index_ratio(2, 20, 0.8), 6)).otherwise(F.round(zipf.index_ratio(3, 20, 0.257), 6))
-    rows = ix.inserted(lv).groupBy("size").agg(F.sum("n").alias("n")).crossJoin(lv.occ.agg(F.count(F.lit(1)).alias("d")))
-    return longs(rows.select("size", F.round(F.col("n") / F.col("d"), 6).alias("measured"), bound.alias("predicted")))
+    """Inserted postings for each occurrence, by size, and the bound with the exponents fitted on the size before."""
+    lv, p = levels(spark, d, "peers"), params_for(spark, d)
+    bound = None
+    for size in (1, 2):
+        g = (F.col("a") - 1) / F.col("a")
+        share = (1 - F.pow(F.lit(p.f_rare / p.f_very), g)) / (1 - F.pow(F.lit(1.0 / p.f_very), g))
+        one = zipf.fit(lv.keys.where(F.col("size") == size), "df").select(F.lit(size + 1).alias("size"), F.round(zipf.index_ratio(size + 1, p.window, share), 6).alias("predicted"))
+        bound = one if bound is None else bound.unionByName(one)
+    rows = ix.inserted(lv).groupBy("size").agg(F.sum("n").alias("n")).crossJoin(lv.arr.agg(F.sum(F.size("terms")).alias("d")))
+    return longs(rows.join(F.broadcast(bound), "size", "left").select("size", F.round(F.col("n") / F.col("d"), 6).alias("measured"), F.coalesce("predicted", F.lit(1.0)).alias("predicted")))
 
 
 @put("w13_keys_per_query", ctes() + QUERY_CTES + " select q, round(avg(k), 6) as measured, (q + q * (q - 1) / 2 + q * (q - 1) * (q - 2) / 6)::double as bound from (select query_id, count(distinct term) as q from qt group by query_id) join (select query_id, count(*) as k from found group by query_id) using (query_id) group by q")
@@ -115,17 +149,163 @@ def w15(spark, d):
     return longs(o.join(s, "run").join(r, "run").join(F.broadcast(lv.runs), "run").select("df_max", F.round("overlap", 6).alias("overlap"), "stored", "retrieved"))
 
 
-BASKET = "with o as materialized (select l_orderkey as doc_id, l_partkey as term from lineitem group by all), v as (select term from o group by term having count(*) > 20), s as materialized (select o.* from o semi join v using (term)), p as (select x.term as a, y.term as b, count(*) as df from s x join s y using (doc_id) where x.term < y.term group by all) "
+STRIP = (r"regexp_replace(regexp_replace(regexp_replace(html, '(?s)<!--.*?-->', ' '), '(?s)<(script|style)[^>]*>.*?</(script|style)>', ' '), '<[^>]*>', ' ')",
+         r"regexp_replace(regexp_replace(regexp_replace(html, '(?s)<!--.*?-->', ' ', 'g'), '(?s)<(script|style)[^>]*>.*?</(script|style)>', ' ', 'g'), '<[^>]*>', ' ', 'g')")
+#: Other collections as (doc_id, list of items in order): in SQL and, below, in Spark.
+ITEMS = {
+    "baskets": "select l_orderkey as doc_id, list(cast(l_partkey as varchar) order by l_linenumber, l_partkey, l_suppkey) as l from lineitem group by l_orderkey",
+    "parts": "select p_partkey as doc_id, string_split(lower(p_name || ' ' || p_brand || ' ' || p_type), ' ') as l from part",
+    "pages": f"select page_id as doc_id, regexp_extract_all(lower({STRIP[1]}), '[\\p{{L}}\\p{{N}}]+') as l from pages",
+    "chats": "select conv_id as doc_id, regexp_extract_all(lower(string_agg(text, ' ' order by turn)), '[\\p{L}\\p{N}]+') as l from conversations group by conv_id",
+}
 
 
-@put("w19_baskets", BASKET + "select a, b, df from p where df > 1")
-def w19(spark, d):
-    o = table(spark, d, "lineitem").select(F.col("l_orderkey").alias("doc_id"), F.col("l_partkey").alias("term")).distinct()
-    s = o.join(o.groupBy("term").count().where("count > 20").select("term"), "term", "left_semi")
-    return s.toDF("a", "doc_id").join(s.toDF("b", "doc_id"), "doc_id").where("a < b").groupBy("a", "b").agg(F.count(F.lit(1)).alias("df")).where("df > 1")
+def items(spark, d, name):
+    """(doc_id, terms) of another collection than the documents."""
+    if name == "baskets":
+        rows = F.array_sort(F.collect_list(F.struct("l_linenumber", "l_partkey", "l_suppkey")))
+        return table(spark, d, "lineitem").groupBy(F.col("l_orderkey").alias("doc_id")).agg(F.transform(rows, lambda x: x["l_partkey"].cast("string")).alias("terms"))
+    if name == "parts":
+        return table(spark, d, "part").select(F.col("p_partkey").alias("doc_id"), F.split(F.lower(F.concat_ws(" ", "p_name", "p_brand", "p_type")), " ").alias("terms"))
+    if name == "pages":
+        return table(spark, d, "pages").select(F.col("page_id").alias("doc_id"), text.terms(F.expr(STRIP[0])).alias("terms"))
+    turns = F.array_sort(F.collect_list(F.struct("turn", "text")))
+    return table(spark, d, "conversations").groupBy(F.col("conv_id").alias("doc_id")).agg(text.terms(F.concat_ws(" ", F.transform(turns, lambda x: x["text"]))).alias("terms"))
 
 
-@put("w21_query_load", "select date_trunc('day', ts) as day, count(*) as queries, count(distinct user_id) as users from events group by 1")
-def w21(spark, d):
-    return table(spark, d, "events").groupBy(F.date_trunc("day", "ts").cast("timestamp_ntz").alias("day")).agg(F.count(F.lit(1)).alias("queries"), F.countDistinct("user_id").alias("users"))
+def built(spark, docs, p):
+    """One index over all of ``docs`` (doc_id, terms)."""
+    return build(stage(docs, "items"), run_table(spark, runs_for("one", p)), p)
+
+
+def by_class(lv):
+    return longs(lv.keys.groupBy("size", "class").agg(F.count(F.lit(1)).alias("keys"), F.sum(F.least("df", F.lit(lv.params.df_max))).alias("postings")))
+
+
+BY_CLASS = " select size, class, count(*) as keys, cast(sum(n) as bigint) as postings from ks group by size, class"
+for _name in ITEMS:
+    Q[f"w19_{_name}"] = (lambda spark, d, name=_name: by_class(built(spark, items(spark, d, name), params_for(spark, d))), ctes(source=ITEMS[_name]) + BY_CLASS)
+
+
+def by_language(spark, d):
+    """An index for each language, with the thresholds of the whole collection."""
+    docs, p, out = table(spark, d, "documents"), params_for(spark, d), None
+    for lang in text.LANGUAGES:
+        one = by_class(built(spark, docs.where(F.col("lang") == lang).select("doc_id", text.terms(F.col("text")).alias("terms")), p)).withColumn("lang", F.lit(lang))
+        out = one if out is None else out.unionByName(one)
+    return out
+
+
+Q["w18_by_language"] = (by_language, " union all ".join(f"select '{x}' as lang, * from ({ctes(source=TOKENS + f' where lang = {chr(39)}{x}{chr(39)}')}{BY_CLASS})" for x in text.LANGUAGES))
+
+
+def context_sweep(spark, d):
+    """Keys of two terms and their postings by window and by context."""
+    out = None
+    for w in (5, 10, 20, 40):
+        lv = build(words(spark, d), run_table(spark, runs_for("one", params_for(spark, d))), params_for(spark, d).but(window=w, s_max=2))
+        one = lv.documents_of(sizes=(2,)).agg(F.lit(f"sliding {w}").alias("context"), F.countDistinct("key").alias("keys"), F.count(F.lit(1)).alias("rows"))
+        out = one if out is None else out.unionByName(one)
+    for name in ("k3a_block", "k3b_sentence", "k3c_paragraph", "k3d_document"):
+        out = out.unionByName(METHODS[name][0](spark, d).select(F.lit(name[4:]).alias("context"), F.col("n_keys").alias("keys"), F.col("n_rows").alias("rows")))
+    return out
+
+
+Q["w17_context_sweep"] = (context_sweep, " union all ".join([f"select 'sliding {w}' as context, count(distinct key) as keys, count(*) as rows from ({ctes('one', w, 2)} select key from d2)" for w in (5, 10, 20, 40)] + [f"select '{n[4:]}', n_keys, n_rows from ({METHODS[n][1]})" for n in ("k3a_block", "k3b_sentence", "k3c_paragraph", "k3d_document")]))
+
+WIDE_WINDOW = 1 << 20
+
 
+@put("k3e_window_over_documents", METHODS["k3d_document"][1])
+def k3e(spark, d):
+    """A window longer than every document gives the keys of the whole-document context."""
+    lv = build(words(spark, d), run_table(spark, runs_for("one", params_for(spark, d))), params_for(spark, d).but(window=WIDE_WINDOW, s_max=2))
+    df = lv.documents_of(sizes=(2,)).groupBy("key").agg(F.count(F.lit(1)).alias("df"))
+    return df.agg(F.count(F.lit(1)).alias("n_keys"), F.sum("df").alias("n_rows"), F.max("df").alias("most"))
+
+
+FILTERS = {"none": (99, 99, False), "size": (2, 99, False), "proximity": (99, 2, False), "redundancy": (99, 99, True), "all": (2, 2, True)}
+PART_DF_MAX = 60
+
+
+@put("w16_filter_ablation", f"""with m as (select doc_id, l as t, unnest(range(1, 1 << len(l)::int)) as mask from ({ITEMS['parts']}) where len(l) = len(list_distinct(l))),
+k as materialized (select doc_id, list_sort(list_filter(t, lambda x, i: (mask >> (i - 1)) & 1 = 1)) as w, floor(log2(mask))::bigint - floor(log2(mask & -mask))::bigint as span from m),
+f as materialized (select w, count(*) as df from k group by w), sub as materialized (select w, list_filter(w, lambda x, i: i <> j) as p from (select w, unnest(range(1, len(w) + 1)) as j from f where len(w) > 1)),
+bad as materialized (select distinct sub.w from sub join f on f.w = sub.p where f.df <= {PART_DF_MAX}),
+c(name, size, near, minimal) as (values ('none', 99, 99, false), ('size', 2, 99, false), ('proximity', 99, 2, false), ('redundancy', 99, 99, true), ('all', 2, 2, true))
+select name, count(distinct k.w) as keys, count(*) as rows from c join k on len(k.w) <= c.size and k.span <= c.near left join bad on bad.w = k.w where not (c.minimal and bad.w is not null) group by name""")
+def w16(spark, d):
+    """Keys and postings of the parts' words without the filters, with one of them, with all (size 2, words at most 2 apart)."""
+    t = items(spark, d, "parts").where("size(terms) = size(array_distinct(terms))")
+    m = t.withColumn("mask", F.explode(F.sequence(F.lit(1), (F.shiftleft(F.lit(1), F.size("terms")) - 1).cast("int"))))
+    high, low = F.floor(F.log2("mask")), F.floor(F.log2(F.col("mask").bitwiseAND(-F.col("mask"))))
+    k = stage(m.select("doc_id", F.array_sort(F.filter("terms", lambda x, i: F.col("mask").bitwiseAND(F.pow(F.lit(2.0), i).cast("int")) > 0)).alias("w"), (high - low).alias("span")), "subsets")
+    f = k.groupBy("w").agg(F.count(F.lit(1)).alias("df"))
+    sub = f.where("size(w) > 1").select("w", F.explode(F.transform("w", lambda gone: F.filter("w", lambda x: x != gone))).alias("p"))
+    bad = sub.join(f.withColumnRenamed("w", "p"), "p").where(F.col("df") <= PART_DF_MAX).select("w").distinct().withColumn("bad", F.lit(True))
+    marked, out = k.join(bad, "w", "left"), None
+    for name, (size, near, minimal) in FILTERS.items():
+        rows = marked.where((F.size("w") <= size) & (F.col("span") <= near) & (F.col("bad").isNull() if minimal else F.lit(True)))
+        one = rows.agg(F.lit(name).alias("name"), F.countDistinct("w").alias("keys"), F.count(F.lit(1)).alias("rows"))
+        out = one if out is None else out.unionByName(one)
+    return out
+
+
+@put("w06b_known_item", ctes() + ", w as (select item_id, unnest(regexp_extract_all(lower(text), '[\\p{L}\\p{N}]+')) as term from benchmark), r as (select item_id, term, row_number() over (partition by item_id order by df, term) as n from (select distinct item_id, term from w) join vocab using (term) semi join b1 using (term)) select item_id, array_to_string(list(term order by term), ' ') as terms, count(*) as n_terms from r where n <= 3 group by item_id")
+def w06b(spark, d):
+    """Known-item queries: the three rarest broad terms of each benchmark item."""
+    lv = levels(spark, d)
+    broad = lv.keys.where("size = 1 and class = 'broad'").select(F.col("key").alias("term"), "df")
+    own = table(spark, d, "benchmark").select("item_id", F.explode(F.array_distinct(text.terms(F.col("text")))).alias("term")).join(broad, "term")
+    rare = own.withColumn("n", F.row_number().over(Window.partitionBy("item_id").orderBy("df", "term"))).where("n <= 3")
+    return rare.groupBy("item_id").agg(F.concat_ws(" ", F.array_sort(F.collect_list("term"))).alias("terms"), F.count(F.lit(1)).alias("n_terms"))
+
+
+W10 = f"with r as materialized ({'select * from ' + RUNNING}), p(l) as (select (count(*) // 2)::bigint from r union all select count(*) from r), f as (select l0 as l, term, count(*) as cf from (select p.l as l0, r.term from r join p on r.l <= p.l) group by all), k as (select l, cf, rank() over (partition by l order by cf desc) as rank from f), s as (select l, -regr_slope(ln(cf), ln(rank)) as a, exp(regr_intercept(ln(cf), ln(rank))) as c, max(cf) as most from k group by l)"
+
+
+@put("w10_zipf_two_samples", W10 + f" select l, round(a, 6) as a, most, round(pow(c / {P.f_very}, 1 / a), 4) as rank_very, round(pow(c / {P.f_rare}, 1 / a), 4) as rank_rare from s")
+def w10(spark, d):
+    """The power law of half the collection and of all of it, with the ranks at which terms turn very frequent and rare."""
+    p, total = params_for(spark, d), measured(spark, d)["occurrences"]
+    occ, out = stage(running(spark, d), "running"), None
+    for l in (total // 2, total):
+        cf = occ.where(F.col("l") <= l).groupBy("term").agg(F.count(F.lit(1)).alias("cf"))
+        at = lambda f: F.round(F.pow(F.col("c") / f, 1 / F.col("a")), 4)
+        one = zipf.fit(cf).crossJoin(cf.agg(F.max("cf").alias("most"))).select(F.lit(l).cast(LONG).alias("l"), F.round("a", 6).alias("a"), "most", at(p.f_very).alias("rank_very"), at(p.f_rare).alias("rank_rare"))
+        out = one if out is None else out.unionByName(one)
+    return out
+
+
+@put("w14_single_term_queries", ctes() + QUERY_CTES + " select count(*) as queries, max(n)::bigint as most, count(*) filter (where n > df_max) as above, max(df) as longest_list from (select distinct term from qt) q join ks on ks.key = q.term and ks.size = 1")
+def w14(spark, d):
+    """Every query term as a query of its own: what is fetched stays within df_max, however long the term's list is."""
+    q = queries_for(spark, d).select(F.explode("terms").alias("key")).distinct()
+    rows = q.join(ix.stored(levels(spark, d)).where("size = 1"), "key")
+    return rows.agg(F.count(F.lit(1)).alias("queries"), F.max("n").cast(LONG).alias("most"), F.count(F.when(F.col("n") > F.col("df_max"), 1)).alias("above"), F.max("df").alias("longest_list"))
+
+
+@put("k4_pair_occurrences", ctes() + " select key, count(distinct doc_id) as df, cf from (select key, doc_id, count(*) over (partition by key) as cf from an) group by key, cf")
+def k4(spark, d):
+    """How often two terms share a window, beside the number of documents."""
+    lv = levels(spark, d)
+    two = lv.parts[1]
+    counts = pair_counts(two.marks, lv.params.window).groupBy("run", "code").agg(F.sum("n").alias("cf"))
+    df = two.docs.groupBy("run", "code").agg(F.count(F.lit(1)).alias("df"))
+    return counts.join(df, ["run", "code"]).join(two.names, ["run", "code"]).select("key", "df", "cf")
+
+
+W21 = """, qn as (select query_id, row_number() over (order by query_id) - 1 as number from (select distinct query_id from qt)), ours_n as (select query_id, cast(sum(n) as bigint) as k from found group by query_id), theirs_n as (select query_id, cast(sum(df) as bigint) as t from qt join vocab using (term) group by query_id)
+select strftime(ts, '%Y-%m-%d') as day, count(*) as queries, cast(sum(k) as bigint) as key_set, cast(sum(t) as bigint) as term_index from events e join qn on qn.number = e.event_id % (select count(*) from qn) join ours_n using (query_id) join theirs_n using (query_id) group by 1"""
+
+
+@put("w21_query_load", ctes() + QUERY_CTES + W21)
+def w21(spark, d):
+    """Every event sends a query: postings that travel each day, by approach."""
+    q = queries_for(spark, d)
+    numbers = doc_numbers(q.select(F.col("query_id").alias("doc_id"))).select(F.col("doc_id").alias("query_id"), "number")
+    ours = found_keys(spark, d).groupBy("query_id").agg(F.sum(F.least("df", F.lit(params_for(spark, d).df_max))).alias("k"))
+    theirs = q.select("query_id", F.explode("terms").alias("term")).join(levels(spark, d).vocab, "term").groupBy("query_id").agg(F.sum("df").alias("t"))
+    sent = table(spark, d, "events").select(F.date_format(F.col("ts").cast("timestamp"), "yyyy-MM-dd").alias("day"), F.pmod("event_id", F.lit(max(1, q.count()))).alias("number"))
+    rows = sent.join(numbers, "number").join(ours, "query_id").join(theirs, "query_id")
+    return longs(rows.groupBy("day").agg(F.count(F.lit(1)).alias("queries"), F.sum("k").alias("key_set"), F.sum("t").alias("term_index")))
