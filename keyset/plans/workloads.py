@@ -237,7 +237,7 @@ select name, count(distinct k.w) as keys, count(*) as rows from c join k on len(
 def w16(spark, d):
     """Keys and postings of the parts' words without the filters, with one of them, with all (size 2, words at most 2 apart)."""
     t = items(spark, d, "parts").where("size(terms) = size(array_distinct(terms))")
-    m = t.withColumn("mask", F.explode(F.sequence(F.lit(1), (F.shiftleft(F.lit(1), F.size("terms")) - 1).cast("int"))))
+    m = t.withColumn("mask", F.explode(F.sequence(F.lit(1), F.expr("shiftleft(1, size(terms)) - 1"))))
     high, low = F.floor(F.log2("mask")), F.floor(F.log2(F.col("mask").bitwiseAND(-F.col("mask"))))
     k = stage(m.select("doc_id", F.array_sort(F.filter("terms", lambda x, i: F.col("mask").bitwiseAND(F.pow(F.lit(2.0), i).cast("int")) > 0)).alias("w"), (high - low).alias("span")), "subsets")
     f = k.groupBy("w").agg(F.count(F.lit(1)).alias("df"))
