@@ -17,7 +17,6 @@ class IndexParams:
     s_max: int | None = 3
     n_peers: int = 28
     docs_per_peer: int = 35
-    context: str = "sliding"  # sliding, block, sentence, paragraph, document
     truncate_by: str = "bm25"  # bm25, tf, doc_id
     k1: float = 1.2
     b: float = 0.75

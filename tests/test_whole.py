@@ -44,7 +44,8 @@ def test_contexts_read_every_document(spark, tmp_path, monkeypatch, name):
 @pytest.mark.parametrize("first, step", [(0, 1), (5_000_000, 7)])
 def test_peers_share_every_document(spark, tmp_path, first, step):
     spark.createDataFrame([(first + step * i, f"w{i} w{i % 3}") for i in range(1_000)], "doc_id long, text string").write.parquet(f"{tmp_path}/documents.parquet")
-    docs = common.levels(spark, str(tmp_path), "sweep").doc_keys.where("size = 1").groupBy("run").agg(F.countDistinct("doc_id").alias("docs"), F.countDistinct("peer_id").alias("peers"), F.max("peer_id").alias("last"))
+    # documents, not keys: the three texts that only have very frequent words have no key
+    docs = common.levels(spark, str(tmp_path), "sweep").arr.groupBy("run").agg(F.countDistinct("doc_id").alias("docs"), F.countDistinct("peer_id").alias("peers"), F.max("peer_id").alias("last"))
     got = {r["run"]: (r["docs"], r["peers"], r["last"]) for r in docs.collect()}
     assert [got[2 * i] for i in range(7)] == [(35 * n, n, n - 1) for n in common.NS[:-1]] + [(1_000, 28, 27)]
     assert [got[2 * i + 1] for i in range(7)] == [got[2 * i] for i in range(7)]
