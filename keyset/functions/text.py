@@ -27,7 +27,17 @@ LANGUAGES = {"en": "english", "de": "german", "fr": "french", "es": "spanish"}
 
 
 def stop_words(languages: tuple[str, ...] = tuple(LANGUAGES)) -> dict[str, frozenset[str]]:
-    """Spark's own lists of function words, by language code."""
+    """Spark's own lists of function words, by language code; read from its files, or by its API where these are elsewhere."""
+    import glob
+    import os
+    import zipfile
+
+    import pyspark
+
+    home = os.environ.get("SPARK_HOME") or os.path.dirname(pyspark.__file__)
+    for jar in glob.glob(os.path.join(home, "jars", "spark-mllib_*.jar")):
+        with zipfile.ZipFile(jar) as z:
+            return {code: frozenset(z.read(f"org/apache/spark/ml/feature/stopwords/{LANGUAGES[code]}.txt").decode().lower().split()) for code in languages}
     from pyspark.ml.feature import StopWordsRemover
 
     return {code: frozenset(w.lower() for w in StopWordsRemover.loadDefaultStopWords(LANGUAGES[code])) for code in languages}
