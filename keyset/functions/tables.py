@@ -11,18 +11,18 @@ import pyarrow.compute as pc
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 from pyspark.sql.functions import pandas_udf, udtf
+from pyspark.sql.types import DoubleType, LongType, StringType, StructField, StructType
 
 from keyset.functions import text
-from keyset.functions.stem import stem
 
 
-@pandas_udf("double")
+@pandas_udf(DoubleType())
 def top_three(values: pd.Series) -> float:
     """Sum of the three largest values of a group."""
     return float(values.nlargest(3).sum())
 
 
-@udtf(returnType="key string, size long")
+@udtf(returnType=StructType([StructField("key", StringType()), StructField("size", LongType())]))
 class Combinations:
     """Every subset of up to s_max of a query's distinct terms, as sorted keys."""
 
@@ -35,6 +35,8 @@ class Combinations:
 
 def stems(spark: SparkSession, sf_dir: str) -> DataFrame:
     """Stems of the distinct words of the parts' names, joined back to the occurrences."""
+    from keyset.functions.stem import stem
+
     occ = spark.read.parquet(f"{sf_dir}/part.parquet").select("p_partkey", F.explode(F.split(F.lower("p_name"), " ")).alias("term"))
     return occ.join(occ.select("term").distinct().withColumn("stem", stem("term")), "term").groupBy("stem").agg(F.count(F.lit(1)).alias("n"))
 
