@@ -20,6 +20,7 @@ from pyspark.sql import functions as F
 from keyset.config import IndexParams, params_from
 from keyset.functions import text
 from keyset.operators import index as ix
+from keyset.operators.growth import ingest
 from keyset.operators.levels import RUNS, Levels, Part, build, run_table
 from keyset.shared import spread, stage
 
@@ -50,6 +51,12 @@ class KeySetIndex:
         runs = run_table(items.sparkSession, [(0, params.n_peers, params.df_max, params.f_very)])
         return cls(build(words, runs, params), tuple(stop), stem)
 
+    def add(self, docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", lang_col: str = "lang") -> KeySetIndex:
+        """The index with more documents, those of a new peer: only what they touch is made (operators/growth.py)."""
+        some = spread(docs.where(F.col(id_col).isNotNull()))
+        items = stage(text.prepared(some, self.stop, self.stem, id_col, text_col, lang_col), "items")
+        return KeySetIndex(ingest(self.levels, items).levels, self.stop, self.stem)
+
     def lists(self, keys: DataFrame | None = None) -> DataFrame:
         """(key, doc_id, score, place): the stored lists of all keys, or of the given (run, key); broad ones are cut by ``truncate_by``."""
         post = ix.postings(self.levels, tuple(p.size for p in self.levels.parts), wanted=keys)
@@ -77,13 +84,13 @@ class KeySetIndex:
     def save(self, path: str) -> None:
         """Tables below ``path``; a saved index is overwritten."""
         lv, spark = self.levels, self.levels.keys.sparkSession
-        for name in ("runs", "arr", "vocab", "keys"):
+        for name in ("runs", "arr", "vocab", "keys", "very", *(["numbers"] if lv.numbers is not None else [])):
             getattr(lv, name).write.mode("overwrite").parquet(f"{path}/{name}")
         for p in lv.parts:
             p.docs.write.mode("overwrite").parquet(f"{path}/docs-{p.size}")
             if p.names is not None:
                 p.names.write.mode("overwrite").parquet(f"{path}/names-{p.size}")
-        about = {"params": asdict(self.params), "stop": list(self.stop), "stem": self.stem, "parts": [[p.size, list(p.by), p.names is not None] for p in lv.parts]}
+        about = {"params": asdict(self.params), "stop": list(self.stop), "stem": self.stem, "parts": [[p.size, list(p.by), p.names is not None] for p in lv.parts], "numbers": lv.numbers is not None}
         spark.createDataFrame([(json.dumps(about),)], "value string").coalesce(1).write.mode("overwrite").text(f"{path}/about")
 
     @classmethod
@@ -91,4 +98,4 @@ class KeySetIndex:
         about = json.loads(spark.read.text(f"{path}/about").first()["value"])
         read = lambda name: spark.read.parquet(f"{path}/{name}")
         parts = [Part(size, read(f"docs-{size}"), read(f"names-{size}") if named else None, tuple(by)) for size, by, named in about["parts"]]
-        return cls(Levels(IndexParams(**about["params"]), spark.read.schema(RUNS).parquet(f"{path}/runs"), read("arr"), read("vocab"), read("keys"), parts), tuple(about["stop"]), about["stem"])
+        return cls(Levels(IndexParams(**about["params"]), spark.read.schema(RUNS).parquet(f"{path}/runs"), read("arr"), read("vocab"), read("keys"), parts, read("numbers") if about["numbers"] else None, read("very")), tuple(about["stop"]), about["stem"])

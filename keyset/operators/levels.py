@@ -58,6 +58,9 @@ class Levels:
     vocab: DataFrame
     keys: DataFrame
     parts: list[Part] = field(default_factory=list)
+    #: What later batches need (growth.py): the numbers (term, number) in codes, and the terms (run, term) that the build dropped.
+    numbers: DataFrame | None = None
+    very: DataFrame | None = None
 
     @property
     def occ(self) -> DataFrame:
@@ -79,7 +82,7 @@ class Levels:
 
     def run(self, run: int = 0) -> Levels:
         pick = lambda t: t.where(F.col("run") == run)
-        return Levels(self.params, pick(self.runs), pick(self.arr), pick(self.vocab), pick(self.keys), [Part(p.size, pick(p.docs), p.names, p.by) for p in self.parts])
+        return Levels(self.params, pick(self.runs), pick(self.arr), pick(self.vocab), pick(self.keys), [Part(p.size, pick(p.docs), p.names, p.by) for p in self.parts], self.numbers, self.very)
 
 
 def run_table(spark: SparkSession, rows: list[tuple[int, int, int, int]]) -> DataFrame:
@@ -91,8 +94,24 @@ def tokenised(docs: DataFrame) -> DataFrame:
     return stage(arrays(spread(docs)), "tokens")
 
 
-def cleaned(docs: DataFrame, runs: DataFrame, p: IndexParams, numbers: DataFrame | None = None) -> DataFrame:
-    """(run, doc_id, peer_id, terms) without very frequent terms.
+def without(very: dict[int, list[str]]):
+    """The column ``terms`` without the terms that its run drops; these are literals, tested by hash."""
+    left = F.col("terms")
+    for run, gone in very.items():
+        left = F.when(F.col("run") == run, F.filter("terms", lambda t: ~t.isin(gone))).otherwise(left)  # noqa: B023 - called at once
+    return left
+
+
+def by_run(very: DataFrame) -> dict[int, list[str]]:
+    """The dropped terms on the driver: at most 321 for a run, as each is more than VERY_SHARE of all occurrences."""
+    out: dict[int, list[str]] = {}
+    for r in very.collect():
+        out.setdefault(r["run"], []).append(r["term"])
+    return out
+
+
+def cleaned(docs: DataFrame, runs: DataFrame, p: IndexParams, numbers: DataFrame | None = None) -> tuple[DataFrame, DataFrame]:
+    """(run, doc_id, peer_id, terms) without very frequent terms, and (run, term) of these.
 
     f_very is a share of the whole collection's occurrences (config.VERY_SHARE), so a run drops 321
     terms at most, whatever the size: these go through the driver, and a hashed test of each token drops them.
@@ -106,14 +125,9 @@ def cleaned(docs: DataFrame, runs: DataFrame, p: IndexParams, numbers: DataFrame
     own = base.join(few, F.col("peer_id") < F.col("n_peers")).select("run", "doc_id", "peer_id", "terms", "f_very")
     # a term is counted once for all runs in which the peers that hold it take part
     counts = base.join(few.agg(F.max("n_peers").alias("n_peers")), F.col("peer_id") < F.col("n_peers")).select("peer_id", F.explode("terms").alias("term")).groupBy("peer_id", "term").count()
-    by_run = counts.join(few, F.col("peer_id") < F.col("n_peers")).groupBy("run", "f_very", "term").agg(F.sum("count").alias("n"))
-    very: dict[int, list[str]] = {}
-    for r in by_run.where("n > f_very").select("run", "term").collect():  # at most as stated above
-        very.setdefault(r["run"], []).append(r["term"])
-    left = F.col("terms")
-    for run, gone in very.items():
-        left = F.when(F.col("run") == run, F.filter("terms", lambda t: ~t.isin(gone))).otherwise(left)  # noqa: B023 - called at once
-    return own.select("run", "doc_id", "peer_id", left.alias("terms"))
+    total = counts.join(few, F.col("peer_id") < F.col("n_peers")).groupBy("run", "f_very", "term").agg(F.sum("count").alias("n"))
+    very = stage(total.where("n > f_very").select("run", "term"), "very")
+    return own.select("run", "doc_id", "peer_id", without(by_run(very)).alias("terms")), very
 
 
 def classify(freq: DataFrame, runs: DataFrame) -> DataFrame:
@@ -171,7 +185,8 @@ def build(docs: DataFrame, runs: DataFrame, p: IndexParams, numbers: DataFrame |
     ``numbers`` where the ids are not dense.
     """
     spark = docs.sparkSession
-    arr = stage(cleaned(docs, runs, p, numbers), "cleaned")
+    rows, very = cleaned(docs, runs, p, numbers)
+    arr, numbers = stage(rows, "cleaned"), None
     occ = arr.select("run", "doc_id", "peer_id", F.posexplode("terms").alias("pos", "term"))
     terms = arr.select("run", "doc_id", "peer_id", F.explode(F.array_distinct("terms")).alias("key"))  # a document is one row
     cf = occ.groupBy("run", "term").agg(F.count(F.lit(1)).alias("cf"))
@@ -184,11 +199,7 @@ def build(docs: DataFrame, runs: DataFrame, p: IndexParams, numbers: DataFrame |
     if limit > 1 and p.window > 1:
         broad = level.where("class = 'broad'").select("run", F.col("key").alias("term"))
         numbers = term_numbers(broad)
-        # pairs multiply these rows, so their number of tasks is not left to the size of this small table
-        tasks = int(spark.conf.get("spark.sql.shuffle.partitions"))
-        marks = occ.join(broad, ["run", "term"], "left_semi").join(numbers, "term").repartition(tasks, "run", "doc_id", "peer_id")
-        marked = marks.groupBy("run", "doc_id", "peer_id").agg(F.array_sort(F.collect_list(F.struct("pos", F.col("number").alias("term")))).alias("marks"))
-        restricted = stage(marked.withColumn("pos", F.col("marks.pos")).withColumn("num", F.col("marks.term")), "marks")
+        restricted = marked(occ, broad, numbers)
         docs2 = stage(expanded(restricted, p.window), "pairs")
         freq = stage(classify(docs2.groupBy("run", "code").agg(F.count(F.lit(1)).alias("df")), runs), "pairs")
         low, high = F.shiftright("code", 32), F.col("code").bitwiseAND(F.lit(0xFFFFFFFF))
@@ -207,17 +218,29 @@ def build(docs: DataFrame, runs: DataFrame, p: IndexParams, numbers: DataFrame |
     keys = all_keys[0]
     for k in all_keys[1:]:
         keys = keys.unionByName(k)
-    return Levels(p, runs, arr, vocab, stage(keys, "keys"), parts)
+    return Levels(p, runs, arr, vocab, stage(keys, "keys"), parts, numbers, very)
 
 
-def _triples(restricted, wide, numbers, runs, p, all_keys, parts) -> None:
-    """The third level where the broad pairs are few enough to be in every worker."""
-    spark = wide.sparkSession
+def marked(occ: DataFrame, broad: DataFrame, numbers: DataFrame) -> DataFrame:
+    """(run, doc_id, peer_id, marks, pos, num): the occurrences of broad (run, term) of each document, in order."""
+    # pairs multiply these rows, so their number of tasks is not left to the size of this small table
+    tasks = int(occ.sparkSession.conf.get("spark.sql.shuffle.partitions"))
+    marks = occ.join(broad, ["run", "term"], "left_semi").join(numbers, "term").repartition(tasks, "run", "doc_id", "peer_id")
+    rows = marks.groupBy("run", "doc_id", "peer_id").agg(F.array_sort(F.collect_list(F.struct("pos", F.col("number").alias("term")))).alias("marks"))
+    return stage(rows.withColumn("pos", F.col("marks.pos")).withColumn("num", F.col("marks.term")), "marks")
+
+
+def to_workers(wide: DataFrame):
+    """The sorted codes of broad pairs by run, for WIDE_AT_MOST rows at most."""
     codes: dict[int, list[int]] = {}
-    for r in wide.collect():  # WIDE_AT_MOST rows at most
+    for r in wide.collect():
         codes.setdefault(r["run"], []).append(r["code"])
-    known = spark.sparkContext.broadcast({run: np.sort(np.array(c, np.int64)) for run, c in codes.items()})
-    docs3 = stage(expanded(restricted, p.window, known), "triples")
+    return wide.sparkSession.sparkContext.broadcast({run: np.sort(np.array(c, np.int64)) for run, c in codes.items()})
+
+
+def _triples(restricted, wide, numbers, runs, p, all_keys, parts) -> None:
+    """The third level where the broad pairs are few enough to be in every worker."""
+    docs3 = stage(expanded(restricted, p.window, to_workers(wide)), "triples")
     freq = classify(docs3.groupBy("run", "code", "third").agg(F.count(F.lit(1)).alias("df")), runs)
     x, y, z = (numbers.toDF(t, n) for t, n in (("x", "n1"), ("y", "n2"), ("z", "n3")))
     named = freq.join(x, F.shiftright("code", 32) == F.col("n1")).join(y, F.col("code").bitwiseAND(F.lit(0xFFFFFFFF)) == F.col("n2")).join(z, F.col("third") == F.col("n3"))
