@@ -16,6 +16,7 @@ from keyset.shared import stage
 ALL_PEERS = 1_000_000_000
 NS = (4, 8, 12, 16, 20, 24, 28)
 CUTS = (42, 74, 89, 95, 98, 99)
+STEPS = 4
 Runs = list[tuple[int, int, int, int]]
 
 _kept: dict[tuple, Levels | DataFrame | Row] = {}
@@ -58,6 +59,8 @@ def runs_for(kind: str, p: IndexParams) -> Runs:
         return [(0, p.n_peers, p.df_max, p.f_very)]
     if kind == "sweep":
         return [(i * 2 + j, n, d, p.f_very) for i, n in enumerate(NS) for j, d in enumerate((p.df_max, other))]
+    if kind == "growth":  # the collection after each quarter of the peers; the first decides which terms are very frequent
+        return [(i, p.n_peers * (i + 1) // STEPS, p.df_max, p.f_very // STEPS) for i in range(STEPS)]
     if kind == "thresholds":
         return [(i, ALL_PEERS, d, p.f_very) for i, d in enumerate((p.df_max, other, 20, 40, 50, 10**9))]
     if kind == "limit":
@@ -152,10 +155,11 @@ TOKENS = "select doc_id, regexp_extract_all(lower(text), '[\\p{L}\\p{N}]+') as l
 
 def ctes(kind: str = "one", window: int = P.window, s_max: int = 3, extra: str = "", source: str = TOKENS) -> str:
     """WITH clause by the definitions: windows as joins at every distance, classes by counting."""
+    counted = f"peer_id < {P.n_peers // STEPS}" if kind == "growth" else "true"
     return f"""with runs(run, n_peers, df_max, f_very) as (values {values(runs_for(kind, P))}),
 occ0 as materialized (select r.run, d.doc_id, d.peer_id, unnest(d.l) as term, generate_subscripts(d.l, 1) as pos
   from (select doc_id, least(doc_id // {P.docs_per_peer}, {P.n_peers - 1}) as peer_id, l from ({source})) d join runs r on d.peer_id < r.n_peers),
-vf as materialized (select run, term from occ0 join runs using (run) group by run, term having count(*) > max(f_very)),
+vf as materialized (select run, term from occ0 join runs using (run) where {counted} group by run, term having count(*) > max(f_very)),
 occ as materialized (select run, doc_id, peer_id, term, row_number() over (partition by run, doc_id order by pos) - 1 as pos from occ0 anti join vf using (run, term)),
 vocab as materialized (select run, term, count(*) as cf, count(distinct doc_id) as df from occ group by run, term),
 b1 as materialized (select run, term from vocab join runs using (run) where df > df_max),

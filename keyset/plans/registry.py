@@ -8,9 +8,9 @@ from keyset.functions import tables
 from keyset.operators import catalogue, relational
 from keyset.plans import methods, workloads
 from keyset.sources import roundtrip, zipf_source
-from keyset.streaming import events
+from keyset.streaming import events, growth
 
-ALL = methods.Q | workloads.Q | relational.Q | catalogue.Q | tables.Q | roundtrip.Q | zipf_source.Q | events.Q
+ALL = methods.Q | workloads.Q | relational.Q | catalogue.Q | tables.Q | roundtrip.Q | zipf_source.Q | events.Q | growth.Q
 
 
 def entry(spark: SparkSession, sf_dir: str) -> DataFrame:

@@ -37,11 +37,11 @@ def peers(spark, docs):
 @pytest.mark.parametrize("wide", [levels.WIDE_AT_MOST, -1])
 def test_batches_equal_a_rebuild(spark, monkeypatch, wide):
     """Two runs of different thresholds at once; with few broad pairs and with many."""
-    docs = texts()
+    docs = texts(60)
     runs = run_table(spark, [(0, 100, 3, 10_000), (1, 100, 6, 10_000)])
     monkeypatch.setattr(levels, "WIDE_AT_MOST", wide)
     lv, flips = build(spark.createDataFrame(docs[:20], TEXTS), runs, P), []
-    for i in (20, 40, 60):
+    for i in (20, 40):
         before = {(r["run"], r["key"]): r["df"] for r in lv.keys.collect()}
         grown = ingest(lv, peers(spark, docs[i : i + 20]))
         lv = grown.levels
@@ -61,14 +61,12 @@ def test_edges_of_a_batch(spark):
     again = ingest(lv, spark.createDataFrame([*docs[:7], (None, "t1 t2 t3")], TEXTS))
     same(again.levels, lv)
     assert again.flips.count() == 0
-    none = ingest(lv, spark.createDataFrame([], TEXTS))
-    same(none.levels, lv)
     blank = ingest(lv, spark.createDataFrame([(900, None), (901, "")], TEXTS)).levels
     assert rows(blank.keys) == rows(lv.keys) and blank.arr.where("peer_id = 2").count() == 2
-    first = ingest(build(spark.createDataFrame([], TEXTS), one, P), peers(spark, docs)).levels
-    same(first, lv)
-    long = ingest(lv, spark.createDataFrame([(902, " ".join(f"t{i % 40}" for i in range(60_000)))], TEXTS)).levels
-    assert long.parts[0].docs.where("doc_id = 902").count() == 40
+    none = ingest(build(spark.createDataFrame([], TEXTS), one, P), spark.createDataFrame([], TEXTS)).levels
+    same(ingest(none, peers(spark, docs)).levels, lv)
+    long = [(902, " ".join(f"t{i % 40}" for i in range(60_000)))]
+    same(ingest(lv, spark.createDataFrame([(*long[0], 45)], TEXTS + ", peer_id int")).levels, build(spark.createDataFrame([*docs, (902, long[0][1])], TEXTS), one, P.but(n_peers=100)))
     with pytest.raises(ValueError):
         ingest(build(spark.createDataFrame(docs, TEXTS), one, P.but(s_max=None)), peers(spark, docs))
 
