@@ -63,8 +63,7 @@ def test_edges_of_a_batch(spark):
     assert again.flips.count() == 0
     blank = ingest(lv, spark.createDataFrame([(900, None), (901, "")], TEXTS)).levels
     assert rows(blank.keys) == rows(lv.keys) and blank.arr.where("peer_id = 2").count() == 2
-    none = ingest(build(spark.createDataFrame([], TEXTS), one, P), spark.createDataFrame([], TEXTS)).levels
-    same(ingest(none, peers(spark, docs)).levels, lv)
+    same(ingest(build(spark.createDataFrame([], TEXTS), one, P), peers(spark, docs)).levels, lv)
     long = [(902, " ".join(f"t{i % 40}" for i in range(60_000)))]
     same(ingest(lv, spark.createDataFrame([(*long[0], 45)], TEXTS + ", peer_id int")).levels, build(spark.createDataFrame([*docs, (902, long[0][1])], TEXTS), one, P.but(n_peers=100)))
     with pytest.raises(ValueError):
