@@ -7,12 +7,12 @@ documents estimates how each labeller votes for either class.  The posterior of
 then labels documents, and a hashed linear scorer learns them.  The scorer decides.
 
 Only the labellers' word lists and the scorer's weights are fitted on a sample: at most
-SAMPLE labelled documents (those of smallest hashed id).  Vote patterns are counted over all
-documents; their number is bounded by the labellers.
+SAMPLE labelled documents (those of smallest hashed id), or documents where no label names
+one.  Vote patterns are counted over all documents; their number is bounded by the labellers.
 
 Defined cases: a null or empty text gets no votes and no features and is rejected as junk;
-without labels there is no word list and nothing is toxic; repeated rows are kept or rejected
-alike; extra columns pass through.
+without labels the posteriors of the heuristics alone train the scorer, there is no word list
+and nothing is toxic; repeated rows are kept or rejected alike; extra columns pass through.
 """
 
 from __future__ import annotations
@@ -68,6 +68,9 @@ def junk_votes(s: tuple[float, ...], n: int) -> tuple[int, ...]:
             (1 if again > 0.5 + 0.12 * np.log10(max(1.0, n / 100)) else 2 if again < 0.4 else 0) if n >= 30 else 0, (1 if lines > 0.3 else 2) if n >= 30 else 0)
 
 
+VOTES = np.array([slot("v", f"{i}:{v}".encode()) for i in range(5) for v in range(3)])
+
+
 def shape_slots(s: tuple[float, ...], n: int) -> list[int]:
     return [slot("s", f"{i}:{int(v * 12)}".encode()) for i, v in enumerate(s)] + [slot("v", f"{i}:{v}".encode()) for i, v in enumerate(junk_votes(s, n))]
 
@@ -184,11 +187,16 @@ def _counts(votes: DataFrame, labels: DataFrame | None, id_col: str) -> list[tup
     return [tuple(r) for r in own.groupBy(F.concat("junk", F.col("junk_label").cast("string")), F.concat("toxic", F.col("toxic_label").cast("string"))).count().collect()]
 
 
-def _marginal(rows: list[tuple], k: int, strong: int) -> dict[str, float]:
+def _least(ids: DataFrame) -> list[int]:
+    """The SAMPLE ids of smallest hash."""
+    return [r[0] for r in ids.orderBy(F.xxhash64("i"), "i").limit(SAMPLE).collect()]
+
+
+def _marginal(rows: list[tuple], k: int, strong: int, number: int = 2) -> dict[str, float]:
     """Posterior of each vote pattern on question k."""
     seen: dict[str, int] = {}
     for r in rows:
-        seen[r[k]] = seen.get(r[k], 0) + r[2]
+        seen[r[k]] = seen.get(r[k], 0) + r[number]
     if not seen:
         return {}
     patterns = np.array([[int(c) for c in x] for x in seen])
@@ -198,25 +206,34 @@ def _marginal(rows: list[tuple], k: int, strong: int) -> dict[str, float]:
 def classify(docs: DataFrame, labels: DataFrame | None = None, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
     """(id, p_good, p_toxic, kept) of every document."""
     base = id_text(docs, id_col, text_col).toDF(id_col, "text")
-    lists, sample = [frozenset()] * 3, None
-    if labels is not None:
-        ids = [r[0] for r in labels.select(F.col("doc_id").cast("long").alias("i")).where("i is not null").distinct().orderBy(F.xxhash64("i"), "i").limit(SAMPLE).collect()]
-        wanted = base.sparkSession.createDataFrame([(i,) for i in ids], f"{id_col} long")
-
-        def pick(frames: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
-            for f in frames:
-                rows = [features(t) for t in f["text"]]
-                yield pd.DataFrame({id_col: f[id_col], "slots": [np.array(r[0], "<i4").tobytes() for r in rows], "junk": ["".join(map(str, junk_votes(r[1], r[2]))) for r in rows]})
-
-        # at most SAMPLE ids are broadcast
-        own = _with_labels(base.join(F.broadcast(wanted), id_col).mapInPandas(pick, f"{id_col} long, slots binary, junk string"), labels.join(F.broadcast(wanted.withColumnRenamed(id_col, "doc_id")), "doc_id"), id_col)
-        sample = own.dropDuplicates(["slots"]).toPandas().sort_values(id_col, ignore_index=True)
-    flat, sizes, slots, use = np.zeros(0, np.int64), np.zeros(0, np.int64), [], [np.zeros(0, np.int64)] * 2
-    if sample is not None and len(sample):
+    named = None if labels is None else labels.select(F.col("doc_id").cast("long").alias("i")).where("i is not null").distinct()
+    ids = [] if named is None else _least(named)
+    by_people = bool(ids)
+    if not by_people:  # nobody labelled anything: the sample is of documents, its labels are posteriors alone
+        ids = _least(base.select(F.col(id_col).cast("long").alias("i")).where("i is not null").distinct())
+    wanted = base.sparkSession.createDataFrame([(i,) for i in ids], f"{id_col} long")
+
+    def pick(frames: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
+        for f in frames:
+            rows = [features(t) for t in f["text"]]
+            yield pd.DataFrame({id_col: f[id_col], "slots": [np.array(r[0], "<i4").tobytes() for r in rows], "junk": ["".join(map(str, junk_votes(r[1], r[2]))) for r in rows]})
+
+    # at most SAMPLE ids are broadcast; ids that many rows share give no more than SAMPLE rows either
+    picked = base.join(F.broadcast(wanted), id_col).mapInPandas(pick, f"{id_col} long, slots binary, junk string")
+    own = _with_labels(picked, labels.join(F.broadcast(wanted.withColumnRenamed(id_col, "doc_id")), "doc_id") if by_people else None, id_col)
+    sample = own.dropDuplicates(["slots"]).orderBy(F.xxhash64(id_col), id_col, F.xxhash64("slots")).limit(SAMPLE).toPandas().sort_values(id_col, ignore_index=True)
+    if by_people and not len(sample):
+        return classify(docs, None, id_col, text_col)  # no label names a document
+    lists, flat, sizes, slots, use = [frozenset()] * 3, np.zeros(0, np.int64), np.zeros(0, np.int64), [], [np.zeros(0, np.int64)] * 2
+    if len(sample):
         slots = [np.frombuffer(x, "<i4") for x in sample["slots"]]
         flat, sizes = np.concatenate(slots).astype(np.int64), np.array([len(x) for x in slots])
-        lists = word_lists(flat, sizes, (sample["toxic_label"] == 1).to_numpy(float))
-        use = [tell_apart(flat, sizes, (sample[c] == 1).to_numpy(float)) for c in ("junk_label", "toxic_label")]
+        if by_people:
+            lists = word_lists(flat, sizes, (sample["toxic_label"] == 1).to_numpy(float))
+            use = [tell_apart(flat, sizes, (sample[c] == 1).to_numpy(float)) for c in ("junk_label", "toxic_label")]
+        else:  # the sample's own posteriors choose features; the votes themselves always are some
+            guess = _marginal([(v + "0", n) for v, n in sample["junk"].value_counts().items()], 0, strong=5, number=1)
+            use[0] = np.union1d(tell_apart(flat, sizes, (sample["junk"].map(lambda v: guess[v + "0"]) >= 0.5).to_numpy(float)), np.intersect1d(flat, VOTES))
     wanted_slots = frozenset(np.concatenate(use).tolist())
 
     def vote(frames: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
@@ -230,14 +247,15 @@ def classify(docs: DataFrame, labels: DataFrame | None = None, id_col: str = "do
     votes = stage(base.mapInPandas(vote, f"{id_col} long, junk string, toxic string, slots binary"), "votes")
     rows = _counts(votes, labels, id_col)
     junk, toxic = _marginal(rows, 0, strong=5), _marginal(rows, 1, strong=3)
+    weights = {-1: -30.0}, {-1: -30.0}  # without a text there is nothing to score
     if len(slots):
+        y_junk = np.array([junk.get(v + str(g), 0.0) for v, g in zip(sample["junk"], sample["junk_label"], strict=True)])
+        weights = fit(flat, sizes, y_junk, use[0]), weights[1]
+    if by_people and len(slots):
         hits = [[sum(1 for i in own.tolist() if i in x) for x in lists] for own in slots]
         said = ["".join("1" if h >= 2 else "0" if h or not x else "2" for h, x in zip(row, lists, strict=True)) for row in hits]
-        y_junk = np.array([junk.get(v + str(g), 0.0) for v, g in zip(sample["junk"], sample["junk_label"], strict=True)])
         y_toxic = np.array([toxic.get(v + str(g), 1.0 if g == 1 else 0.0) for v, g in zip(said, sample["toxic_label"], strict=True)])
-        weights = fit(flat, sizes, y_junk, use[0]), fit(flat, sizes, y_toxic, use[1])
-    else:  # no labelled rows: every vote slot gets the log odds that EM found for it
-        weights = _from_votes(junk), {-1: -30.0}
+        weights = weights[0], fit(flat, sizes, y_toxic, use[1])
 
     def score(frames: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
         for f in frames:
@@ -248,14 +266,6 @@ def classify(docs: DataFrame, labels: DataFrame | None = None, id_col: str = "do
     return votes.select(id_col, "slots").mapInPandas(score, f"{id_col} long, p_good double, p_toxic double, kept boolean")
 
 
-def _from_votes(junk: dict[str, float]) -> dict[int, float]:
-    out = {-1: -2.0}
-    for k in range(5):
-        p = {v: np.mean([q for x, q in junk.items() if x[k] == v] or [0.5]) for v in "12"}
-        out |= {slot("v", f"{k}:{v}".encode()): float(np.log((q + 0.01) / (1.01 - q))) for v, q in p.items()}
-    return out
-
-
 def keep_good(docs: DataFrame, labels: DataFrame | None = None, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
     """The documents that are kept, with all their columns.
 

@@ -10,6 +10,8 @@ import numpy as np
 from keyset import _tokenizer_assets as public
 import pytest
 
+from pyspark.sql import functions as F
+
 from keyset.llm import bpe, fingerprints, lattice_lm, matroska, neardup, packing, quality, suffixes, warc, wrappers
 
 MULTI, PLAIN = public.path("byte_bpe_multi_50k.tiktoken"), public.path("byte_bpe_50k.json")
@@ -223,7 +225,21 @@ def test_quality(spark):
     bad = [(100 + i, " ".join(f"W{k * i}ORD!!" for k in range(40)), 0) for i in range(1, 40)]
     docs = spark.createDataFrame([(i, t) for i, t, _ in good + bad] + [(900, None), (901, "")], "doc_id long, text string")
     labels = spark.createDataFrame([(i, q, 0) for i, _, q in good[:40] + bad[:20]], "doc_id long, quality int, toxic int")
-    for lab in (labels, labels.limit(0), None):
+    for lab in (labels, labels.limit(0), labels.withColumn("doc_id", F.col("doc_id") + 5000), None):
         got = by_id(quality.classify(docs, lab))
         assert all(got[i]["kept"] for i, _, _ in good) and not any(got[i]["kept"] for i, _, _ in bad) and not got[900]["kept"]
     assert quality.classify(docs.limit(0), labels).count() == 0
+
+
+def test_quality_scorer_learns_words_without_labels(spark):
+    """Posteriors of the heuristics train the scorer: a text that no heuristic objects to is known by its words."""
+    good = [(i, f"The reader of part {i} went home and slept well after a long day of work in the green field {i}.\nNothing else happened to the reader {i} then, as all was quiet and {i} people were away for the night.") for i in range(120)]
+    bad = [(200 + i, " ".join(f"zorblat{chr(97 + (k * i) % 26)}!! quimmer!!" for k in range(1, 30))) for i in range(1, 60)]
+    quiet = (900, " ".join(f"zorblat{chr(97 + k % 26)} quimmer" for k in range(3)))
+    docs = spark.createDataFrame([*good, *bad, quiet], "doc_id long, text string")
+    got = by_id(quality.classify(docs))
+    assert all(got[i]["kept"] for i, _ in good) and not any(got[i]["kept"] for i, _ in bad)
+    assert "1" not in "".join(map(str, quality.junk_votes(*quality.features(quiet[1])[1:])))
+    assert got[900]["p_good"] < min(got[i]["p_good"] for i, _ in good)
+    shared = spark.createDataFrame([(7, t) for _, t in good + bad], "doc_id long, text string")
+    assert quality.classify(shared).count() == len(good) + len(bad)
