@@ -9,7 +9,6 @@ from collections import Counter
 import numpy as np
 from keyset import _tokenizer_assets as public
 import pytest
-
 from pyspark.sql import functions as F
 
 from keyset.llm import bpe, fingerprints, lattice_lm, matroska, neardup, packing, quality, suffixes, warc, wrappers
