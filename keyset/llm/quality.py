@@ -32,31 +32,41 @@ from keyset.shared import stage
 SAMPLE, DIMS = 6_000, 1 << 20
 #: A feature enters the scorer if so many documents of the sample have it and it tells the classes apart.
 LEAST_DOCS, LEAST_Z = 4, 5.0
-EDGE = re.compile(rb"[^\x00-\x2f\x3a-\x40\x5b-\x60\x7b-\x7f](?:.*[^\x00-\x2f\x3a-\x40\x5b-\x60\x7b-\x7f])?", re.S)
+#: ASCII bytes that are neither letters nor digits, and a word's end with two of them.
+MARKS = bytes(b for b in range(128) if not chr(b).isalnum())
+ENDS = re.compile(rb"[" + re.escape(bytes(b for b in MARKS if not bytes([b]).isspace())) + rb"]{2}(?![^ \t\n\r\x0b\x0c])")
 
 
 def slot(kind: str, value: bytes) -> int:
     return zlib.crc32(kind.encode() + value) & (DIMS - 1)
 
 
-def stems(word: bytes) -> tuple[int, ...]:
-    """Hashed features of a word: itself and its beginnings."""
-    m = EDGE.search(word.lower())
-    s = m[0].decode("utf-8", "replace") if m else ""
-    return tuple(dict.fromkeys([slot("w", s.encode()), *(slot("p", s[:k].encode()) for k in (3, 4, 5) if len(s) > k)])) if s else ()
+WORD, PREFIX = zlib.crc32(b"w"), zlib.crc32(b"p")
 
 
-def shapes(text: str, words: list[bytes]) -> tuple[float, ...]:
+def stems(word: bytes) -> tuple[int, ...]:
+    """Hashed features of a word: itself and its beginnings."""
+    own = word.lower().strip(MARKS)
+    if not own:
+        return ()
+    if own.isascii():
+        starts = [own[:k] for k in (3, 4, 5) if len(own) > k]
+    else:
+        s = own.decode("utf-8", "replace")
+        own, starts = s.encode(), [s[:k].encode() for k in (3, 4, 5) if len(s) > k]
+    return tuple(dict.fromkeys([zlib.crc32(own, WORD) & (DIMS - 1), *[zlib.crc32(x, PREFIX) & (DIMS - 1) for x in starts]]))
+
+
+def shapes(text: str, raw: bytes, words: list[bytes], distinct: int) -> tuple[float, ...]:
     """Shares that heuristics look at: marks at word ends, capitals, table bars, repetition, repeated lines."""
     n = len(words)
     if not n:
         return (0.0,) * 5
-    raw = text.encode("utf-8", "surrogatepass")
     letters = np.frombuffer(raw, np.uint8)
     lower, upper = int(((letters >= 97) & (letters <= 122)).sum()), int(((letters >= 65) & (letters <= 90)).sum())
-    marks = sum(1 for w in words if len(w) > 1 and w[-1] < 128 and w[-2] < 128 and not w[-1:].isalnum() and not w[-2:-1].isalnum())
+    marks = sum(1 for _ in ENDS.finditer(raw))
     lines = [x for x in text.split("\n") if x.strip()]
-    return marks / n, upper / max(1, lower + upper), sum(1 for w in words if w == b"|") / n, 1 - len(set(words)) / n, 1 - len(set(lines)) / max(1, len(lines))
+    return marks / n, upper / max(1, lower + upper), words.count(b"|") / n, 1 - distinct / n, 1 - len(set(lines)) / max(1, len(lines))
 
 
 def junk_votes(s: tuple[float, ...], n: int) -> tuple[int, ...]:
@@ -139,33 +149,45 @@ def word_lists(indices: np.ndarray, sizes: np.ndarray, y: np.ndarray) -> list[fr
 
 
 def features(text: str) -> tuple[list[int], tuple[float, ...], int]:
-    words = text.encode("utf-8", "surrogatepass").split()
-    s = shapes(text, words)
-    return list({i for w in set(words) for i in stems(w)} | set(shape_slots(s, len(words)))), s, len(words)
+    words = (raw := text.encode("utf-8", "surrogatepass")).split()
+    distinct = set(words)
+    s = shapes(text, raw, words, len(distinct))
+    return list({i for w in distinct for i in stems(w)} | set(shape_slots(s, len(words)))), s, len(words)
 
 
 class Judge:
     """Votes of the labellers, and the features of a document that the scorer may use."""
 
     def __init__(self, lists: list[frozenset[int]], use: frozenset[int] = frozenset()):
-        self.lists, self.use, self.memo = lists, use, {}
+        self.lists, self.use = lists, use
+        self.any = use.union(*lists)
+        self.idle: set[bytes] = set()  # words that add nothing: most
+        self.memo: dict[bytes, tuple] = {}  # the others
 
     def word(self, w: bytes) -> tuple | None:
         """What a word adds: which lists have it, and its features in use; None for most words."""
+        own = stems(w)
+        if self.any.isdisjoint(own):
+            if len(self.idle) > 300_000:
+                self.idle.clear()
+            self.idle.add(w)
+            return None
         if len(self.memo) > 300_000:
             self.memo.clear()
-        own = stems(w)
-        slots = tuple(i for i in own if i in self.use)
-        flags = tuple(any(i in x for i in own) for x in self.lists)
-        got = self.memo[w] = (flags, slots) if slots or any(flags) else None
+        got = self.memo[w] = tuple(any(i in x for i in own) for x in self.lists), tuple(i for i in own if i in self.use)
         return got
 
+    def forget(self) -> None:
+        self.idle.clear()
+        self.memo.clear()
+
     def look(self, text: str) -> tuple[str, str, bytes]:
         """Votes on junk, votes on toxic, features in use (shapes always are)."""
-        words = text.encode("utf-8", "surrogatepass").split()
-        s, n = shapes(text, words), len(words)
+        words = (raw := text.encode("utf-8", "surrogatepass")).split()
+        distinct, n = set(words), len(words)
+        s = shapes(text, raw, words, len(distinct))
         hits, slots, memo = [0] * len(self.lists), set(shape_slots(s, n)), self.memo
-        for w in set(words):
+        for w in distinct - self.idle:
             got = memo[w] if w in memo else self.word(w)
             if got:
                 hits = [h + f for h, f in zip(hits, got[0], strict=True)]
@@ -240,7 +262,7 @@ def classify(docs: DataFrame, labels: DataFrame | None = None, id_col: str = "do
         judge = Judge(lists, wanted_slots)
         for f in frames:
             yield pd.DataFrame([(i, *judge.look(t)) for i, t in zip(f[id_col], f["text"], strict=True)], columns=[id_col, "junk", "toxic", "slots"])
-        judge.memo.clear()
+        judge.forget()
         trim()
 
     # one pass over the texts: votes and the few features that scorers can use are written
