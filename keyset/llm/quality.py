@@ -160,12 +160,13 @@ class Judge:
 
     def __init__(self, lists: list[frozenset[int]], use: frozenset[int] = frozenset()):
         self.lists, self.use = lists, use
-        self.any = use.union(*lists)
+        self.listed = frozenset().union(*lists)
+        self.any = use | self.listed
         self.idle: set[bytes] = set()  # words that add nothing: most
         self.memo: dict[bytes, tuple] = {}  # the others
 
     def word(self, w: bytes) -> tuple | None:
-        """What a word adds: which lists have it, and its features in use; None for most words."""
+        """What a word adds: which lists have it (None: none has), and its features in use; None for most words."""
         own = stems(w)
         if self.any.isdisjoint(own):
             if len(self.idle) > 300_000:
@@ -174,7 +175,8 @@ class Judge:
             return None
         if len(self.memo) > 300_000:
             self.memo.clear()
-        got = self.memo[w] = tuple(any(i in x for i in own) for x in self.lists), tuple(i for i in own if i in self.use)
+        flags = None if self.listed.isdisjoint(own) else tuple(not x.isdisjoint(own) for x in self.lists)
+        got = self.memo[w] = flags, tuple([i for i in own if i in self.use])
         return got
 
     def forget(self) -> None:
@@ -190,8 +192,9 @@ class Judge:
         for w in distinct - self.idle:
             got = memo[w] if w in memo else self.word(w)
             if got:
-                hits = [h + f for h, f in zip(hits, got[0], strict=True)]
                 slots.update(got[1])
+                if got[0]:
+                    hits = [h + f for h, f in zip(hits, got[0], strict=True)]
         toxic = "".join("1" if h >= 2 else "0" if h or not x else "2" for h, x in zip(hits, self.lists, strict=True))
         return "".join(map(str, junk_votes(s, n))), toxic, np.array(sorted(slots), "<i4").tobytes() if n else b""
 
