@@ -18,7 +18,7 @@ SHARED = {
     "op_scalar_subquery": "select o_orderkey from orders where o_totalprice > (select avg(o_totalprice) * 1.5 from orders)",
     "op_join_broadcast": "select l_orderkey, l_linenumber, p_brand, l_quantity from lineitem join part on l_partkey = p_partkey where p_size < 5",
     "op_join_left": "select d.doc_id, quality from documents d left join labels l on d.doc_id = l.doc_id",
-    "op_join_full": "select coalesce(a.doc_id, b.doc_id) as doc_id, a.n_chars, b.toxic from (select * from documents where doc_id % 2 = 0) a full outer join labels b on a.doc_id = b.doc_id",
+    "op_join_full": "select coalesce(a.l_partkey, b.l_partkey) as part, a.n as returned, b.n as unreturned from (select l_partkey, count(*) as n from lineitem where l_returnflag = 'R' and l_quantity > 48 group by l_partkey) a full outer join (select l_partkey, count(*) as n from lineitem where l_returnflag = 'N' and l_quantity > 48 group by l_partkey) b on a.l_partkey = b.l_partkey",
     "op_join_semi": "select c_custkey from customer c left semi join orders o on c.c_custkey = o.o_custkey",
     "op_join_anti": "select c_custkey from customer c left anti join orders o on c.c_custkey = o.o_custkey",
     "op_join_cross": "select n_name, r_name from nation cross join region",
