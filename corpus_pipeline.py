@@ -10,7 +10,7 @@ from pyspark.sql import functions as F
 
 from keyset.llm import neardup, packing, quality, suffixes
 from keyset.llm.queries import PLAIN, RANKS, public
-from keyset.llm.words import KEY, row_keys
+from keyset.llm.words import KEY, row_keys, trim
 from keyset.shared import new_path
 
 
@@ -46,6 +46,7 @@ def repeated_passages(spark: SparkSession, docs: DataFrame, sf_dir: str) -> Data
             out = f[names].copy()
             out["text"], out["n_chars"] = texts, [None if t is None else len(t) for t in texts]
             yield out
+        trim()
 
     joined = keyed.join(changed.select("__cut", "__kept"), F.col(KEY) == F.col("__cut"), "left")
     return joined.select(*names, "__kept").mapInPandas(run, schema)

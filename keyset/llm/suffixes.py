@@ -34,6 +34,7 @@ from pyspark.sql import functions as F
 
 from keyset.llm.chunks import NO_ID, Chunk, answered, apart, cut, exchange, ranges_for, raw_bytes, together, write_chunks
 from keyset.llm.fingerprints import Tables
+from keyset.llm.words import trim
 from keyset.shared import release, stage
 
 #: Bytes ranked at once; longer texts are cut into overlapping pieces.
@@ -234,6 +235,7 @@ def duplicates(docs: DataFrame, threshold: int = 50, id_col: str = "doc_id", tex
                 at = cut(codes, n)
                 rows = [(c.number, p, low, codes[a:b].tobytes(), (ids[a:b] - low).astype("<u4" if small else "<i8").tobytes()) for p, (a, b) in enumerate(zip(at, at[1:], strict=False)) if b > a and p % PASSES == turn]
                 yield pd.DataFrame(rows, columns=["chunk", "part", "low", "codes", "ids"])
+        trim()
 
     def meet(part: pd.DataFrame) -> pd.DataFrame:
         part = part.sort_values("chunk")
@@ -276,6 +278,7 @@ def duplicates(docs: DataFrame, threshold: int = 50, id_col: str = "doc_id", tex
                 out = pd.DataFrame(rows, columns=[id_col, "n_bytes", "n_removed", "n_spans", "kept_sha256", *(["kept"] if with_text else [])])
                 out[id_col] = out[id_col].astype("Int64").mask(c.ids == NO_ID)
                 yield out
+        trim()
 
     schema = f"{id_col} long, n_bytes long, n_removed long, n_spans long, kept_sha256 string" + (", kept binary" if with_text else "")
     return base.join(last, "chunk", "left").mapInPandas(finish, schema)
