@@ -25,3 +25,14 @@ def test_settings_are_those_of_the_sql(spark, folder, name):
     db = duckdb.connect()
     db.execute(f"create view documents as select * from '{folder}/documents.parquet'")
     assert sorted(got, key=repr) == sorted(db.execute(sql).fetchall(), key=repr)
+
+
+def test_df_max_from_rare_makes_no_pairs(spark, folder, monkeypatch):
+    from keyset.operators import levels
+
+    common.forget()
+    monkeypatch.setattr(levels, "expanded", None)
+    run, sql = registry.ALL["k18_df_max_from_rare"]
+    db = duckdb.connect()
+    db.execute(f"create view documents as select * from '{folder}/documents.parquet'")
+    assert [tuple(r) for r in run(spark, folder).collect()] == db.execute(sql).fetchall()
