@@ -34,20 +34,35 @@ def agrees(spark, folder, name):
         assert all(a == b or (isinstance(a, float) and math.isclose(a, b, rel_tol=1e-9)) for a, b in zip(x, y, strict=True))
 
 
-ASKED = ["c10_overlap"]
-TERMS_ONLY = []
-
-
 @pytest.mark.parametrize("at_most", [levels.WIDE_AT_MOST, 0])
-@pytest.mark.parametrize("name", ASKED)
-def test_only_asked_pairs_are_made(spark, folder, monkeypatch, name, at_most):
+def test_only_asked_pairs_are_made(spark, folder, monkeypatch, at_most):
     """Whether the asked pairs are sent to the workers or joined, the results are those of SQL; no pair is made that no query has."""
     common.forget()
     monkeypatch.setattr(levels, "WIDE_AT_MOST", at_most)
     made = []
     build = levels.build
     monkeypatch.setattr(common, "build", lambda *a, **b: made.append(build(*a, **b)) or made[-1])
-    agrees(spark, folder, name)
+    agrees(spark, folder, "c10_overlap")
     asked = {tuple(sorted((x, y))) for q in common.queries_for(spark, folder).collect() for x in q["terms"] for y in q["terms"] if x != y}
     pairs = {tuple(r["key"].split()) for lv in made for r in lv.keys.where("size = 2").collect()}
     assert pairs and pairs <= asked
+
+
+@pytest.fixture(scope="module")
+def guarded():
+    """From an empty memory on, only indexes of single terms or of asked keys can be built."""
+    common.forget()
+    with pytest.MonkeyPatch.context() as m:
+        build = common.build
+
+        def small(docs, runs, p, *a, **b):
+            assert p.s_max == 1 or b.get("asked") is not None
+            return build(docs, runs, p, *a, **b)
+
+        m.setattr(common, "build", small)
+        yield
+
+
+@pytest.mark.parametrize("name", ["b2_term_retrieval"])
+def test_no_whole_index_is_built(spark, folder, guarded, name):
+    agrees(spark, folder, name)
