@@ -63,6 +63,6 @@ def guarded():
         yield
 
 
-@pytest.mark.parametrize("name", ["b2_term_retrieval", "c14_hits"])
+@pytest.mark.parametrize("name", ["b2_term_retrieval", "c14_hits", "c7_retrieved"])
 def test_no_whole_index_is_built(spark, folder, guarded, name):
     agrees(spark, folder, name)
