@@ -63,6 +63,6 @@ def guarded():
         yield
 
 
-@pytest.mark.parametrize("name", ["b2_term_retrieval", "c14_hits", "c7_retrieved", "c9_bound_violations", "k14_refine", "r10_ranked_forward", "b3_central_bm25"])
+@pytest.mark.parametrize("name", ["b2_term_retrieval", "c14_hits", "c7_retrieved", "c9_bound_violations", "k14_refine", "r10_ranked_forward", "b3_central_bm25", "w07_retrieved_per_query", "w08_top20_overlap"])
 def test_no_whole_index_is_built(spark, folder, guarded, name):
     agrees(spark, folder, name)
