@@ -10,7 +10,7 @@ from keyset.operators import counts
 from keyset.plans import common, registry
 
 WORDS = "ash bay cod dew elm fig gum hay ivy jay kea lam".split()
-QUERIES = ["c5_key_counts", "c6_list_lengths", "c15_broad_share", "c3_ratio_to_term_index", "c4_is_ratio", "c12_postings_per_document", "g1_local_level", "k6_subsumption"]
+QUERIES = ["c5_key_counts", "c6_list_lengths", "c15_broad_share", "c3_ratio_to_term_index", "c4_is_ratio", "c12_postings_per_document", "g1_local_level", "k6_subsumption", "g5_local_knowledge"]
 
 
 @pytest.fixture(scope="module")
@@ -29,7 +29,7 @@ def anew():
     common.forget()
 
 
-@pytest.mark.parametrize(("name", "built"), [(n, False) for n in QUERIES] + [(n, True) for n in ("g1_local_level", "k6_subsumption", )])
+@pytest.mark.parametrize(("name", "built"), [(n, False) for n in QUERIES] + [(n, True) for n in ("g1_local_level", "g5_local_knowledge", "k6_subsumption")])
 def test_counts_are_those_of_the_sql(spark, folder, monkeypatch, name, built):
     """Counted in small batches with no index of the whole collection, or from an index where broad terms are too many to be sent."""
     if built:
