@@ -10,7 +10,8 @@ from keyset.operators import counts
 from keyset.plans import common, registry
 
 WORDS = "ash bay cod dew elm fig gum hay ivy jay kea lam".split()
-QUERIES = ["c5_key_counts", "c6_list_lengths", "c15_broad_share", "c3_ratio_to_term_index", "c4_is_ratio", "c12_postings_per_document", "g1_local_level", "k6_subsumption", "g5_local_knowledge", "w03_stored_per_peer", "w04_inserted_per_peer"]
+QUERIES = ["c12_postings_per_document", "c15_broad_share", "c3_ratio_to_term_index", "c4_is_ratio", "c5_key_counts", "c6_list_lengths", "g1_local_level", "g5_local_knowledge",
+           "k6_subsumption", "w03_stored_per_peer", "w04_inserted_per_peer", "w05_is_ratio_by_size"]
 
 
 @pytest.fixture(scope="module")
