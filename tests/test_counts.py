@@ -1,11 +1,14 @@
 """Measures of the whole index are counted without names and documents of keys, with the results of SQL."""
 
+import hashlib
 import math
 
 import duckdb
 import numpy as np
+import pyarrow as pa
 import pytest
 
+from keyset.functions.md5 import heads
 from keyset.operators import counts
 from keyset.plans import common, registry
 
@@ -52,6 +55,27 @@ def test_counts_are_those_of_the_sql(spark, folder, monkeypatch, name, built):
         assert all(a == b or (isinstance(a, float) and math.isclose(a, b, rel_tol=1e-9)) for a, b in zip(x, y, strict=True))
 
 
+def test_owners_are_those_of_the_sql(spark, folder, monkeypatch):
+    """From an index where terms are too many to be sent, too; else no index is built."""
+    db = duckdb.connect()
+    db.execute(f"create view documents as select * from '{folder}/documents.parquet'")
+    run, sql = registry.ALL["c1_stored_by_owner"]
+    want = sorted(db.execute(sql).fetchall())
+    common.forget()
+    with monkeypatch.context() as m:
+        m.setattr(counts, "TERMS_AT_MOST", 0)
+        assert sorted(map(tuple, run(spark, folder).collect())) == want
+    common.forget()
+    monkeypatch.setattr(common, "build", None)
+    assert sorted(map(tuple, run(spark, folder).collect())) == want
+
+
+def test_heads_of_hashes():
+    words = ["", "a", "a b", "x" * 55, "é" * 20] + [f"{i} {i * i}" for i in range(20_000)]
+    for given in (words, ["y" * 56, *words[:9]]):
+        assert heads(pa.array(given)).tolist() == [int(hashlib.md5(w.encode()).hexdigest()[:8], 16) for w in given]
+
+
 def test_numbers_survive_their_compressed_form():
     for x in (np.zeros(0, np.int64), np.array([0]), np.array([3, 3, 255, 256, 1 << 61])):
         assert (counts.unsqueeze_sorted(counts.squeeze_sorted(x)) == x).all() and (counts.unsqueeze(counts.squeeze(x)) == x).all()
