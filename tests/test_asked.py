@@ -66,3 +66,14 @@ def guarded():
 @pytest.mark.parametrize("name", ["b2_term_retrieval", "c14_hits", "c7_retrieved", "c9_bound_violations", "k14_refine", "r10_ranked_forward", "b3_central_bm25", "w07_retrieved_per_query", "w08_top20_overlap"])
 def test_no_whole_index_is_built(spark, folder, guarded, name):
     agrees(spark, folder, name)
+
+
+def test_thresholds_share_an_index(spark, folder, guarded, monkeypatch):
+    """Runs that differ in df_max alone are answered from the keys of the least, and stored postings are counted."""
+    made = []
+    monkeypatch.setattr(levels, "build", None)
+    build = common.build
+    monkeypatch.setattr(common, "build", lambda docs, runs, *a, **b: made.append(runs.count()) or build(docs, runs, *a, **b))
+    agrees(spark, folder, "w15_threshold_tradeoff")
+    agrees(spark, folder, "w07_retrieved_per_query")
+    assert max(made, default=1) <= 6  # 14 runs before, of which two are of the whole collection
