@@ -5,7 +5,7 @@ import pytest
 
 from keyset.functions import text
 from keyset.operators import blocks, counts, levels
-from keyset.plans import common, methods, registry
+from keyset.plans import common, methods, registry, workloads
 
 WORDS = "ash bay cod dew elm fig gum hay ivy jay kea lam".split()
 
@@ -60,3 +60,10 @@ def test_pairs_of_longer_documents_are_counted_too(spark, folder, window):
     docs = text.arrays(spark.read.parquet(f"{folder}/documents.parquet").where("doc_id is not null"))
     want = dict(levels.build(docs.where("doc_id <> 16"), levels.run_table(spark, common.runs_for("one", p)), p).keys.where("size = 2").groupBy("df").count().collect())
     assert dict(blocks.pair_frequencies(docs.where("doc_id <> 16"), p, window).collect()) == want
+
+
+def test_pairs_of_a_window_over_documents_are_counted_by_blocks(spark, folder, monkeypatch):
+    """No index is built."""
+    with monkeypatch.context() as m:
+        m.setattr(workloads, "build", None)
+        check(spark, folder, "k3e_window_over_documents")
