@@ -67,3 +67,16 @@ def test_pairs_of_a_window_over_documents_are_counted_by_blocks(spark, folder, m
     with monkeypatch.context() as m:
         m.setattr(workloads, "build", None)
         check(spark, folder, "k3e_window_over_documents")
+
+
+@pytest.mark.parametrize("built", [False, True])
+def test_pair_occurrences_are_counted_where_pairs_are_named(spark, folder, tmp_path, monkeypatch, built):
+    """Places in a document of two rows are in no order, so it is left out."""
+    duckdb.sql(f"copy (select * from '{folder}/documents.parquet' where doc_id <> 16 or doc_id is null) to '{tmp_path}/documents.parquet'")
+    if built:
+        monkeypatch.setattr(counts, "TERMS_AT_MOST", 0)
+    else:
+        monkeypatch.setattr(workloads, "levels", None)
+        monkeypatch.setattr(counts, "TOKENS_AT_ONCE", 500)
+        monkeypatch.setattr(counts, "ROWS_AT_ONCE", 300)
+    check(spark, str(tmp_path), "k4_pair_occurrences")
